@@ -92,7 +92,7 @@ class Rows:
         return sums[self.start[1:]] - sums[self.start[:-1]]
 
 
-def fit_logistic(x: Rows, y: np.ndarray, weight: np.ndarray, steps: int = 60, rate: float = 0.3, l2: float = 1e-5, prior: float = 1.0, least: float = 12.0) -> tuple[np.ndarray, float]:
+def fit_logistic(x: Rows, y: np.ndarray, weight: np.ndarray, steps: int = 100, rate: float = 0.1, l2: float = 1e-4, prior: float = 1.0, least: float = 12.0) -> tuple[np.ndarray, float]:
     """Weights and bias by Adagrad over all rows.
 
     Only features whose chi-square against the class reaches ``least`` take part, each scaled by its smoothed
@@ -145,6 +145,7 @@ class CoTrained:
     scales: list[np.ndarray]  # of each view's margin
     combined: np.ndarray
     passed: list[tuple[int, int]]  # pseudo-labels handed over in each round: by content, by page
+    threshold: float = 0.5  # of the score: the best F1 on the rows kept out of the fitting
 
     def scores(self, content: Rows, page: Rows) -> np.ndarray:
         views = [np.column_stack([x.margin(w) + b, np.ones(len(x.start) - 1)]) @ s for (x, (w, b)), s in zip(((content, self.content), (page, self.page)), self.scales, strict=True)]
@@ -191,7 +192,12 @@ def co_train(content: Rows, page: Rows, y: np.ndarray, rounds: int, share: float
     z = [x.take(held).margin(w) + b for x, (w, b) in zip((content, page), views, strict=True)]
     scales = [calibrate(m[:, None], y[held]) for m in z]
     logits = np.column_stack([m * s[0] + s[1] for m, s in zip(z, scales, strict=True)])
-    return CoTrained(views[0], views[1], scales, calibrate(logits, y[held]), passed)
+    model = CoTrained(views[0], views[1], scales, calibrate(logits, y[held]), passed)
+    p, steps = model.scores(content.take(held), page.take(held)), np.arange(0.1, 0.91, 0.05)
+    f1 = [2 * ((p >= s) & (y[held] == 1)).sum() / max(1, (p >= s).sum() + (y[held] == 1).sum()) for s in steps]
+    best = np.flatnonzero(np.array(f1) >= max(f1) - 1e-9)
+    model.threshold = float(steps[best[np.abs(steps[best] - 0.5).argmin()]])
+    return model
 
 
 COLUMNS = ("text", "lang", "source", "n_chars")
@@ -222,8 +228,8 @@ def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", sample_
     return {t: co_train(content, page, y[t], rounds, share, sure) for t in TARGETS}
 
 
-def score_documents(docs: DataFrame, models: dict[str, CoTrained], *, id_col: str = "doc_id", least: float = 0.5, most: float = 0.5) -> DataFrame:
-    """(doc_id, quality, toxic, keep): calibrated probabilities, and whether quality is at least and toxicity below."""
+def score_documents(docs: DataFrame, models: dict[str, CoTrained], *, id_col: str = "doc_id") -> DataFrame:
+    """(doc_id, quality, toxic, is_good, is_toxic, keep): calibrated probabilities, each against its own threshold."""
     sent = docs.sparkSession.sparkContext.broadcast(models)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -231,6 +237,7 @@ def score_documents(docs: DataFrame, models: dict[str, CoTrained], *, id_col: st
             rows = list(zip(*(batch.column(c).to_pylist() for c in COLUMNS), strict=True))
             content, page = Rows.of([content_features(r[0]) for r in rows]), Rows.of([page_features(*r) for r in rows])
             q, t = (np.round(sent.value[k].scores(content, page), 6) for k in TARGETS)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(q), pa.array(t), pa.array((q >= least) & (t < most))], names=["doc_id", "quality", "toxic", "keep"])
+            good, bad = (v >= sent.value[k].threshold for v, k in zip((q, t), TARGETS, strict=True))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *map(pa.array, (q, t, good, bad, good & ~bad))], names=["doc_id", *TARGETS, "is_good", "is_toxic", "keep"])
 
-    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), *COLUMNS).mapInArrow(run, "doc_id bigint, quality double, toxic double, keep boolean")
+    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), *COLUMNS).mapInArrow(run, "doc_id bigint, quality double, toxic double, is_good boolean, is_toxic boolean, keep boolean")
