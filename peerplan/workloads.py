@@ -1,0 +1,6 @@
+"""All queries on the given tables, by name."""
+
+from __future__ import annotations
+
+QUERIES: dict = {}
+SQL: dict = {}
