@@ -35,3 +35,8 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def ascii_lower(text: Column) -> Column:
     """Lower-case A-Z alone, leaving every other character as it is."""
     return F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+
+
+def join_small(left: DataFrame, right: DataFrame, on: Column, how: str, max_rows: int = 1_000_000) -> DataFrame:
+    """A join that sends ``right`` to all tasks if it is small when counted, else meets it by key (skew is left to AQE)."""
+    return left.join(F.broadcast(right) if right.count() <= max_rows else right, on, how)

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from peerplan.llm.common import stash
+from peerplan.llm.common import join_small, stash
 
 #: Word bytes are 0-9, a-z (A-Z after lower-casing) and everything beyond ASCII; all others part words.
 _WORDS = bytes(i if 48 <= i < 58 or 97 <= i < 123 or i >= 128 else i + 32 if 65 <= i < 91 else 32 for i in range(256))
@@ -171,3 +171,11 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "
     phrases = phrases_of(benchmark, item_col, item_text_col, window)
     index = stash(build_index(docs, id_col, text_col, phrases.terms(), gap=window), "index")
     return search_index(index, phrases, distance)
+
+
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", window: int = 10) -> DataFrame:
+    """``docs`` without the rows whose text holds a window of a test item. The verdict is the text's, so it is met by its hash."""
+    keyed = docs.select(F.xxhash64(F.col(text_col)).alias("key"), F.col(text_col))
+    found = find_contamination(keyed, benchmark, id_col="key", text_col=text_col, item_col=item_col, item_text_col=item_text_col, window=window)
+    bad = stash(found.filter("n_hit > 0").select(F.col("doc_id").alias("_bad")).distinct(), "contaminated")
+    return join_small(docs, bad, F.xxhash64(F.col(text_col)) == F.col("_bad"), "left_anti")

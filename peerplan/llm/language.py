@@ -162,3 +162,17 @@ def predict_languages(docs: DataFrame, model: LanguageModel, text_col: str, near
     # One generator, so that the model runs once per row however many fields are read.
     tagged = docs.withColumn("_tag", predict(F.col(text_col)))
     return tagged.select(*docs.columns, "_tag.lang_pred", "_tag.score", "_tag.ambiguous")
+
+
+def keep_known(docs: DataFrame, model: LanguageModel, text_col: str, least: float = 0.5) -> DataFrame:
+    """The rows of ``docs`` whose text is in a learned language, with a score of at least ``least``."""
+    sent = docs.sparkSession.sparkContext.broadcast(model)
+
+    @F.pandas_udf("boolean")
+    def known(texts):
+        import pandas as pd
+
+        names, score, _ = sent.value.predict(list(texts), 0.0)
+        return pd.Series([n != UNKNOWN and s >= least for n, s in zip(names, score, strict=True)])
+
+    return docs.filter(known(F.col(text_col)))

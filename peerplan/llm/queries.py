@@ -5,11 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from peerplan.llm import decontaminate, fingerprint, language, pii, quality, sharding, url_filter, wrapper_induction
+from peerplan.llm import decontaminate, fingerprint, jaccard_join, language, pii, quality, sentencepiece_scan, sharding, url_filter, wrapper_induction
 from peerplan.llm.common import table
 
 #: The rules that ``op1`` is asked to apply.
 URL_RULES = ("block com/en/", "allow example.com/en/7", "allow net/de/", "block example.net/de/8", "block org/es/")
+#: A public SentencePiece model; its path is a parameter.
+PIECES = "/opt/tokenizers/piece_bpe_32k.model"
 
 
 def op1_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -31,6 +33,12 @@ def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op4_sentencepiece(spark: SparkSession, sf_dir: str, model_path: str = PIECES) -> DataFrame:
+    model = sentencepiece_scan.PieceModel.from_file(model_path)
+    encoded = sentencepiece_scan.encode_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), model)
+    return sentencepiece_scan.round_trips(encoded, model).drop("row")
+
+
 def op5_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = wrapper_induction.extract_pages(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
     return found.select(F.col("id").alias("page_id"), "url", "text", F.length("text").cast("bigint").alias("n_chars"))
@@ -63,4 +71,8 @@ def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.coalesce(held_out(F.col("doc_id")), F.lit(False)).alias("held_out"), "lang_pred", "score", "ambiguous")
 
 
-QUERIES = {f.__name__: f for f in (op1_url_filter, op2_sharding, op3_pii, op5_html_extraction, op6_decontamination, op7_fingerprints, op8_quality_classifier, op9_language_id)}
+def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.jaccard_components(table(spark, sf_dir, "documents").select("doc_id", "text")).drop("row")
+
+
+QUERIES = {f.__name__: f for f in (op1_url_filter, op2_sharding, op3_pii, op4_sentencepiece, op5_html_extraction, op6_decontamination, op7_fingerprints, op8_quality_classifier, op9_language_id, op10_jaccard_join)}
