@@ -264,15 +264,20 @@ def link_sets(sets: DataFrame, how: JaccardJoin) -> DataFrame:
     label = connected_components(first).withColumnRenamed("node", "uid")
     marked = stash(posted.drop("hub").join(label, "uid", "left").withColumn("label", F.coalesce("label", "uid")), "postings")
     mixed = marked.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo < hi").select("token")
-    # Lists across components, in blocks against blocks: a row of a long list goes to one block and meets all.
-    blocks = F.ceil(F.col("length") / how.block).cast("int")
-    rest = marked.join(mixed, "token", "left_semi").withColumn("blocks", blocks)
-    own = ("n", "m", "matches", "least", "lone", "label", "at")
+    # Lists across components, in blocks against blocks: a row of a long list goes to one block and meets all. A pair
+    # is formed at its first common token alone, where the whole prefixes tell the number of matches.
+    prefix = sets.select("uid", F.slice("tokens", F.lit(1), free + F.col("matches") - 1).alias("prefix"))
+    rest = marked.join(mixed, "token", "left_semi").withColumn("blocks", F.ceil(F.col("length") / how.block).cast("int")).join(prefix, "uid")
+    own = ("n", "m", "matches", "least", "lone", "label", "at", "prefix")
     left = rest.select("token", F.pmod(F.xxhash64("uid"), F.col("blocks")).cast("int").alias("block"), *[F.col(c).alias(f"{c}_a") for c in own], F.col("uid").alias("a"))
     right = rest.select("token", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), *[F.col(c).alias(f"{c}_b") for c in own], F.col("uid").alias("b"))
-    within = lambda s: F.col(f"lone_{s}") + F.col(f"at_{s}") < F.col(f"n_{s}") - F.col(f"least_{s}") + F.least("matches_a", "matches_b")
-    met = left.join(right, ["token", "block"]).filter((F.col("a") < F.col("b")) & (F.col("label_a") != F.col("label_b")) & _may_link(how) & within("a") & within("b"))
-    pairs = met.groupBy("a", "b").agg(F.count("*").alias("met"), F.max(F.least("matches_a", "matches_b")).alias("need")).filter("met >= need")
+    need = F.least("matches_a", "matches_b")
+    held = lambda s: F.slice(f"prefix_{s}", F.lit(1), (F.col(f"m_{s}") - F.col(f"least_{s}") + need).cast("int"))
+    common = F.array_intersect(held("a"), held("b"))
+    left_over = F.least(*[F.col(f"n_{s}") - F.col(f"lone_{s}") - F.col(f"at_{s}") for s in "ab"])
+    room = (how.num + how.den) * left_over >= how.num * (F.col("n_a") + F.col("n_b"))
+    other = (F.col("a") < F.col("b")) & (F.col("label_a") != F.col("label_b")) & _may_link(how) & room
+    pairs = left.join(right, ["token", "block"]).filter(other & (F.size(common) >= need) & (F.get(common, F.lit(0)) == F.col("token"))).select("a", "b")
     return first.unionByName(_verified(pairs, sets, how))
 
 
