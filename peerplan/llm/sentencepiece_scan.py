@@ -222,6 +222,13 @@ class Scan:
     block: int = 256  # chunks
 
 
+def _slices(batches: Iterator[pa.RecordBatch], rows: int = 128) -> Iterator[pa.RecordBatch]:
+    """Few rows at a time: tokens of a whole batch, as Python objects, are many times its text."""
+    for batch in batches:
+        for i in range(0, len(batch), rows):
+            yield batch.slice(i, rows)
+
+
 def encode_documents(docs: DataFrame, model: PieceModel, *, id_col: str = "doc_id", text_col: str = "text", how: Scan = Scan()) -> DataFrame:
     """(row, doc_id, chunk, chunks, text, ids): one row for each text, or for each chunk of a giant one.
 
@@ -230,14 +237,15 @@ def encode_documents(docs: DataFrame, model: PieceModel, *, id_col: str = "doc_i
     rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
-    @F.pandas_udf("array<int>")
-    def whole(texts):
-        import pandas as pd
-
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = sent.value
-        return pd.Series([m.encode(t) for t in texts])
+        for part in _slices(batches):
+            ids = pa.array([np.array(m.encode(t.as_py()), np.int32) for t in part.column("text")], pa.list_(pa.int32()))
+            one = lambda v, n=len(part): pa.array([v] * n, pa.int32())
+            yield pa.RecordBatch.from_arrays([part.column("row"), part.column("doc_id"), one(0), one(1), part.column("text"), ids], names=["row", "doc_id", "chunk", "chunks", "text", "ids"])
 
-    short = rows.filter(F.length("text") <= how.giant).select("row", "doc_id", F.lit(0).alias("chunk"), F.lit(1).alias("chunks"), "text", whole("text").alias("ids"))
+    kind = dict(rows.dtypes)["doc_id"]
+    short = rows.filter(F.length("text") <= how.giant).mapInArrow(whole, f"row bigint, doc_id {kind}, chunk int, chunks int, text string, ids array<int>")
     return short.unionByName(_giants(rows.filter(F.length("text") > how.giant), sent, how))
 
 
@@ -328,14 +336,13 @@ def decode_documents(encoded: DataFrame, model: PieceModel) -> DataFrame:
     """``encoded`` with the text that each row's ids stand for, as ``decoded``."""
     sent = encoded.sparkSession.sparkContext.broadcast(model)
 
-    @F.pandas_udf("string")
-    def decode(ids, chunk):
-        import pandas as pd
-
+    def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = sent.value
-        return pd.Series([m.decode(i, k == 0) for i, k in zip(ids, chunk, strict=True)])
+        for part in _slices(batches):
+            text = [m.decode(i.as_py() or (), k == 0) for i, k in zip(part.column("ids"), part.column("chunk").to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([*part.columns, pa.array(text, pa.string())], names=[*part.schema.names, "decoded"])
 
-    return encoded.withColumn("decoded", decode("ids", "chunk"))
+    return encoded.mapInArrow(decode, ", ".join(f"`{c}` {t}" for c, t in encoded.dtypes) + ", decoded string")
 
 
 def round_trips(encoded: DataFrame, model: PieceModel) -> DataFrame:
