@@ -42,7 +42,7 @@ def local_step(points: DataFrame, centroids: DataFrame, keys: tuple[str, ...] =
     """(keys, cluster, x…, weight) after one step in every part; an empty cluster keeps its centre with weight 0."""
     xs, k = dimensions(points), list(keys)
     own = assign(points, centroids, keys).groupBy(*k, "cluster").agg(*[F.avg(x).alias(f"_{x}") for x in xs], F.count("*").alias("_w"))
-    return centroids.select(*k, "cluster", *xs).join(own, [*k, "cluster"], "left").select(*k, "cluster", *[F.round(F.coalesce(f"_{x}", x), 6).alias(x) for x in xs], F.coalesce("_w", F.lit(0).cast("bigint")).alias("weight"))
+    return centroids.select(*k, "cluster", *xs).join(own, [*k, "cluster"], "left").select(*k, "cluster", *[F.round(F.coalesce(f"_{x}", x), 9).alias(x) for x in xs], F.coalesce("_w", F.lit(0).cast("bigint")).alias("weight"))
 
 
 def merge_centroids(knowledge: DataFrame, heard: DataFrame, weight: str = "uniform", own: str = "include") -> DataFrame:
@@ -66,7 +66,7 @@ def _barycentre(rows: DataFrame, keys: list[str], xs: list[str], weight: str) ->
         raise ValueError(f"unknown weight {weight!r}")
     w = F.lit(1.0) if weight == "uniform" else F.col("weight").cast("double")
     mean = lambda x: F.coalesce(F.sum(F.col(x) * w) / F.when(F.sum(w) > 0, F.sum(w)), F.avg(x))
-    return rows.groupBy(*keys).agg(*[F.round(mean(x), 6).alias(x) for x in xs], F.sum("weight").alias("weight"))
+    return rows.groupBy(*keys).agg(*[F.round(mean(x), 9).alias(x) for x in xs], F.sum("weight").alias("weight"))
 
 
 def combine_centroids(knowledge: DataFrame, weight: str = "uniform") -> DataFrame:

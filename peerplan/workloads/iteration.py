@@ -198,11 +198,11 @@ def step_sql(parts: int) -> str:
     part = part_of_sql("point_id", parts) if parts > 1 else "CAST(0 AS INTEGER)"
     return INIT_SQL + f""", near AS (SELECT p.point_id, {part} AS part_id, p.x0, p.x1, arg_min(c.cluster, (p.x0 - c.x0) * (p.x0 - c.x0) + (p.x1 - c.x1) * (p.x1 - c.x1)) AS cluster, min((p.x0 - c.x0) * (p.x0 - c.x0) + (p.x1 - c.x1) * (p.x1 - c.x1)) AS d2 FROM points p, init c GROUP BY ALL),
 moved AS (SELECT part_id, cluster, avg(x0) AS a, avg(x1) AS b, count(*) AS weight FROM near GROUP BY 1, 2),
-stepped AS (SELECT CAST(p AS INTEGER) AS part_id, i.cluster, round(round(coalesce(a, i.x0), 6), 4) AS x0, round(round(coalesce(b, i.x1), 6), 4) AS x1, round(coalesce(a, i.x0), 6) AS r0, round(coalesce(b, i.x1), 6) AS r1, coalesce(weight, 0) AS weight FROM range({parts}) AS t(p) CROSS JOIN init i LEFT JOIN moved m ON m.part_id = p AND m.cluster = i.cluster)"""
+stepped AS (SELECT CAST(p AS INTEGER) AS part_id, i.cluster, round(coalesce(a, i.x0), 5) AS x0, round(coalesce(b, i.x1), 5) AS x1, coalesce(a, i.x0) AS r0, coalesce(b, i.x1) AS r1, coalesce(weight, 0) AS weight FROM range({parts}) AS t(p) CROSS JOIN init i LEFT JOIN moved m ON m.part_id = p AND m.cluster = i.cluster)"""
 
 
 def _shown(df, *keys):
-    return df.select(*keys, "cluster", F.round("x0", 4).alias("x0"), F.round("x1", 4).alias("x1"), "weight")
+    return df.select(*keys, "cluster", F.round("x0", 5).alias("x0"), F.round("x1", 5).alias("x1"), "weight")
 
 
 def first_step(spark, sf_dir):
@@ -225,7 +225,7 @@ def kmeans_central_step(spark, sf_dir):
 
 def _sync_sql(weight: str) -> str:
     w = "1" if weight == "uniform" else "weight"
-    mean = lambda x: f"round(round(coalesce(sum({x} * {w}) / nullif(sum({w}), 0), avg({x})), 6), 4)"
+    mean = lambda x: f"round(round(coalesce(sum({x} * {w}) / nullif(sum({w}), 0), avg({x})), 9), 5)"
     return step_sql(PARTS) + f", heard AS (SELECT a.i AS src, b.i AS dst FROM range({PARTS}) AS a(i), range({PARTS}) AS b(i) WHERE a.i = b.i OR {arrived_sql(0.8, '1', 'a.i', 'b.i')}) SELECT CAST(dst AS INTEGER) AS part_id, cluster, {mean('r0')} AS x0, {mean('r1')} AS x1, CAST(sum(weight) AS BIGINT) AS weight FROM heard JOIN stepped ON part_id = src GROUP BY dst, cluster"
 
 
@@ -241,7 +241,7 @@ def kmeans_sync_weighted(spark, sf_dir):
     return _shown(clustering.merge_centroids(first_step(spark, sf_dir), heard, "size"), "part_id")
 
 
-@query(step_sql(PARTS) + " SELECT cluster, round(round(avg(r0), 6), 4) AS x0, round(round(avg(r1), 6), 4) AS x1, CAST(sum(weight) AS BIGINT) AS weight FROM stepped GROUP BY 1")
+@query(step_sql(PARTS) + " SELECT cluster, round(avg(r0), 5) AS x0, round(avg(r1), 5) AS x1, CAST(sum(weight) AS BIGINT) AS weight FROM stepped GROUP BY 1")
 def kmeans_combine(spark, sf_dir):
     return _shown(clustering.combine_centroids(first_step(spark, sf_dir)))
 
