@@ -40,7 +40,7 @@ from peerplan.llm.common import join_small, stash
 from peerplan.llm.components import connected_components
 
 _LOWER = bytes(i + 32 if 65 <= i < 91 else i for i in range(256))
-_word = lru_cache(1 << 18)(xxhash.xxh3_64_intdigest)
+_word = lru_cache(1 << 17)(xxhash.xxh3_64_intdigest)
 
 
 def shingles(text: str | None, width: int) -> np.ndarray:
@@ -66,7 +66,7 @@ class JaccardJoin:
     width: int = 3
     max_matches: int = 8
     verify_cost: float = 8.0
-    batch_tokens: int = 1_000_000
+    batch_tokens: int = 600_000
     block: int = 1024
 
     def least_overlap(self, n):

@@ -271,15 +271,14 @@ def _giants(rows: DataFrame, sent, how: Scan) -> DataFrame:
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     spread = lambda d: d.repartition(parts, "row", "chunk")
 
-    @F.pandas_udf("binary")
-    def matrix(own, over):
-        import pandas as pd
-
+    def matrix(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = sent.value
-        return pd.Series([m.matrix(a + b, len(a)).tobytes() for a, b in zip(own, over, strict=True)])
+        for part in _slices(batches, 8):
+            got = [m.matrix(a + b, len(a)).tobytes() for a, b in zip(part.column("own").to_pylist(), part.column("over").to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([part.column("row"), part.column("chunk"), part.column("block"), pa.array(got, pa.binary())], names=["row", "chunk", "block", "m"])
 
     block = (F.col("chunk") / how.block).cast("int").alias("block")
-    matrices = stash(spread(pieces).select("row", "chunk", block, matrix("own", "over").alias("m")), "matrices")
+    matrices = stash(spread(pieces).select("row", "chunk", block, "own", "over").mapInArrow(matrix, "row bigint, chunk int, block int, m binary"), "matrices")
     read = lambda x: np.frombuffer(x, np.int64).reshape(s, s)
 
     def product(pdf):
@@ -307,15 +306,26 @@ def _giants(rows: DataFrame, sent, how: Scan) -> DataFrame:
     of_blocks = matrices.groupBy("row", "block").applyInPandas(product, "row bigint, block int, m binary").groupBy("row").applyInPandas(starts, "row bigint, block int, start binary")
     at_start = matrices.join(of_blocks, ["row", "block"]).groupBy("row", "block").applyInPandas(inner, "row bigint, chunk int, start binary")
 
-    @F.pandas_udf("entries array<int>, ids array<array<int>>")
-    def paths(own, over, start, stand_in):
-        import pandas as pd
-
+    def paths(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = sent.value
-        got = [m.backtrace(a + b, len(a), np.frombuffer(x, np.int64)) for a, b, x in zip(own, over, start, strict=True)]
-        return pd.DataFrame({"entries": [g[0] for g in got], "ids": [[m.restored(i, c) for i in g[1]] for g, c in zip(got, stand_in, strict=True)]})
-
-    traced = stash(pieces.join(at_start, ["row", "chunk"]).select("row", "doc_id", "chunk", "chunks", "own", "stand_in", paths("own", "over", "start", "stand_in").alias("p")).select("row", "doc_id", "chunk", "chunks", "own", "stand_in", "p.entries", "p.ids"), "paths")
+        for part in _slices(batches, 4):
+            entries, heads, tails = [], [], []
+            for own, over, start in zip(part.column("own").to_pylist(), part.column("over").to_pylist(), part.column("start").to_pylist(), strict=True):
+                e, ids = m.backtrace(own + over, len(own), np.frombuffer(start, np.int64))
+                # The paths to all states at the end soon run together: what they share is kept once.
+                reached = [np.array(i, np.int32) for i, x in zip(ids, e, strict=True) if x >= 0]
+                n = min(map(len, reached))
+                apart = np.flatnonzero(np.any([r[:n] != reached[0][:n] for r in reached], axis=0))
+                n = int(apart[0]) if len(apart) else n
+                entries.append(e)
+                heads.append(reached[0][:n])
+                tails.append([i[n:] for i in ids])
+            cols = [pa.array(entries, pa.list_(pa.int32())), pa.array(heads, pa.list_(pa.int32())), pa.array(tails, pa.list_(pa.list_(pa.int32())))]
+            yield pa.RecordBatch.from_arrays([*(part.column(c) for c in kept), *cols], names=[*kept, "entries", "head", "tails"])
+
+    kept = ("row", "doc_id", "chunk", "chunks", "own", "stand_in")
+    inputs = spread(pieces.join(at_start, ["row", "chunk"])).select(*kept, "over", "start")
+    traced = stash(inputs.mapInArrow(paths, f"row bigint, doc_id {kind}, chunk int, chunks int, own string, stand_in string, entries array<int>, head array<int>, tails array<array<int>>"), "paths")
 
     def choose(pdf):  # some bytes for each chunk; a text holds at most 2 GiB
         pdf = pdf.sort_values("chunk", ascending=False)
@@ -329,7 +339,19 @@ def _giants(rows: DataFrame, sent, how: Scan) -> DataFrame:
     text = F.translate("own", MARK, " ")
     text = F.when(F.col("stand_in") == "", text).otherwise(F.replace(text, F.col("stand_in"), F.lit(MARK)))
     text = F.when(F.col("chunk") == 0, F.substr(text, F.lit(2))).otherwise(text)
-    return traced.join(ends, ["row", "chunk"]).select("row", "doc_id", "chunk", "chunks", text.alias("text"), F.get("ids", F.col("state")).alias("ids"))
+    chosen = traced.join(ends, ["row", "chunk"]).select("row", "doc_id", "chunk", "chunks", text.alias("text"), "stand_in", F.concat("head", F.get("tails", F.col("state"))).alias("ids"))
+
+    @F.pandas_udf("array<int>")
+    def restored(ids, stand_in):
+        import pandas as pd
+
+        m = sent.value
+        return pd.Series([m.restored(i.tolist(), c) for i, c in zip(ids, stand_in, strict=True)])
+
+    ids = F.col("ids")
+    if not traced.filter("stand_in <> ''").isEmpty():
+        ids = F.when(F.col("stand_in") == "", ids).otherwise(restored("ids", "stand_in"))
+    return chosen.select("row", "doc_id", "chunk", "chunks", "text", ids.alias("ids"))
 
 
 def decode_documents(encoded: DataFrame, model: PieceModel) -> DataFrame:
