@@ -232,7 +232,7 @@ def _slices(batches: Iterator[pa.RecordBatch], rows: int = 128) -> Iterator[pa.R
 def encode_documents(docs: DataFrame, model: PieceModel, *, id_col: str = "doc_id", text_col: str = "text", how: Scan = Scan()) -> DataFrame:
     """(row, doc_id, chunk, chunks, text, ids): one row for each text, or for each chunk of a giant one.
 
-    ``row`` numbers the rows of ``docs``; ``text`` is what the chunk's ids stand for, but for a piece that hangs over.
+    ``row`` numbers the rows of ``docs``; ``text`` is what the row's ids stand for, so a text's rows in order make it up.
     """
     rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     sent = docs.sparkSession.sparkContext.broadcast(model)
@@ -269,7 +269,7 @@ def _giants(rows: DataFrame, sent, how: Scan) -> DataFrame:
     kind = dict(rows.dtypes)["doc_id"]
     pieces = stash(rows.mapInArrow(cut, f"row bigint, doc_id {kind}, chunk int, chunks int, own string, over string, stand_in string"), "chunks")
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    spread = lambda d: d.repartition(parts, "row", "chunk")
+    spread = lambda d: d.repartition(parts, F.xxhash64("row", "chunk"))
 
     def matrix(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = sent.value
@@ -323,9 +323,9 @@ def _giants(rows: DataFrame, sent, how: Scan) -> DataFrame:
             cols = [pa.array(entries, pa.list_(pa.int32())), pa.array(heads, pa.list_(pa.int32())), pa.array(tails, pa.list_(pa.list_(pa.int32())))]
             yield pa.RecordBatch.from_arrays([*(part.column(c) for c in kept), *cols], names=[*kept, "entries", "head", "tails"])
 
-    kept = ("row", "doc_id", "chunk", "chunks", "own", "stand_in")
-    inputs = spread(pieces.join(at_start, ["row", "chunk"])).select(*kept, "over", "start")
-    traced = stash(inputs.mapInArrow(paths, f"row bigint, doc_id {kind}, chunk int, chunks int, own string, stand_in string, entries array<int>, head array<int>, tails array<array<int>>"), "paths")
+    kept = ("row", "doc_id", "chunk", "chunks", "own", "over", "stand_in")
+    inputs = spread(pieces.join(at_start, ["row", "chunk"])).select(*kept, "start")
+    traced = stash(inputs.mapInArrow(paths, f"row bigint, doc_id {kind}, chunk int, chunks int, own string, over string, stand_in string, entries array<int>, head array<int>, tails array<array<int>>"), "paths")
 
     def choose(pdf):  # some bytes for each chunk; a text holds at most 2 GiB
         pdf = pdf.sort_values("chunk", ascending=False)
@@ -336,7 +336,10 @@ def _giants(rows: DataFrame, sent, how: Scan) -> DataFrame:
         return pdf[["row", "chunk"]].assign(state=out)
 
     ends = traced.select("row", "chunk", "entries").groupBy("row").applyInPandas(choose, "row bigint, chunk int, state int")
-    text = F.translate("own", MARK, " ")
+    # A chunk's ids stand for its characters from the end of the piece that hung over into it to the end of its last.
+    entry = F.get("entries", F.col("state"))
+    text = F.substr(F.concat("own", "over"), entry + 1, F.length("own") + F.col("state") - entry)
+    text = F.translate(text, MARK, " ")
     text = F.when(F.col("stand_in") == "", text).otherwise(F.replace(text, F.col("stand_in"), F.lit(MARK)))
     text = F.when(F.col("chunk") == 0, F.substr(text, F.lit(2))).otherwise(text)
     chosen = traced.join(ends, ["row", "chunk"]).select("row", "doc_id", "chunk", "chunks", text.alias("text"), "stand_in", F.concat("head", F.get("tails", F.col("state"))).alias("ids"))
@@ -368,16 +371,9 @@ def decode_documents(encoded: DataFrame, model: PieceModel) -> DataFrame:
 
 
 def round_trips(encoded: DataFrame, model: PieceModel) -> DataFrame:
-    """(row, doc_id, n_chars, n_tokens, n_chunks, token_sum, round_trip) of every text.
-
-    A giant text's chunks are put together again, which its size as one row of ``docs`` bounds.
-    """
-    decoded = decode_documents(encoded, model)
-    own = decoded.select("row", "doc_id", "chunks", F.length("text").alias("n"), F.size("ids").alias("t"), F.aggregate("ids", F.lit(0).cast("bigint"), lambda a, x: a + x).alias("sum"), (F.col("text") == F.col("decoded")).alias("same"))
-    whole = own.filter("chunks = 1").select("row", "doc_id", F.col("n").cast("bigint").alias("n_chars"), F.col("t").cast("bigint").alias("n_tokens"), F.col("chunks").alias("n_chunks"), F.col("sum").alias("token_sum"), F.col("same").alias("round_trip"))
-    giant = decoded.filter("chunks > 1").groupBy("row").agg(
-        F.first("doc_id").alias("doc_id"), F.sum(F.length("text")).alias("n_chars"), F.sum(F.size("ids")).alias("n_tokens"), F.first("chunks").alias("n_chunks"),
-        F.sum(F.aggregate("ids", F.lit(0).cast("bigint"), lambda a, x: a + x)).alias("token_sum"), F.sort_array(F.collect_list(F.struct("chunk", "text", "decoded"))).alias("parts"),
+    """(row, doc_id, n_chars, n_tokens, n_chunks, token_sum, round_trip) of every text; each row is decoded where it lies."""
+    add = lambda a, x: a + x
+    own = decode_documents(encoded, model).select("row", "doc_id", "chunks", F.length("text").alias("n"), F.size("ids").alias("t"), F.aggregate("ids", F.lit(0).cast("bigint"), add).alias("s"), (F.col("text") == F.col("decoded")).alias("same"))
+    return own.groupBy("row", "doc_id").agg(
+        F.sum("n").alias("n_chars"), F.sum("t").alias("n_tokens"), F.max("chunks").alias("n_chunks"), F.sum("s").alias("token_sum"), (F.bool_and("same") & (F.count("*") == F.max("chunks"))).alias("round_trip")
     )
-    joined = lambda c: F.array_join(F.transform("parts", lambda p: p[c]), "")
-    return whole.unionByName(giant.select("row", "doc_id", "n_chars", "n_tokens", "n_chunks", "token_sum", (joined("text") == joined("decoded")).alias("round_trip")))
