@@ -23,8 +23,7 @@ from functools import cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from peerplan.llm.common import stash
@@ -199,3 +198,71 @@ def fingerprint_with_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col:
     TYPES = [{"bigint": pa.int64(), "string": pa.string(), "double": pa.float64()}[x.split()[1]] for x in RESULT.split(", ")]
     ordered = parts.repartition(ranges, "part").sortWithinPartitions("part", "wraps", "order", F.desc("own"))
     return ordered.select("part", "doc_id", "text", "own").mapInArrow(run, RESULT)
+
+
+def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, fingerprint) of every text."""
+
+    @F.pandas_udf("string")
+    def of(texts):
+        import pandas as pd
+
+        return pd.Series([Walk(t or "").fingerprint() for t in texts])
+
+    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), of(F.col(text_col)).alias("fingerprint"))
+
+
+def bands_of(fp: str, bands: int, width: int) -> list[int]:
+    """Hashes of ``width`` sampled places for each of ``bands`` bands.
+
+    A band lies in one of equal stretches of the walk and samples the coarsest places there that two texts of about the
+    same length both keep, so texts one level apart still meet.
+    """
+    if not fp:
+        return []
+    level, length, values = _parts(fp)
+    out = []
+    for coarse in (level, level + 1):
+        places = _places(coarse, length)
+        own = values if coarse == level else values[np.isin(_places(level, length), places, assume_unique=True)]
+        for b in range(bands):
+            lo = len(own) * b // bands
+            part = own[lo : lo + width]
+            if len(part):
+                h = 0
+                for x in (coarse, b, *part.tolist()):
+                    h = (h * 0x100000001B3 ^ x) & 0x7FFFFFFFFFFFFFFF
+                out.append(h)
+    return out
+
+
+def near_groups(prints: DataFrame, least: float, bands: int = 16, width: int = 4) -> DataFrame:
+    """(a, b): every document with the least id of its group; pairs are proposed by bands and verified by likeness.
+
+    Equal fingerprints are one node. In each band's bucket all members are compared with its least id, so a bucket costs as
+    many pairs as it has members; members that verify against no bucket's head are groups of their own.
+    """
+    from peerplan.llm.components import connected_components
+
+    nodes = stash(prints.groupBy("fingerprint").agg(F.min("doc_id").alias("node")), "nodes")
+
+    @F.pandas_udf("array<bigint>")
+    def banded(fps):
+        import pandas as pd
+
+        return pd.Series([bands_of(f, bands, width) for f in fps])
+
+    @F.pandas_udf("double")
+    def alike(x, y):
+        import pandas as pd
+
+        return pd.Series([likeness(a, b) for a, b in zip(x, y, strict=True)])
+
+    posted = nodes.select("node", F.explode(F.array_distinct(banded("fingerprint"))).alias("band"))
+    heads = posted.groupBy("band").agg(F.min("node").alias("head"), F.count("*").alias("n")).filter("n > 1").select("band", "head")
+    pairs = posted.join(heads, "band").filter("node <> head").select("node", "head").distinct()
+    fp = lambda c: nodes.select(F.col("node").alias(c), F.col("fingerprint").alias(f"fp_{c}"))
+    both = pairs.join(fp("node"), "node").join(fp("head"), "head").filter(alike("fp_node", "fp_head") >= least)
+    label = connected_components(both.select(F.col("node").alias("a"), F.col("head").alias("b")))
+    named = nodes.join(label, "node", "left").select("fingerprint", F.coalesce("label", "node").alias("b"))
+    return prints.join(named, "fingerprint").select(F.col("doc_id").alias("a"), "b")

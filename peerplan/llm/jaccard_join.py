@@ -257,13 +257,16 @@ def link_sets(sets: DataFrame, how: JaccardJoin) -> DataFrame:
     lone = F.col("n") - F.col("m")
     free = (F.col("m") - least + 1).cast("int")
     posted = sets.select("uid", "n", "m", "matches", least.alias("least"), lone.alias("lone"), F.posexplode(F.slice("tokens", F.lit(1), free + F.col("matches") - 1)).alias("at", "token"))
+    # Heads are stored, so that Spark can split the join's hot tokens.
     heads = posted.groupBy("token").agg(F.count("*").alias("length"), F.max_by(F.struct("uid", "n", "m"), F.struct(F.col("m") / F.col("n"), -F.col("uid"))).alias("hub")).filter("length > 1")
+    heads = stash(heads, "heads")
     posted = stash(posted.join(heads, "token").select(*posted.columns, "length", "hub"), "postings")
     to_hub = posted.filter("uid <> hub.uid").select(F.col("uid").alias("a"), F.col("hub.uid").alias("b"), F.col("n").alias("n_a"), F.col("hub.n").alias("n_b"), F.col("m").alias("m_a"), F.col("hub.m").alias("m_b")).filter(_may_link(how)).select("a", "b").distinct()
     first = stash(_verified(to_hub, sets, how), "links")
     label = connected_components(first).withColumnRenamed("node", "uid")
     marked = stash(posted.drop("hub").join(label, "uid", "left").withColumn("label", F.coalesce("label", "uid")), "postings")
     mixed = marked.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo < hi").select("token")
+    mixed = stash(mixed, "mixed")
     # Lists across components, in blocks against blocks: a row of a long list goes to one block and meets all. A pair
     # is formed at its first common token alone, where the whole prefixes tell the number of matches.
     prefix = sets.select("uid", F.slice("tokens", F.lit(1), free + F.col("matches") - 1).alias("prefix"))
@@ -282,14 +285,21 @@ def link_sets(sets: DataFrame, how: JaccardJoin) -> DataFrame:
 
 
 def _place(docs: DataFrame, id_col: str, text_col: str, how: JaccardJoin) -> DataFrame:
-    """(uid, doc_id, mark, n, label) of every row, stored."""
+    """(uid, doc_id, mark, n, label, component_id) of every row, stored.
+
+    Names of components are worked out over classes of equal sets; rows then meet their class's stored name, a join
+    whose hot keys (a group of copies) Spark can split.
+    """
     rows = docs.select(F.monotonically_increasing_id().alias("uid"), F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))
     sets = stash(shared_token_sets(rows, how), "sets")
-    classes = sets.filter("n > 0").groupBy("mark").agg(F.min("uid").alias("node"), F.min(F.when(F.col("tokens").isNotNull(), F.col("uid"))).alias("with_tokens"))
+    classes = stash(sets.filter("n > 0").groupBy("mark").agg(F.min("uid").alias("node"), F.min("doc_id").alias("first"), F.min(F.when(F.col("tokens").isNotNull(), F.col("uid"))).alias("with_tokens")), "classes")
     candidates = sets.filter("tokens IS NOT NULL").join(classes.select(F.col("with_tokens").alias("uid"), "node"), "uid").select(F.col("node").alias("uid"), "n", F.col("shared").alias("m"), "matches", "tokens")
     label = connected_components(link_sets(stash(candidates, "candidates"), how))
-    of_class = classes.select("mark", "node").join(label, "node", "left").select("mark", F.coalesce("label", "node").alias("label"))
-    return stash(sets.join(of_class, "mark", "left").select("uid", "doc_id", "mark", "n", F.coalesce("label", "uid").alias("label")), "placed")
+    labelled = stash(classes.select("mark", "node", "first").join(label, "node", "left").select("mark", "first", F.coalesce("label", "node").alias("label")), "labelled")
+    names = stash(labelled.groupBy("label").agg(F.min("first").alias("component_id")), "names")
+    of_class = stash(labelled.select("mark", "label").join(names, "label"), "named")
+    placed = sets.select("uid", "doc_id", "mark", "n").join(of_class, "mark", "left")
+    return stash(placed.select("uid", "doc_id", "mark", "n", F.coalesce("label", "uid").alias("label"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id")), "placed")
 
 
 def jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", how: JaccardJoin = JaccardJoin()) -> DataFrame:
@@ -297,9 +307,7 @@ def jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_col: str
 
     ``row`` numbers the rows, so that repeated and null ids can be told apart.
     """
-    placed = _place(docs, id_col, text_col, how)
-    first = placed.groupBy("label").agg(F.min("doc_id").alias("component_id"))
-    return placed.join(first, "label").select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("uid").alias("row"))
+    return _place(docs, id_col, text_col, how).select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("uid").alias("row"))
 
 
 def keep_one_of_each(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", how: JaccardJoin = JaccardJoin()) -> DataFrame:
