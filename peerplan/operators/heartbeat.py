@@ -135,3 +135,41 @@ def itemset_knowledge(frequent: DataFrame, supports: DataFrame, who: DataFrame,
     """
     heard = who.join(F.broadcast(frequent.select(F.col("part_id").alias("src"), "itemset")), "src").select(*keys, "beat", F.col("dst").alias("part_id"), "itemset").distinct()
     return heard.join(F.broadcast(supports.select("part_id", "itemset", "support")), ["part_id", "itemset"])
+
+
+@dataclass
+class GradientBeats:
+    """Linear regression as beats: gradient steps on the part's rows, then the mean of the models heard of.
+
+    ``rows`` is (part_id, y, x0, …); knowledge is one small row per part.
+    """
+
+    rows: DataFrame
+    steps: int = 5
+    rate: float = 0.5
+
+    @property
+    def _xs(self) -> list[str]:
+        return clustering.dimensions(self.rows)
+
+    def init(self) -> DataFrame:
+        zero = [F.lit(0.0).alias(f"w{i}") for i in range(len(self._xs) + 1)]
+        return clustering.on_driver(self.rows.select("part_id").distinct().select("part_id", *zero))
+
+    def local(self, knowledge: DataFrame) -> DataFrame:
+        terms = [F.lit(1.0), *[F.col(x) for x in self._xs]]
+        for _ in range(self.steps):
+            joined = self.rows.join(F.broadcast(knowledge), "part_id")
+            error = sum((F.col(f"w{i}") * t for i, t in enumerate(terms)), F.lit(0.0)) - F.col("y")
+            step = joined.groupBy("part_id", *[f"w{i}" for i in range(len(terms))]).agg(*[F.avg(error * t).alias(f"g{i}") for i, t in enumerate(terms)])
+            knowledge = clustering.on_driver(step.select("part_id", *[F.round(F.col(f"w{i}") - self.rate * F.col(f"g{i}"), 9).alias(f"w{i}") for i in range(len(terms))]))
+        return knowledge
+
+    def merge(self, knowledge: DataFrame, heard: DataFrame) -> DataFrame:
+        own = knowledge.select(F.col("part_id").alias("src"), F.col("part_id").alias("dst"))
+        ws = [c for c in knowledge.columns if c[0] == "w"]
+        got = heard.unionByName(own).join(knowledge.withColumnRenamed("part_id", "src"), "src")
+        return clustering.on_driver(got.groupBy(F.col("dst").alias("part_id")).agg(*[F.round(F.avg(w), 9).alias(w) for w in ws]))
+
+    def combine(self, knowledge: DataFrame) -> DataFrame:
+        return knowledge.agg(*[F.round(F.avg(w), 9).alias(w) for w in knowledge.columns if w[0] == "w"])

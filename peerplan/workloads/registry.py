@@ -10,15 +10,16 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
 
 
-def query(sql: str | None = None):
-    """Enter a function under its name; ``sql`` is what DuckDB runs to the same result."""
+def query(sql: str | None = None, name: str | None = None):
+    """Enter a function under its name, or another; ``sql`` is what DuckDB runs to the same result."""
 
     def enter(f):
-        if f.__name__ in QUERIES:
-            raise ValueError(f"{f.__name__} is there already")
-        QUERIES[f.__name__] = f
+        key = name or f.__name__
+        if key in QUERIES:
+            raise ValueError(f"{key} is there already")
+        QUERIES[key] = f
         if sql is not None:
-            SQL[f.__name__] = sql
+            SQL[key] = sql
         return f
 
     return enter

@@ -355,7 +355,7 @@ def exposure_none(spark, sf_dir):
 
 @query(COHORT_SQL + ranks_sql(2, "default", LOSS / 2) + f""", e AS (SELECT sum(activated) FILTER (role = 'collector') * ({CARDINALITY_SQL} // {N}) AS backup FROM chosen)
 SELECT 'backup' AS strategy, CAST(backup AS BIGINT) AS tuples, CAST(backup - {CARDINALITY_SQL} // {N} * {N} AS BIGINT) AS beyond_ideal FROM e
-UNION ALL SELECT 'surplus', CAST({CARDINALITY_SQL} // {N} * {PARTS} AS BIGINT), CAST({CARDINALITY_SQL} // {N} * {M} AS BIGINT)""")
+UNION ALL SELECT 'surplus', CAST({CARDINALITY_SQL} // {N} * {PARTS} AS BIGINT), CAST({CARDINALITY_SQL} // {N} * {M} AS BIGINT)""", name="exposure")
 def exposure_run(spark, sf_dir):
     """Tuples seen in clear by collectors: of the replicas that worked under backup, of all parts under surplus."""
     q = survey(spark, sf_dir)
