@@ -66,7 +66,7 @@ class JaccardJoin:
     width: int = 3
     max_matches: int = 8
     verify_cost: float = 8.0
-    batch_tokens: int = 600_000
+    batch_tokens: int = 400_000
     block: int = 1024
 
     def least_overlap(self, n):

@@ -78,12 +78,19 @@ class LanguageModel:
         each = np.logaddexp(0, -margin[:, None, :] * self.codes[None])
         return (each * self.trust).sum(-1) / self.trust.sum()
 
-    def predict(self, texts: list[str | None], near: float) -> tuple[list[str], np.ndarray, np.ndarray]:
+    def predict(self, texts: pa.Array, near: float) -> tuple[list[str], np.ndarray, np.ndarray]:
+        """Language, score and doubt of each text; one text is unpacked at a time."""
         names, score, doubt = [UNKNOWN] * len(texts), np.zeros(len(texts)), np.zeros(len(texts), bool)
-        rows = [i for i, t in enumerate(texts) if t and self.languages and (t[:64].upper() != t[:64].lower() or any(map(str.isalpha, t)))]
-        for lo in range(0, len(rows), 64):
-            part = rows[lo : lo + 64]
-            loss = self.losses(np.stack([ngram_counts(texts[i], self.size) for i in part]))
+        for lo in range(0, len(texts), 64):
+            part, counts = [], []
+            for i in range(lo, min(len(texts), lo + 64)):
+                t = texts[i].as_py()
+                if t and self.languages and any(map(str.isalpha, t)):
+                    part.append(i)
+                    counts.append(ngram_counts(t, self.size))
+            if not part:
+                continue
+            loss = self.losses(np.stack(counts))
             p = np.exp(-loss * self.codes.shape[1])
             p /= p.sum(1, keepdims=True)
             top = np.sort(p, 1)
@@ -152,12 +159,10 @@ def predict_languages(docs: DataFrame, model: LanguageModel, text_col: str, near
     """``docs`` with lang_pred, score and ambiguous appended, computed from the text alone."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
-    @F.pandas_udf("lang_pred string, score double, ambiguous boolean")
-    def predict(texts):
-        import pandas as pd
-
-        names, score, doubt = sent.value.predict(list(texts), near)
-        return pd.DataFrame({"lang_pred": names, "score": np.round(score, 6), "ambiguous": doubt})
+    @F.arrow_udf("struct<lang_pred:string,score:double,ambiguous:boolean>")
+    def predict(texts: pa.Array) -> pa.Array:
+        names, score, doubt = sent.value.predict(texts, near)
+        return pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(np.round(score, 6)), pa.array(doubt)], names=["lang_pred", "score", "ambiguous"])
 
     # One generator, so that the model runs once per row however many fields are read.
     tagged = docs.withColumn("_tag", predict(F.col(text_col)))
@@ -168,11 +173,9 @@ def keep_known(docs: DataFrame, model: LanguageModel, text_col: str, least: floa
     """The rows of ``docs`` whose text is in a learned language, with a score of at least ``least``."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
-    @F.pandas_udf("boolean")
-    def known(texts):
-        import pandas as pd
-
-        names, score, _ = sent.value.predict(list(texts), 0.0)
-        return pd.Series([n != UNKNOWN and s >= least for n, s in zip(names, score, strict=True)])
+    @F.arrow_udf("boolean")
+    def known(texts: pa.Array) -> pa.Array:
+        names, score, _ = sent.value.predict(texts, 0.0)
+        return pa.array([n != UNKNOWN and s >= least for n, s in zip(names, score, strict=True)], pa.bool_())
 
     return docs.filter(known(F.col(text_col)))

@@ -126,7 +126,7 @@ def test_encoding_edges(spark, model, edge):  # noqa: F811
 
 
 PAGE = """<!doctype html><html><head><title>T</title><style>p{{}}</style></head><body><header><a href=/>Site</a></header><div class="main-menu">m</div><div id=cookie-banner>c</div>
-<div class="layout"><div class="box intro">Welcome to our site</div><div class="content"><h1>{h} &amp; more</h1><p>{p}<p>second\n  line<br>of {p}<ul><li>one<li>two</ul></div><div class="note">All rights reserved by us</div><section class="comments"><p>nice</p></section></div>
+<div class="layout"><div class="box intro">Welcome to our site</div><div class="content"><h1>{h} &amp; more</h1><p>{p}<p>second\n  line<br>of {p}<ul><li>one {h}<li>two {h}</ul></div><div class="note">All rights reserved by us</div><section class="comments"><p>nice</p></section></div>
 <form><label>q</label><input></form><script>if (1<2) "</p>"</script><!-- hidden <p> --></body></html>"""
 
 
@@ -139,7 +139,7 @@ def test_templates_are_learned_from_pages_of_one_host(spark):
         got = {r.id: r.text for r in rows}
         assert len(rows) == len(pages)
         for i in range(12):
-            assert got[i] == f"Head {i} & more\n\ntext number {i}\n\nsecond line of text number {i}\n\none\n\ntwo"
+            assert got[i] == f"Head {i} & more\n\ntext number {i}\n\nsecond line of text number {i}\n\none Head {i}\n\ntwo Head {i}"
         assert "Welcome to our site" in got[50] and got[51] == got[52] == "" and got[53] == "abc"
     assert wrapper_induction.extract_pages(df.limit(0)).isEmpty()
 
