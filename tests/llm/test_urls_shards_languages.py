@@ -156,12 +156,15 @@ def test_likeness_follows_edits():
     text = "".join(rng.choice("abcdefgh ij") for _ in range(3000))
     fp = fingerprint.Walk(text).fingerprint()
     near = []
-    for k in (0, 3, 30, 300):
-        t = list(text)
-        for _ in range(k):
-            i = rng.randrange(len(t))
-            t[i : i + rng.randint(0, 1)] = [rng.choice("abcdefgh ij")] * rng.randint(0, 2)
-        near.append(fingerprint.likeness(fp, fingerprint.Walk("".join(t)).fingerprint()))
+    for k in (0, 3, 30, 300):  # after an edit a walk takes a random time to come into step again: means of ten texts
+        each = []
+        for _ in range(10):
+            t = list(text)
+            for _ in range(k):
+                i = rng.randrange(len(t))
+                t[i : i + rng.randint(0, 1)] = [rng.choice("abcdefgh ij")] * rng.randint(0, 2)
+            each.append(fingerprint.likeness(fp, fingerprint.Walk("".join(t)).fingerprint()))
+        near.append(float(np.mean(each)))
     assert near[0] == 1 and near == sorted(near, reverse=True) and near[1] > 0.8 > near[3]
     other = fingerprint.Walk("".join(rng.choice("klmnopq rst") for _ in range(3000))).fingerprint()
     assert fingerprint.likeness(fp, other) < 0.1 and fingerprint.likeness("", "") == 1 and fingerprint.likeness("", fp) == 0
