@@ -7,8 +7,9 @@ of words, and each is searched on its own, as search clusters do: the test items
 way round. Posting lists are stored for the terms given; those that occur in no test item can take part in no
 intersection.
 
-An exact phrase is found by taking the posting list of its rarest term in the segment, shifting it to the phrase's
-start and intersecting it with the shifted lists of the other terms, rarest first, until nothing is left. A
+Every phrase is filed under its rarest term, by counts over the whole index, so a segment looks only at the phrases whose
+rarest term it holds. An exact phrase is found by taking the shortest posting list of its terms, shifting it to the
+phrase's start and intersecting it with the shifted lists of the other terms, rarest first, until nothing is left. A
 proximity match asks for every term of the phrase within a given distance of the rarest one.
 
 Defined cases: null, empty or wordless texts have no words and are never hit; a document larger than a segment has a
@@ -123,16 +124,27 @@ def _phrase_starts(lists: list[tuple[np.ndarray, int]], distance: int) -> np.nda
     return anchors
 
 
+def by_rarest_term(index: DataFrame, phrases: Phrases) -> dict[bytes, list[tuple[bytes, ...]]]:
+    """Windows by the term of theirs with the fewest postings in the index; those with a term that has none are left out."""
+    lists = index.select(F.explode(F.arrays_zip("terms", "postings")).alias("x")).select(F.col("x.terms").alias("term"), F.octet_length("x.postings").alias("n"))
+    counts = {bytes(r.term): r.n for r in lists.groupBy("term").agg(F.sum("n").alias("n")).collect()}  # at most the test set's terms
+    filed: dict[bytes, list[tuple[bytes, ...]]] = {}
+    for w in phrases.windows:
+        if all(t in counts for t in w):
+            filed.setdefault(min(w, key=lambda t: (counts[t], t)), []).append(w)
+    return filed
+
+
 def search_index(index: DataFrame, phrases: Phrases, distance: int = 0) -> DataFrame:
     """Every indexed document: (doc_id, n_words, n_hit, items).
 
     With ``distance`` 0, words inside exact occurrences of a window are hit. Otherwise a window occurs where all its
     terms lie within ``distance`` words of its rarest term, which is the word that counts as hit.
     """
-    sent = index.sparkSession.sparkContext.broadcast(phrases)
+    sent = index.sparkSession.sparkContext.broadcast((phrases, by_rarest_term(index, phrases)))
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        p = sent.value
+        p, filed = sent.value
         for batch in batches:
             for row in batch.to_pylist():
                 lists = {t: np.frombuffer(x, "<i4").astype(np.int64) for t, x in zip(row["terms"], row["postings"], strict=True)}
@@ -141,9 +153,10 @@ def search_index(index: DataFrame, phrases: Phrases, distance: int = 0) -> DataF
                 firsts = ends - n - p.window
                 hit = np.zeros(int(ends[-1]) + p.window + 1, bool)
                 items: dict[int, set[str]] = {}
-                for w, owners in p.windows.items():
+                for w in (w for t in row["terms"] for w in filed.get(t, ())):
                     if not all(t in lists for t in w):
                         continue
+                    owners = p.windows[w]
                     at = _phrase_starts([(lists[t], i) for i, t in enumerate(w)], distance)
                     if not len(at):
                         continue

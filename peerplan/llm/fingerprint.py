@@ -236,11 +236,12 @@ def bands_of(fp: str, bands: int, width: int) -> list[int]:
     return out
 
 
-def near_groups(prints: DataFrame, least: float, bands: int = 16, width: int = 4) -> DataFrame:
+def near_groups(prints: DataFrame, least: float, bands: int = 16, width: int = 4, block: int = 1024) -> DataFrame:
     """(a, b): every document with the least id of its group; pairs are proposed by bands and verified by likeness.
 
-    Equal fingerprints are one node. In each band's bucket all members are compared with its least id, so a bucket costs as
-    many pairs as it has members; members that verify against no bucket's head are groups of their own.
+    Equal fingerprints are one node. In each band's bucket all members are compared with its least id first, which joins most
+    of a group by as many pairs as it has members. Then members of a bucket that are in different groups are compared
+    (long buckets in blocks against blocks), so no proposed link is lost.
     """
     from peerplan.llm.components import connected_components
 
@@ -258,11 +259,22 @@ def near_groups(prints: DataFrame, least: float, bands: int = 16, width: int = 4
 
         return pd.Series([likeness(a, b) for a, b in zip(x, y, strict=True)])
 
+    def verified(pairs: DataFrame) -> DataFrame:
+        fp = lambda c: nodes.select(F.col("node").alias(c), F.col("fingerprint").alias(f"fp_{c}"))
+        return pairs.join(fp("a"), "a").join(fp("b"), "b").filter(alike("fp_a", "fp_b") >= least).select("a", "b")
+
     posted = nodes.select("node", F.explode(F.array_distinct(banded("fingerprint"))).alias("band"))
-    heads = posted.groupBy("band").agg(F.min("node").alias("head"), F.count("*").alias("n")).filter("n > 1").select("band", "head")
-    pairs = posted.join(heads, "band").filter("node <> head").select("node", "head").distinct()
-    fp = lambda c: nodes.select(F.col("node").alias(c), F.col("fingerprint").alias(f"fp_{c}"))
-    both = pairs.join(fp("node"), "node").join(fp("head"), "head").filter(alike("fp_node", "fp_head") >= least)
-    label = connected_components(both.select(F.col("node").alias("a"), F.col("head").alias("b")))
+    heads = stash(posted.groupBy("band").agg(F.min("node").alias("head"), F.count("*").alias("n")).filter("n > 1"), "heads")
+    posted = stash(posted.join(heads, "band"), "bands")
+    first = stash(verified(posted.filter("node <> head").select(F.col("node").alias("a"), F.col("head").alias("b")).distinct()), "links")
+    label = connected_components(first)
+    marked = posted.join(label, "node", "left").select("band", "node", F.coalesce("label", "node").alias("label"), F.ceil(F.col("n") / block).cast("int").alias("blocks"))
+    marked = stash(marked, "bands")
+    mixed = stash(marked.groupBy("band").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo < hi").select("band"), "mixed")
+    rest = marked.join(mixed, "band", "left_semi")
+    left = rest.select("band", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("block"), F.col("node").alias("a"), F.col("label").alias("label_a"))
+    right = rest.select("band", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.col("node").alias("b"), F.col("label").alias("label_b"))
+    across = left.join(right, ["band", "block"]).filter("a < b AND label_a <> label_b").select("a", "b").distinct()
+    label = connected_components(first.unionByName(verified(across)))
     named = nodes.join(label, "node", "left").select("fingerprint", F.coalesce("label", "node").alias("b"))
     return prints.join(named, "fingerprint").select(F.col("doc_id").alias("a"), "b")

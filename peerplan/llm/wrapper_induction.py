@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from peerplan.llm.common import stash
+from peerplan.llm.common import join_small, stash
 from peerplan.llm.url_filter import url_parts
 
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -266,7 +266,7 @@ def induce_templates(pages: DataFrame, id_col: str, url_col: str, html_col: str,
 
     cut = pages.select(host.alias("host"), F.coalesce(F.col(id_col).cast("bigint"), F.lit(0)).alias("page"), F.col(html_col).alias("html"))
     trees = stash(cut.mapInArrow(outline, "host string, page bigint, tree string"), "trees")
-    first = trees.groupBy("host").agg(F.min_by("tree", F.struct("page", "tree")).alias("reference"))
+    first = stash(trees.groupBy(F.col("host").alias("_host")).agg(F.min_by("tree", F.struct("page", "tree")).alias("reference")), "references")
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import json
@@ -293,7 +293,8 @@ def induce_templates(pages: DataFrame, id_col: str, url_col: str, html_col: str,
                         c[1] += mine[1] == theirs[1]
             yield rows(total)
 
-    together = trees.join(first, "host").select("host", "tree", "reference")
+    # A reference tree is about a kilobyte: sent to the trees for a few hosts, else met by host, where Spark splits hot ones.
+    together = join_small(trees, first, F.col("host") == F.col("_host"), "inner", max_rows=10_000).select("host", "tree", "reference")
     counts = together.mapInArrow(counted, "host string, mark bigint, pages bigint, same bigint").groupBy("host", "mark").agg(F.sum("pages").alias("pages"), F.sum("same").alias("same"))
     marks = F.collect_list(F.when(F.col("mark") >= 0, F.struct("mark", "same")))
     return (
