@@ -10,8 +10,8 @@ the whole sets.
    the hash space. There the documents of each token are counted over the whole corpus; what occurs in one
    document only is dropped, the rest goes back to its batch with its count. Lone tokens come first in the order,
    so a document with more of them than its prefix is long can have no partner and is done.
-2. *Hubs.* In every prefix token's list the document with the fewest lone tokens is the hub; all others are
-   verified against it. Most members of a group of near copies are joined here by a number of pairs linear in the group.
+2. *Hubs.* In every prefix token's list the document with the fewest lone tokens is the hub; each of the others is
+   verified against the hub that it meets most often. Most members of a group of near copies are joined here, one pair each.
 3. *The rest.* Pairs that share prefix tokens but no component yet are formed (long lists are split in blocks
    against blocks), filtered by size, by tokens that can be shared and by the number of matches, and verified. All
    pairs between components are covered, so no link is lost.
@@ -71,6 +71,8 @@ class JaccardJoin:
 
     def least_overlap(self, n):
         """Tokens that a set of n must share with any partner."""
+        if isinstance(n, Column):
+            return F.ceil(self.num * n / F.lit(self.den))
         return -(-self.num * n // self.den)
 
     def matches(self, counts: np.ndarray, free: int) -> int:
@@ -251,17 +253,25 @@ def _may_link(how: JaccardJoin) -> Column:
     return sizes & ((how.num + how.den) * F.least("m_a", "m_b") >= how.num * (na + nb))
 
 
+def _room(how: JaccardJoin) -> Column:
+    """Whether the tokens from the common one on can be enough, if it is the first that two sets share."""
+    left_over = F.least(*[F.col(f"m_{s}") - F.col(f"at_{s}") for s in "ab"])
+    return (how.num + how.den) * left_over >= how.num * (F.col("n_a") + F.col("n_b"))
+
+
 def link_sets(sets: DataFrame, how: JaccardJoin) -> DataFrame:
     """Links (a, b) between different sets, enough of them to give all components; every pair across is covered."""
-    least = F.ceil(how.num * F.col("n") / F.lit(how.den))
-    lone = F.col("n") - F.col("m")
+    least = how.least_overlap(F.col("n"))
     free = (F.col("m") - least + 1).cast("int")
-    posted = sets.select("uid", "n", "m", "matches", least.alias("least"), lone.alias("lone"), F.posexplode(F.slice("tokens", F.lit(1), free + F.col("matches") - 1)).alias("at", "token"))
+    posted = sets.select("uid", "n", "m", "matches", F.posexplode(F.slice("tokens", F.lit(1), free + F.col("matches") - 1)).alias("at", "token"))
     # Heads are stored, so that Spark can split the join's hot tokens.
-    heads = posted.groupBy("token").agg(F.count("*").alias("length"), F.max_by(F.struct("uid", "n", "m"), F.struct(F.col("m") / F.col("n"), -F.col("uid"))).alias("hub")).filter("length > 1")
+    heads = posted.groupBy("token").agg(F.count("*").alias("length"), F.max_by(F.struct("uid", "n", "m", "at"), F.struct(F.col("m") / F.col("n"), -F.col("uid"))).alias("hub")).filter("length > 1")
     heads = stash(heads, "heads")
     posted = stash(posted.join(heads, "token").select(*posted.columns, "length", "hub"), "postings")
-    to_hub = posted.filter("uid <> hub.uid").select(F.col("uid").alias("a"), F.col("hub.uid").alias("b"), F.col("n").alias("n_a"), F.col("hub.n").alias("n_b"), F.col("m").alias("m_a"), F.col("hub.m").alias("m_b")).filter(_may_link(how)).select("a", "b").distinct()
+    met_hub = posted.filter("uid <> hub.uid").select(F.col("uid").alias("a"), F.col("hub.uid").alias("b"), *[F.col(c).alias(f"{c}_a") for c in ("n", "m", "at")], *[F.col(f"hub.{c}").alias(f"{c}_b") for c in ("n", "m", "at")])
+    # Each document is verified against the hub that it meets most often; what that leaves open is formed as pairs below.
+    times = met_hub.filter(_may_link(how) & _room(how)).groupBy("a", "b").agg(F.count("*").alias("times"))
+    to_hub = times.groupBy("a").agg(F.max_by("b", F.struct("times", -F.col("b"))).alias("b"))
     first = stash(_verified(to_hub, sets, how), "links")
     label = connected_components(first).withColumnRenamed("node", "uid")
     marked = stash(posted.drop("hub").join(label, "uid", "left").withColumn("label", F.coalesce("label", "uid")), "postings")
@@ -271,15 +281,13 @@ def link_sets(sets: DataFrame, how: JaccardJoin) -> DataFrame:
     # is formed at its first common token alone, where the whole prefixes tell the number of matches.
     prefix = sets.select("uid", F.slice("tokens", F.lit(1), free + F.col("matches") - 1).alias("prefix"))
     rest = marked.join(mixed, "token", "left_semi").withColumn("blocks", F.ceil(F.col("length") / how.block).cast("int")).join(prefix, "uid")
-    own = ("n", "m", "matches", "least", "lone", "label", "at", "prefix")
+    own = ("n", "m", "matches", "label", "at", "prefix")
     left = rest.select("token", F.pmod(F.xxhash64("uid"), F.col("blocks")).cast("int").alias("block"), *[F.col(c).alias(f"{c}_a") for c in own], F.col("uid").alias("a"))
     right = rest.select("token", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), *[F.col(c).alias(f"{c}_b") for c in own], F.col("uid").alias("b"))
     need = F.least("matches_a", "matches_b")
-    held = lambda s: F.slice(f"prefix_{s}", F.lit(1), (F.col(f"m_{s}") - F.col(f"least_{s}") + need).cast("int"))
+    held = lambda s: F.slice(f"prefix_{s}", F.lit(1), (F.col(f"m_{s}") - how.least_overlap(F.col(f"n_{s}")) + need).cast("int"))
     common = F.array_intersect(held("a"), held("b"))
-    left_over = F.least(*[F.col(f"n_{s}") - F.col(f"lone_{s}") - F.col(f"at_{s}") for s in "ab"])
-    room = (how.num + how.den) * left_over >= how.num * (F.col("n_a") + F.col("n_b"))
-    other = (F.col("a") < F.col("b")) & (F.col("label_a") != F.col("label_b")) & _may_link(how) & room
+    other = (F.col("a") < F.col("b")) & (F.col("label_a") != F.col("label_b")) & _may_link(how) & _room(how)
     pairs = left.join(right, ["token", "block"]).filter(other & (F.size(common) >= need) & (F.get(common, F.lit(0)) == F.col("token"))).select("a", "b")
     return first.unionByName(_verified(pairs, sets, how))
 
@@ -292,8 +300,12 @@ def _place(docs: DataFrame, id_col: str, text_col: str, how: JaccardJoin) -> Dat
     """
     rows = docs.select(F.monotonically_increasing_id().alias("uid"), F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))
     sets = stash(shared_token_sets(rows, how), "sets")
-    classes = stash(sets.filter("n > 0").groupBy("mark").agg(F.min("uid").alias("node"), F.min("doc_id").alias("first"), F.min(F.when(F.col("tokens").isNotNull(), F.col("uid"))).alias("with_tokens")), "classes")
-    candidates = sets.filter("tokens IS NOT NULL").join(classes.select(F.col("with_tokens").alias("uid"), "node"), "uid").select(F.col("node").alias("uid"), "n", F.col("shared").alias("m"), "matches", "tokens")
+    classes = sets.filter("n > 0").groupBy("mark").agg(F.coalesce(F.min(F.when(F.col("shared") >= how.least_overlap(F.col("n")), F.col("uid"))), F.min("uid")).alias("node"), F.min("doc_id").alias("first"))
+    classes = stash(classes, "classes")
+    # One set of each class goes on; the few others with tokens are told by their ids, so that no set moves for it.
+    able = sets.filter("tokens IS NOT NULL")
+    again = stash(able.select("uid", "mark").join(classes.select("mark", "node"), "mark").filter("uid <> node").select(F.col("uid").alias("_again")), "again")
+    candidates = join_small(able, again, F.col("uid") == F.col("_again"), "left_anti").select("uid", "n", F.col("shared").alias("m"), "matches", "tokens")
     label = connected_components(link_sets(stash(candidates, "candidates"), how))
     labelled = stash(classes.select("mark", "node", "first").join(label, "node", "left").select("mark", "first", F.coalesce("label", "node").alias("label")), "labelled")
     names = stash(labelled.groupBy("label").agg(F.min("first").alias("component_id")), "names")
