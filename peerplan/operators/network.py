@@ -78,7 +78,7 @@ def recommend_deadline(success: DataFrame, p_s: float, profile: NetworkProfile)
 
 def contacts_from_events(events: DataFrame, width: str = "1 hour") -> DataFrame:
     """(a, b, t): peers seen at one place in one window. Distinct (peer, place, window) first, so a hot place is a set of peers."""
-    seen = events.select("peer_id", "place", F.date_trunc("hour", "ts").alias("t") if width == "1 hour" else F.window(F.col("ts").cast("timestamp"), width).getField("start").alias("t")).distinct()
+    seen = events.select("peer_id", "place", F.date_trunc("hour", "ts").cast("timestamp_ntz").alias("t") if width == "1 hour" else F.window(F.col("ts").cast("timestamp"), width).getField("start").alias("t")).distinct()
     return seen.alias("l").join(seen.alias("r"), ["place", "t"]).filter(F.col("l.peer_id") < F.col("r.peer_id")).select(F.col("l.peer_id").alias("a"), F.col("r.peer_id").alias("b"), "t").distinct()
 
 

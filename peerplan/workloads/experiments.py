@@ -140,7 +140,7 @@ def deadline_rule(spark, sf_dir):
 def w2_contextual(spark, sf_dir):
     """The crowd at each place in each hour, by kind of event."""
     e = crowd_events(Tables(spark, sf_dir))
-    return e.groupBy("place", "type", F.date_trunc("hour", "ts").alias("hour")).agg(F.count("*").alias("events"), F.count_distinct("peer_id").alias("peers"), F.round(F.avg("value"), 4).alias("mean_value"))
+    return e.groupBy("place", "type", F.date_trunc("hour", "ts").cast("timestamp_ntz").alias("hour")).agg(F.count("*").alias("events"), F.count_distinct("peer_id").alias("peers"), F.round(F.avg("value"), 4).alias("mean_value"))
 
 
 _COHORTS = {"rich": "balance > 5000 AND consent", "one_segment": "segment = 'BUILDING' AND consent", "young_nations": "nation < 8 AND consent"}

@@ -60,7 +60,7 @@ def filter_cohort(spark, sf_dir):
 @query(f"SELECT c_custkey AS id, CAST(c_acctbal AS {DEC}) * 2 AS twice, CASE WHEN c_acctbal < 0 THEN 'debt' WHEN c_acctbal < 5000 THEN 'some' ELSE 'rich' END AS class, upper(c_mktsegment) AS seg FROM customer")
 def project_exprs(spark, sf_dir):
     b = F.col("c_acctbal")
-    return Tables(spark, sf_dir).customer.select(F.col("c_custkey").alias("id"), (b.cast(D2) * F.lit(2)).alias("twice"), F.when(b < 0, "debt").when(b < 5000, "some").otherwise("rich").alias("class"), F.upper("c_mktsegment").alias("seg"))
+    return Tables(spark, sf_dir).customer.select(F.col("c_custkey").alias("id"), (b.cast(D2) * F.lit(2)).cast(D2).alias("twice"), F.when(b < 0, "debt").when(b < 5000, "some").otherwise("rich").alias("class"), F.upper("c_mktsegment").alias("seg"))
 
 
 @query("SELECT count(*) FILTER (o_orderpriority LIKE '1%') AS a, count(*) FILTER (regexp_matches(o_orderpriority, 'LOW|HIGH')) AS b, count(*) FILTER (o_orderstatus IS NULL) AS c, count(*) FILTER (o_orderstatus IS NOT DISTINCT FROM 'F') AS d, count(*) FILTER (o_custkey NOT IN (1, 2)) AS e FROM orders")
@@ -299,7 +299,7 @@ _W = "(PARTITION BY s_nationkey ORDER BY s_acctbal, s_suppkey)"
 @query(f"SELECT s_suppkey, row_number() OVER {_W} AS rn, rank() OVER {_W} AS rk, dense_rank() OVER {_W} AS dr, ntile(3) OVER {_W} AS nt, round(percent_rank() OVER {_W}, 6) AS pr, round(cume_dist() OVER {_W}, 6) AS cd FROM supplier")
 def win_ranking(spark, sf_dir):
     w = W.partitionBy("s_nationkey").orderBy("s_acctbal", "s_suppkey")
-    return Tables(spark, sf_dir).supplier.select("s_suppkey", F.row_number().over(w).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.ntile(3).over(w).alias("nt"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.round(F.cume_dist().over(w), 6).alias("cd"))
+    return Tables(spark, sf_dir).supplier.select("s_suppkey", *[f.over(w).cast("bigint").alias(n) for f, n in ((F.row_number(), "rn"), (F.rank(), "rk"), (F.dense_rank(), "dr"), (F.ntile(3), "nt"))], F.round(F.percent_rank().over(w), 6).alias("pr"), F.round(F.cume_dist().over(w), 6).alias("cd"))
 
 
 _E = "(PARTITION BY user_id ORDER BY ts, event_id)"
@@ -331,7 +331,7 @@ def sort_limit(spark, sf_dir):
 @query("SELECT l_returnflag, l_orderkey, l_extendedprice, r AS rank FROM (SELECT *, row_number() OVER (PARTITION BY l_returnflag ORDER BY l_extendedprice DESC, l_orderkey, l_linenumber, l_partkey) AS r FROM lineitem) WHERE r <= 3")
 def topk_group(spark, sf_dir):
     got = ops.topk_per_group(Tables(spark, sf_dir).lineitem, "l_returnflag", [F.desc("l_extendedprice"), F.col("l_orderkey"), F.col("l_linenumber"), F.col("l_partkey")], 3)
-    return got.select("l_returnflag", "l_orderkey", "l_extendedprice", "rank")
+    return got.select("l_returnflag", "l_orderkey", "l_extendedprice", F.col("rank").cast("bigint").alias("rank"))
 
 
 @query("SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey FROM supplier")

@@ -238,7 +238,7 @@ chosen AS (SELECT op, role, part_id, slice_id, arg_min(rank, ord) FILTER (NOT lo
   CAST(CASE WHEN bool_and(active) THEN {b + 1} ELSE coalesce(arg_min(rank, ord) FILTER (NOT lost) + 1, {b + 1}) END AS INTEGER) AS activated FROM ordered GROUP BY op, role, part_id, slice_id)"""
 
 
-_FULL = "SELECT op, role, part_id, slice_id, rank, activated FROM chosen"
+_FULL = "SELECT op, role, CAST(part_id AS INTEGER) AS part_id, CAST(slice_id AS INTEGER) AS slice_id, CAST(rank AS INTEGER) AS rank, activated FROM chosen"
 LOSS = 0.2
 
 
@@ -294,7 +294,7 @@ def backup_conflict(spark, sf_dir):
     return backup.snapshot_conflicts(backup.readings(spark, N, V, 2, LOSS, "run", "none"))
 
 
-@query(backup_sql(2) + " SELECT peer_id, part_id, rank FROM people")
+@query(backup_sql(2) + " SELECT peer_id, CAST(part_id AS INTEGER) AS part_id, CAST(rank AS INTEGER) AS rank FROM people")
 def backup_ref_horizontal(spark, sf_dir):
     return backup.run_backup(survey(spark, sf_dir), N, 2, P_F).reference
 
