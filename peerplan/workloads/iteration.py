@@ -160,8 +160,8 @@ def exp3_apriori(spark, sf_dir):
 
 @query()
 def heartbeat_stop_rules(spark, sf_dir):
-    """The rejected rules beside the clock: beats done and inertia, on few points."""
-    points, init = cluster_setting(spark, sf_dir, 2000)
+    """The rejected rules beside the clock: beats done and inertia, on all points."""
+    points, init = cluster_setting(spark, sf_dir)
     rows = []
     for stop in ("clock", "fixed", "local"):
         run = heartbeat.run_heartbeat(heartbeat.ClusterBeats(points, init, 2), heartbeat.deliveries(spark, PARTS, 3, 0.95), 3, N, stop=stop)
@@ -178,11 +178,8 @@ def parted_points(spark, sf_dir):
     return event_points(Tables(spark, sf_dir)).withColumn("part_id", part_of(F.col("point_id"), PARTS))
 
 
-def cluster_setting(spark, sf_dir, most: int | None = None):
-    points = parted_points(spark, sf_dir)
-    if most:
-        points = points.filter(F.col("point_id") < most)
-    points = checkpointed(points)
+def cluster_setting(spark, sf_dir):
+    points = checkpointed(parted_points(spark, sf_dir))
     return points, clustering.on_driver(clustering.initial_centroids(points, K))
 
 

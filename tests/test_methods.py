@@ -365,6 +365,18 @@ def test_inertia_falls_with_beats(spark):
     assert rows[0.8, 4] < rows[0.8, 0] and rows[0.95, 0] == rows[0.8, 0]
 
 
+def test_stop_rules_run_on_all_points(spark, monkeypatch):
+    seen = []
+
+    def run(algo, *_, **__):
+        seen.append(algo.points.count())
+        return heartbeat.HeartbeatRun(algo.start, algo.start, [], "ok", 0)
+
+    monkeypatch.setattr(heartbeat, "run_heartbeat", run)
+    QUERIES["heartbeat_stop_rules"](spark, MIDDLE)
+    assert seen == [Tables(spark, MIDDLE).events.count()] * 3
+
+
 # Plans.
 
 
