@@ -2,21 +2,23 @@
 
 The *content* view is the set of the text's words and word beginnings, hashed, with a few ratios of its characters; the *page* view is what
 is known of the page without reading it: language, source, length, number and length of lines. A logistic
-classifier is fitted to each on the labelled rows. In every round each view labels the unlabelled rows it is surest
-of, in the proportion of the labelled classes, and hands them to the other. In the end each view's margin is calibrated on labelled rows
+classifier is fitted to each on the labelled rows. In every round all unlabelled rows of the corpus are scored; each view
+labels those it is surest of, in the proportion of the labelled classes, and hands them to the other. In the end each view's margin is calibrated on labelled rows
 kept out of the fitting, the calibrated views are combined by a third classifier fitted there, and all documents are scored.
 
-Fitting uses a bounded sample of documents (``sample_rows``, a parameter), labelled and not; scoring reads every whole
-text once. Only the sample's hashed features reach the driver.
+Every whole text is read once, for its hashed features, which are stored; the rounds and the scores read those. Up to
+``sample_rows`` labelled rows all take part in the fitting; of more, a sample by hash, in which rare classes are kept and
+weighted back to their share. Only the features of these and of the bounded number of rows handed over reach the driver.
 
 Defined cases: null and empty texts are scored as texts without words; null metadata is a value of its own; a
-label given twice for a document counts as the mean; if one class has no label, its rate is the score of all; repeated
+label given twice for a document counts as the mean; of rows with one id, one at most is handed over in a round; if one class has no label, its rate is the score of all; repeated
 rows are scored each; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
 import math
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import lru_cache
@@ -27,6 +29,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from peerplan.llm.common import join_small, stash
+
 SIZE = 1 << 18
 _WORDS = bytes(i if 97 <= i < 123 or i >= 128 else i + 32 if 65 <= i < 91 else 32 for i in range(256))
 
@@ -45,11 +49,12 @@ def content_features(text: str | None) -> np.ndarray:
     """Slots of the words, of their beginnings and of the text's ratios; a feature is there or not."""
     raw = (text or "").encode("utf-8", "surrogatepass")
     words = raw.translate(_WORDS).split()
-    own = set(words)
+    times = Counter(words)
+    own = set(times)
     n, letters = max(1, len(raw)), len(raw.translate(None, bytes(range(65)) + bytes(range(91, 97)) + bytes(range(123, 128))))
     upper = len(raw) - len(raw.translate(None, bytes(range(65, 91))))
     marks = len(raw) - len(raw.translate(None, b"|#$%&*!@^~=+<>{}[]\\/_"))
-    top = max(map(words.count, words[:3]), default=0)
+    top = max(times.values(), default=0)
     # Once for each of several names, so that a ratio can outweigh single words.
     ratios = [_level(i, v) for i, v in enumerate((1 - letters / n, upper / max(1, letters), marks / n, len(own) / max(1, len(words)), top / max(1, len(words)), min(1.0, len(words) / 2000)))]
     parts = own | {w[:k] + b"*" for w in own for k in (4, 6) if len(w) > k}
@@ -82,10 +87,13 @@ class Rows:
 
     @classmethod
     def of(cls, parts: list[np.ndarray]) -> Rows:
-        return cls(np.concatenate([*parts, np.zeros(0, np.int32)]).astype(np.int64), np.concatenate([[0], np.cumsum([len(p) for p in parts])]).astype(np.int64))
+        return cls(np.concatenate([*parts, np.zeros(0, np.int32)]).astype(np.int32, copy=False), np.concatenate([[0], np.cumsum([len(p) for p in parts])]).astype(np.int64))
+
+    def each(self, rows: np.ndarray) -> list[np.ndarray]:
+        return [self.at[self.start[i] : self.start[i + 1]] for i in rows]
 
     def take(self, rows: np.ndarray) -> Rows:
-        return Rows.of([self.at[self.start[i] : self.start[i + 1]] for i in rows])
+        return Rows.of(self.each(rows))
 
     def margin(self, w: np.ndarray) -> np.ndarray:
         sums = np.concatenate([[0.0], np.cumsum(w[self.at])])
@@ -99,11 +107,11 @@ def fit_logistic(x: Rows, y: np.ndarray, weight: np.ndarray, steps: int = 100, r
     log-odds: the few that tell the classes apart are not drowned by the many that happen to differ.
     """
     seen = np.bincount(x.at, minlength=SIZE)
-    row_of = np.repeat(np.arange(len(y)), np.diff(x.start))
+    row_of = np.repeat(np.arange(len(y), dtype=np.int32), np.diff(x.start))
     mean = float(np.average(y, weights=weight))
-    share = (np.bincount(x.at, y[row_of], SIZE) + prior * mean) / (seen + prior)
+    hit, want = np.bincount(x.at[(y == 1)[row_of]], minlength=SIZE), seen * mean
+    share = (hit + prior * mean) / (seen + prior)
     odds = np.abs(_logit(share) - _logit(mean))
-    hit, want = np.bincount(x.at, y[row_of], SIZE), seen * mean
     left = np.maximum(len(y) - seen, 1)
     chi = (hit - want) ** 2 / np.maximum(want * (1 - mean) * left / len(y), 1e-9)
     often = (seen > 1) & (chi >= least)
@@ -111,7 +119,8 @@ def fit_logistic(x: Rows, y: np.ndarray, weight: np.ndarray, steps: int = 100, r
     rank = np.zeros(SIZE, np.int64)
     rank[used] = np.arange(len(used))
     keep = often[x.at]
-    row, at = row_of[keep], rank[x.at[keep]]
+    row, at = row_of[keep].astype(np.int64), rank[x.at[keep]]
+    del row_of, keep
     value = odds[used][at]
     w, g2, b, gb2 = np.zeros(len(used)), np.full(len(used), 1e-8), _logit(mean), 1e-8
     for _ in range(steps):
@@ -127,14 +136,14 @@ def fit_logistic(x: Rows, y: np.ndarray, weight: np.ndarray, steps: int = 100, r
     return full, float(b)
 
 
-def calibrate(z: np.ndarray, y: np.ndarray, steps: int = 200) -> np.ndarray:
+def calibrate(z: np.ndarray, y: np.ndarray, weight: np.ndarray, steps: int = 200) -> np.ndarray:
     """Logistic regression of y on the columns of z and a constant, by Newton steps with a weak prior."""
     x = np.column_stack([z, np.ones(len(y))])
     c = np.zeros(x.shape[1])
     for _ in range(min(steps, 30)):
         p = _sigmoid(x @ c)
-        h = (x * (p * (1 - p))[:, None]).T @ x + 1e-3 * np.eye(x.shape[1])
-        c -= np.linalg.solve(h, x.T @ (p - y) + 1e-3 * c)
+        h = (x * (weight * p * (1 - p))[:, None]).T @ x + 1e-3 * np.eye(x.shape[1])
+        c -= np.linalg.solve(h, x.T @ (weight * (p - y)) + 1e-3 * c)
     return c
 
 
@@ -152,80 +161,250 @@ class CoTrained:
         return _sigmoid(np.column_stack([*views, np.ones(len(views[0]))]) @ self.combined)
 
 
+class Fitting:
+    """One target's views: what they learn from, the labelled rows kept out, and what was handed over."""
+
+    def __init__(self, content: Rows, page: Rows, y: np.ndarray, weight: np.ndarray) -> None:
+        self.x, self.y, self.weight, rows = (content, page), y, weight, np.arange(len(y))
+        self.held, self.own = (rows[rows % 4 == 0], rows[rows % 4 > 0]) if len(y) >= 40 else (rows, rows)
+        self.rate = float(np.average(y, weights=weight)) if len(y) else 0.5
+        self.open = len(self.own) > 0 and y[self.own].min() != y[self.own].max()
+        self.handed: list[list[tuple[np.ndarray, float]]] = [[], []]
+        self.views: list = [None, None]
+        self.passed: list[tuple[int, int]] = []
+
+    def refit(self) -> None:
+        for v, x in enumerate(self.x):
+            more = self.handed[v]
+            y = np.concatenate([self.y[self.own], [label for _, label in more]])
+            weight = np.concatenate([self.weight[self.own], np.full(len(more), 0.5)])
+            self.views[v] = fit_logistic(Rows.of([*x.each(self.own), *[row for row, _ in more]]), y, weight)
+
+    def most(self, label: int, share: float) -> int:
+        """Rows that a view may hand over with this label in a round."""
+        return max(1, int(len(self.y) * share * (self.rate if label else 1 - self.rate)))
+
+    def model(self) -> CoTrained:
+        if not self.open:
+            zero = np.zeros(SIZE)
+            return CoTrained((zero, 0.0), (zero, 0.0), [np.zeros(2), np.zeros(2)], np.array([0, 0, _logit(self.rate)]), [])
+        content, page = (x.take(self.held) for x in self.x)
+        y, weight = self.y[self.held], self.weight[self.held]
+        z = [x.margin(w) + b for x, (w, b) in zip((content, page), self.views, strict=True)]
+        scales = [calibrate(m[:, None], y, weight) for m in z]
+        logits = np.column_stack([m * s[0] + s[1] for m, s in zip(z, scales, strict=True)])
+        model = CoTrained(self.views[0], self.views[1], scales, calibrate(logits, y, weight), self.passed)
+        p, steps = model.scores(content, page), np.arange(0.1, 0.91, 0.05)
+        f1 = [2 * weight[(p >= s) & (y == 1)].sum() / max(1e-9, weight[p >= s].sum() + weight[y == 1].sum()) for s in steps]
+        best = np.flatnonzero(np.array(f1) >= max(f1) - 1e-9)
+        model.threshold = float(steps[best[np.abs(steps[best] - 0.5).argmin()]])
+        return model
+
+
 def co_train(content: Rows, page: Rows, y: np.ndarray, rounds: int, share: float, sure: float) -> CoTrained:
     """``y`` holds 0, 1 or NaN (unlabelled). A row is handed over once, by the view surest of it, if that is at least ``sure``."""
-    known = np.flatnonzero(~np.isnan(y))
-    held = known[np.arange(len(known)) % 4 == 0] if len(known) >= 40 else known
-    own = np.setdiff1d(known, held) if len(known) >= 40 else known
-    rate = float(np.mean(y[known])) if len(known) else 0.5
-    if not len(own) or y[own].min() == y[own].max():
-        zero = np.zeros(SIZE)
-        return CoTrained((zero, 0.0), (zero, 0.0), [np.zeros(2), np.zeros(2)], np.array([0, 0, _logit(rate)]), [])
-    labels = [{int(i): y[i] for i in own} for _ in range(2)]  # what each view learns from
-    free, views, passed = set(map(int, np.flatnonzero(np.isnan(y)))), [None, None], []
-
-    def refit(v: int, x: Rows) -> None:
-        rows = np.array(sorted(labels[v]))
-        weight = np.where(np.isnan(y[rows]), 0.5, 1.0)
-        views[v] = fit_logistic(x.take(rows), np.array([labels[v][i] for i in rows]), weight)
-
-    for r in range(rounds + 1):
-        for v, x in enumerate((content, page)):
-            refit(v, x)
+    known, x = np.flatnonzero(~np.isnan(y)), (content, page)
+    fit, free = Fitting(content.take(known), page.take(known), y[known], np.ones(len(known))), set(map(int, np.flatnonzero(np.isnan(y))))
+    for r in range(rounds + 1 if fit.open else 0):
+        fit.refit()
         if r == rounds or not free:
             break
-        pool = np.array(sorted(free))
-        moved = [0, 0]
-        for v, x in enumerate((content, page)):
-            p = _sigmoid(x.take(pool).margin(views[v][0]) + views[v][1])
-            for label, q, part in ((1.0, p, rate), (0.0, 1 - p, 1 - rate)):
-                most = max(1, int(len(known) * share * part))
-                best = [i for i in np.argsort(-q, kind="stable")[:most] if q[i] >= sure]
-                for i in best:
-                    if int(pool[i]) in free:
+        pool, moved = np.array(sorted(free)), [0, 0]
+        for v in range(2):
+            p = _sigmoid(x[v].take(pool).margin(fit.views[v][0]) + fit.views[v][1])
+            for label, q in ((1, p), (0, 1 - p)):
+                for i in np.argsort(-q, kind="stable")[: fit.most(label, share)]:
+                    if q[i] >= sure and int(pool[i]) in free:
                         free.discard(int(pool[i]))
-                        labels[1 - v][int(pool[i])] = label
+                        fit.handed[1 - v].append((x[1 - v].each([pool[i]])[0], float(label)))
                         moved[v] += 1
-        passed.append(tuple(moved))
+        fit.passed.append(tuple(moved))
         if not any(moved):
             break
-    z = [x.take(held).margin(w) + b for x, (w, b) in zip((content, page), views, strict=True)]
-    scales = [calibrate(m[:, None], y[held]) for m in z]
-    logits = np.column_stack([m * s[0] + s[1] for m, s in zip(z, scales, strict=True)])
-    model = CoTrained(views[0], views[1], scales, calibrate(logits, y[held]), passed)
-    p, steps = model.scores(content.take(held), page.take(held)), np.arange(0.1, 0.91, 0.05)
-    f1 = [2 * ((p >= s) & (y[held] == 1)).sum() / max(1, (p >= s).sum() + (y[held] == 1).sum()) for s in steps]
-    best = np.flatnonzero(np.array(f1) >= max(f1) - 1e-9)
-    model.threshold = float(steps[best[np.abs(steps[best] - 0.5).argmin()]])
-    return model
+    return fit.model()
 
 
 COLUMNS = ("text", "lang", "source", "n_chars")
 
 
+TARGETS = ("quality", "toxic")
+_FAR, _LEVELS, _CHUNK = 65535, 2048, 2000
+
+
+def pack(slots: np.ndarray) -> bytes:
+    """Ascending slots as gaps of two bytes; a gap of 65,535 or more is led by marks of 65,535 each."""
+    marks, gaps = np.divmod(np.diff(slots, prepend=0), _FAR)
+    out = np.full(len(gaps) + int(marks.sum()), _FAR, "<u2")
+    out[np.arange(len(gaps)) + np.cumsum(marks)] = gaps
+    return out.tobytes()
+
+
+def unpack(packed: list[bytes]) -> Rows:
+    gaps = np.frombuffer(b"".join(packed), "<u2")
+    ends = np.concatenate([[0], np.cumsum([len(x) // 2 for x in packed])]).astype(np.int64)
+    sums = np.concatenate([[0], np.cumsum(gaps, dtype=np.int64)])
+    keep = gaps != _FAR
+    at = sums[1:] - np.repeat(sums[ends[:-1]], np.diff(ends))
+    return Rows(at[keep].astype(np.int32), np.concatenate([[0], np.cumsum(keep)])[ends])
+
+
 def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        rows = list(zip(*(batch.column(c).to_pylist() for c in COLUMNS), strict=True))
-        yield pa.RecordBatch.from_arrays(
-            [batch.column("key"), *[batch.column(t) for t in TARGETS], pa.array([content_features(r[0]).tobytes() for r in rows], pa.binary()), pa.array([page_features(*r).tobytes() for r in rows], pa.binary())],
-            names=["key", *TARGETS, "content", "page"],
-        )
+        for i in range(0, batch.num_rows, _CHUNK):
+            part = batch.slice(i, _CHUNK)
+            rows = list(zip(*(part.column(c).to_pylist() for c in COLUMNS), strict=True))
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([pack(content_features(r[0])) for r in rows], pa.binary()), pa.array([pack(page_features(*r)) for r in rows], pa.binary())], names=["doc_id", "content", "page"])
+
+
+def features_of(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id") -> DataFrame:
+    """(doc_id, content, page, quality, toxic) of every row, stored; the targets are means of the labels, null without one."""
+    mean = labels.groupBy(F.col(id_col).alias("label_id")).agg(*[F.avg(t).cast("double").alias(t) for t in TARGETS]).filter(" OR ".join(f"{t} IS NOT NULL" for t in TARGETS))
+    rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), *COLUMNS).mapInArrow(_features, "doc_id bigint, content binary, page binary")
+    return stash(join_small(rows, stash(mean, "labels"), F.col("doc_id") == F.col("label_id"), "left").drop("label_id"), "features")
+
+
+def _labelled(features: DataFrame, sample_rows: int) -> tuple[list, dict[tuple, float]]:
+    """The labelled rows that are fitted, and the share taken of each class; a class keeps a twelfth of the bound if it has that many."""
+    kind = [F.when(F.col(t).isNotNull(), (F.col(t) >= 0.5).cast("int")).otherwise(-1) for t in TARGETS]
+    known = features.filter(" OR ".join(f"{t} IS NOT NULL" for t in TARGETS))
+    counts = {(r[0], r[1]): r[2] for r in known.groupBy(*kind).count().collect()}
+    share = min(1.0, sample_rows / max(1, sum(counts.values())))
+    shares = {k: max(share, min(1.0, sample_rows / 12 / n)) for k, n in counts.items()}
+    limit = F.lit(0)
+    for (a, b), x in shares.items():
+        limit = F.when((kind[0] == a) & (kind[1] == b), int(1_000_000 * x)).otherwise(limit)
+    got = known.filter(F.pmod(F.xxhash64(F.lit("co"), F.col("doc_id")), F.lit(1_000_000)) < limit).collect()
+    return sorted(got, key=lambda r: (r.doc_id, r.content)), shares
+
+
+def _tie(ids: np.ndarray) -> np.ndarray:
+    """32 bits of an id's hash, which order the rows that a view is equally sure of."""
+    x = ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    x = (x ^ (x >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    return (x >> np.uint64(32)).astype(np.int64)
+
+
+def _sure_rows(part: pa.RecordBatch, views: dict, taken: dict, sure: float) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
+    """(group, rows, level of confidence, tie) of the unlabelled rows that a view is sure of; a group is a target, a view and a label."""
+    ids = part.column("doc_id").fill_null(-(2**63)).to_numpy(zero_copy_only=False)
+    x = [unpack(part.column(c).to_pylist()) for c in ("content", "page")]
+    tie, least = _tie(ids), _logit(sure)
+    for t, target in enumerate(TARGETS):
+        if target not in views:
+            continue
+        free = ~part.column(target).is_valid().to_numpy(zero_copy_only=False) & ~np.isin(ids, taken[target])
+        for v, (w, b) in enumerate(views[target]):
+            margin = x[v].margin(w) + b
+            for label in (0, 1):
+                z = margin if label else -margin
+                rows = np.flatnonzero(free & (z >= least))
+                yield t * 4 + v * 2 + label, rows, np.minimum(z[rows] * 64, _LEVELS - 1).astype(np.int64), tie[rows]
+
+
+def best_offers(features: DataFrame, fits: dict[str, Fitting], taken: dict[str, np.ndarray], share: float, sure: float) -> dict[int, list]:
+    """By group, the unlabelled rows of the whole corpus that are surest, as many as may be handed over.
+
+    Confidence is counted in levels of 1/64 of the log-odds and found by a first pass; a second one brings the rows above
+    the level that fills the number, and as many of that level as are missing, by the hash of their id.
+    """
+    spark = features.sparkSession
+    sent = spark.sparkContext.broadcast(({t: f.views for t, f in fits.items()}, taken))
+    most = {t * 4 + v * 2 + label: fits[target].most(label, share) for t, target in enumerate(TARGETS) if target in fits for v in (0, 1) for label in (0, 1)}
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        n = np.zeros((8, _LEVELS), np.int64)
+        for batch in batches:
+            for i in range(0, batch.num_rows, _CHUNK):
+                for g, _, level, _ in _sure_rows(batch.slice(i, _CHUNK), *sent.value, sure):
+                    n[g] += np.bincount(level, minlength=_LEVELS)
+        g, level = np.nonzero(n)
+        yield pa.RecordBatch.from_arrays([pa.array(g.astype(np.int32)), pa.array(level.astype(np.int32)), pa.array(n[g, level])], names=["g", "level", "n"])
+
+    at = np.zeros((8, _LEVELS), np.int64)
+    for r in features.mapInArrow(count, "g int, level int, n bigint").groupBy("g", "level").agg(F.sum("n").alias("n")).collect():
+        at[r.g, r.level] = r.n
+    cuts = {}
+    for g, k in most.items():
+        above = np.cumsum(at[g][::-1])[::-1]  # rows of this level or higher
+        level = int(np.flatnonzero(above >= k).max(initial=0))
+        need = k - (above[level] - at[g][level])
+        cuts[g] = (level, int(2**32 * min(1.0, (need + 6 * need**0.5 + 20) / max(1, at[g][level]))))
+
+    def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(0, batch.num_rows, _CHUNK):
+                part = batch.slice(i, _CHUNK)
+                for g, rows, level, tie in _sure_rows(part, *sent.value, sure):
+                    keep = (level > cuts[g][0]) | ((level == cuts[g][0]) & (tie < cuts[g][1]))
+                    got = part.take(pa.array(rows[keep]))
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(got.num_rows, g, np.int32)), pa.array(level[keep]), pa.array(tie[keep]), *(got.column(c) for c in ("doc_id", "content", "page"))], names=["g", "level", "tie", "doc_id", "content", "page"])
+
+    offers: dict[int, list] = {g: [] for g in most}
+    for r in features.mapInArrow(choose, "g int, level bigint, tie bigint, doc_id bigint, content binary, page binary").dropDuplicates(["g", "doc_id"]).collect():
+        offers[r.g].append(r)
+    return {g: sorted(rows, key=lambda r: (-r.level, r.tie, r.content))[: most[g]] for g, rows in offers.items()}
+
+
+def train_on(features: DataFrame, *, sample_rows: int = 24_000, rounds: int = 3, share: float = 0.1, sure: float = 0.95) -> dict[str, CoTrained]:
+    """A model for each target, from the labelled rows and, by rounds, the whole unlabelled corpus."""
+    got, shares = _labelled(features, sample_rows)
+    views = [unpack([bytes(r[v]) for r in got]) for v in ("content", "page")]
+    y = {t: np.array([np.nan if r[t] is None else float(r[t] >= 0.5) for r in got]) for t in TARGETS}
+    weight = np.array([min(shares.values()) / shares[tuple(-1 if r[c] is None else int(r[c] >= 0.5) for c in TARGETS)] for r in got])
+    del got
+    fits = {}
+    for t in TARGETS:
+        own = np.flatnonzero(~np.isnan(y[t]))
+        fits[t] = Fitting(*(x if len(own) == len(y[t]) else x.take(own) for x in views), y[t][own], weight[own])
+    active, taken = {t: f for t, f in fits.items() if f.open}, {t: np.zeros(0, np.int64) for t in TARGETS}
+    for f in active.values():
+        f.refit()
+    for _ in range(rounds):
+        if not active:
+            break
+        offers = best_offers(features, active, taken, share, sure)
+        for t, f in list(active.items()):
+            used, moved = set(), [0, 0]
+            for v, label in ((0, 1), (0, 0), (1, 1), (1, 0)):
+                for r in offers[TARGETS.index(t) * 4 + v * 2 + label]:
+                    if r.doc_id not in used:
+                        used.add(r.doc_id)
+                        f.handed[1 - v].append((unpack([bytes(r["page" if v == 0 else "content"])]).at, float(label)))
+                        moved[v] += 1
+            f.passed.append(tuple(moved))
+            taken[t] = np.concatenate([taken[t], np.array([-(2**63) if i is None else i for i in used], np.int64)])
+            if any(moved):
+                f.refit()
+            else:
+                del active[t]
+    return {t: f.model() for t, f in fits.items()}
 
 
-TARGETS = ("quality", "toxic")
+def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", **how) -> dict[str, CoTrained]:
+    return train_on(features_of(docs, labels, id_col), **how)
 
 
-def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", sample_rows: int = 24_000, rounds: int = 3, share: float = 0.1, sure: float = 0.95) -> dict[str, CoTrained]:
-    """A model for each target, fitted on the documents whose id hashes among the first ``sample_rows`` or so."""
-    n = docs.count()
-    chosen = lambda c: F.pmod(F.xxhash64(F.lit("co"), F.col(c)), F.lit(1_000_000)) < int(1_000_000 * min(1.0, sample_rows / max(1, n)))
-    mean = labels.filter(chosen(id_col)).groupBy(F.col(id_col).alias("label_id")).agg(*[F.avg(t).alias(t) for t in TARGETS])
-    rows = docs.filter(chosen(id_col)).select(F.col(id_col).alias("key"), *COLUMNS).join(mean, F.col("key") == F.col("label_id"), "left")
-    got = rows.select("key", *COLUMNS, *[F.col(t).cast("double").alias(t) for t in TARGETS]).mapInArrow(_features, "key bigint, quality double, toxic double, content binary, page binary").collect()
-    got.sort(key=lambda r: (r.key is None, r.key or 0, r.content))
-    content, page = (Rows.of([np.frombuffer(r[v], np.int32) for r in got]) for v in ("content", "page"))
-    y = {t: np.array([np.nan if r[t] is None else float(r[t] >= 0.5) for r in got]) for t in TARGETS}
-    return {t: co_train(content, page, y[t], rounds, share, sure) for t in TARGETS}
+def _verdicts(ids: pa.Array, content: Rows, page: Rows, models: dict[str, CoTrained]) -> pa.RecordBatch:
+    q, t = (np.round(models[k].scores(content, page), 6) for k in TARGETS)
+    good, bad = (v >= models[k].threshold for v, k in zip((q, t), TARGETS, strict=True))
+    return pa.RecordBatch.from_arrays([ids, *map(pa.array, (q, t, good, bad, good & ~bad))], names=["doc_id", *TARGETS, "is_good", "is_toxic", "keep"])
+
+
+VERDICTS = "doc_id bigint, quality double, toxic double, is_good boolean, is_toxic boolean, keep boolean"
+
+
+def classify_documents(docs: DataFrame, labels: DataFrame, **how) -> DataFrame:
+    """Train on the documents and score them all, reading every text once; columns as of ``score_documents``."""
+    features = features_of(docs, labels)
+    sent = docs.sparkSession.sparkContext.broadcast(train_on(features, **how))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(0, batch.num_rows, _CHUNK):
+                part = batch.slice(i, _CHUNK)
+                yield _verdicts(part.column("doc_id"), *(unpack(part.column(c).to_pylist()) for c in ("content", "page")), sent.value)
+
+    return features.select("doc_id", "content", "page").mapInArrow(run, VERDICTS)
 
 
 def score_documents(docs: DataFrame, models: dict[str, CoTrained], *, id_col: str = "doc_id") -> DataFrame:
@@ -236,8 +415,6 @@ def score_documents(docs: DataFrame, models: dict[str, CoTrained], *, id_col: st
         for batch in batches:
             rows = list(zip(*(batch.column(c).to_pylist() for c in COLUMNS), strict=True))
             content, page = Rows.of([content_features(r[0]) for r in rows]), Rows.of([page_features(*r) for r in rows])
-            q, t = (np.round(sent.value[k].scores(content, page), 6) for k in TARGETS)
-            good, bad = (v >= sent.value[k].threshold for v, k in zip((q, t), TARGETS, strict=True))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *map(pa.array, (q, t, good, bad, good & ~bad))], names=["doc_id", *TARGETS, "is_good", "is_toxic", "keep"])
+            yield _verdicts(batch.column("doc_id"), content, page, sent.value)
 
-    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), *COLUMNS).mapInArrow(run, "doc_id bigint, quality double, toxic double, is_good boolean, is_toxic boolean, keep boolean")
+    return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), *COLUMNS).mapInArrow(run, VERDICTS)

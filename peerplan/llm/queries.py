@@ -57,7 +57,7 @@ def op7_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", *quality.COLUMNS)
-    return quality.score_documents(docs, quality.train(docs, table(spark, sf_dir, "labels")))
+    return quality.classify_documents(docs, table(spark, sf_dir, "labels"))
 
 
 def held_out(doc_id):

@@ -191,3 +191,32 @@ def test_stages_take_edge_cases(spark, edge):  # noqa: F811
             out.collect()
             if name != "tokens":
                 assert out.columns == docs.columns
+
+
+def test_all_labels_and_the_whole_corpus_take_part(spark):
+    text = lambda i: ("awful rude" if i % 2 else "kind fine") + " ".join(f" v{(i * 7 + k * k) % 97}" for k in range(12))
+    docs = spark.createDataFrame([(i, text(i), "en", f"s{i % 2}", 60) for i in range(4000)], "doc_id long, text string, lang string, source string, n_chars long")
+    labels = spark.createDataFrame([(i, i % 2, None) for i in range(120)], "doc_id long, quality int, toxic int")
+    model = quality.train(docs, labels, sample_rows=200)["quality"]
+    assert model.passed and sum(map(sum, model.passed)) > 24  # a sample of 200 rows would hold 6 labels
+    got = quality.classify_documents(docs, labels, sample_rows=200).collect()
+    assert len(got) == 4000 and sum((r.quality > 0.5) == bool(r.doc_id % 2) for r in got) > 3900
+
+
+def test_rare_classes_are_kept_among_many_labels(spark):
+    import numpy as np
+
+    empty = quality.pack(np.zeros(0, np.int32))
+    rows = spark.createDataFrame([(i, empty, empty, float(i % 2), float(i % 400 == 0)) for i in range(4000)], "doc_id long, content binary, page binary, quality double, toxic double")
+    got, shares = quality._labelled(rows, 400)
+    assert sum(r.toxic == 1 for r in got) == 10 and len(got) < 600 and shares[0, 1] == 1
+
+
+def test_packed_slots_and_the_most_frequent_word():
+    import numpy as np
+
+    rows = [np.array(x, np.int64) for x in ([], [0], [5, 65540, 131075, 262143], [65535], [131070, 131071])]
+    back = quality.unpack([quality.pack(r) for r in rows])
+    assert [r.tolist() for r in back.each(range(5))] == [r.tolist() for r in rows]
+    few, many = (set(quality.content_features(f"a b c {x}")) for x in ("d e f g h i", "z z z z z z"))
+    assert quality._level(4, 6 / 9) in many and quality._level(4, 1 / 9) in few
