@@ -13,8 +13,8 @@ phrase's start and intersecting it with the shifted lists of the other terms, ra
 proximity match asks for every term of the phrase within a given distance of the rarest one.
 
 Defined cases: null, empty or wordless texts have no words and are never hit; a document larger than a segment has a
-segment of its own; repeated rows are judged each; repeated item ids count once; an item without words has no window;
-an empty table gives no rows.
+segment of its own; repeated rows are judged each; repeated item ids count once; an item whose id is null marks words and contaminates
+like any other but adds no id to ``items``; an item without words has no window; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -47,11 +47,13 @@ class Phrases:
     items: list[str] = field(default_factory=list)
     windows: dict[tuple[bytes, ...], set[int]] = field(default_factory=dict)
 
-    def add(self, item: str, words: list[bytes]) -> None:
+    def add(self, item: str | None, words: list[bytes]) -> None:
+        """The windows of an item; one without an id owns none of its windows."""
         if words:
-            self.items.append(item)
+            own = set() if item is None else {len(self.items)}
+            self.items += [] if item is None else [item]
             for i in range(max(1, len(words) - self.window + 1)):
-                self.windows.setdefault(tuple(words[i : i + self.window]), set()).add(len(self.items) - 1)
+                self.windows.setdefault(tuple(words[i : i + self.window]), set()).update(own)
 
     def terms(self) -> set[bytes]:
         return {t for w in self.windows for t in w}
@@ -64,8 +66,7 @@ def phrases_of(benchmark: DataFrame, id_col: str, text_col: str, window: int, ma
         raise ValueError(f"the test items hold {size} bytes, more than the {max_bytes} that may be broadcast: pass them in parts")
     found = Phrases(window)
     for row in benchmark.select(F.col(id_col).cast("string"), text_col).toLocalIterator():
-        if row[0] is not None:
-            found.add(row[0], words_of(row[1]))
+        found.add(row[0], words_of(row[1]))
     return found
 
 

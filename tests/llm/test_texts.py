@@ -209,3 +209,12 @@ def test_proximity_allows_other_words_between(spark):
 
 def test_small_table_query(spark):
     assert QUERIES["op3_pii"](spark, SMALL).count() == 200 and QUERIES["op4_sentencepiece"](spark, SMALL).filter("round_trip").count() == 200
+
+
+def test_items_without_an_id_contaminate(spark):
+    words = " ".join(f"w{i}" for i in range(10))
+    docs = spark.createDataFrame([(1, f"so {words} end"), (2, "nothing of it")], "doc_id long, text string")
+    items = spark.createDataFrame([(None, words)], "item_id string, text string")
+    got = {r.doc_id: (r.n_hit, r["items"]) for r in decontaminate.find_contamination(docs, items).collect()}
+    assert got == {1: (10, []), 2: (0, [])}
+    assert [r.doc_id for r in decontaminate.drop_contaminated(docs, items).collect()] == [2]
