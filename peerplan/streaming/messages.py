@@ -93,8 +93,8 @@ def beats_stream(events: DataFrame, out: str) -> int:
 
 
 def suspects(events: DataFrame, quiet: str) -> DataFrame:
-    """(user_id, silent_from, until): gaps between a peer's messages longer than ``quiet``, as a batch over the log; a
-    stream uses session windows of that gap, whose end is the time of suspicion."""
+    """(user_id, silent_from, until): gaps between a peer's messages longer than ``quiet``, as a batch over the log, of
+    peers that came back; ``timeouts`` also has those that did not."""
     from pyspark.sql import Window as W
 
     w = W.partitionBy("user_id").orderBy("at", "event_id")
@@ -102,6 +102,37 @@ def suspects(events: DataFrame, quiet: str) -> DataFrame:
     return gap.filter(F.col("until") > F.col("at") + F.expr(f"INTERVAL {quiet}")).select("user_id", F.col("at").cast("timestamp_ntz").alias("silent_from"), F.col("until").cast("timestamp_ntz").alias("until"))
 
 
+def timeouts(events: DataFrame, quiet_s: int) -> DataFrame:
+    """(user_id, silent_from, suspected_at): a stream's peers at the moment in which they have been silent for too long.
+
+    A timer in event time waits for each peer's next message, so one that never comes back is suspected as well, once the
+    watermark (the latest message of any peer) is past the time. Every silence is reported once.
+    """
+
+    def watch(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        quiet, out = quiet_s * 1_000_000, []
+        last, told = state.get if state.exists else (None, False)
+        if state.hasTimedOut:
+            out.append(last)
+            told = True
+        else:
+            for at in sorted(x for pdf in batches for x in pdf.us):
+                if last is not None and at > last + quiet and not told:
+                    out.append(last)
+                if last is None or at > last:
+                    last, told = int(at), False
+        state.update((last, told))
+        if not told:
+            # A timer has milliseconds and goes off once the watermark is past it; one that is due already, at the next chance.
+            state.setTimeoutTimestamp(max((last + quiet) // 1000, state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame({"user_id": [int(key[0])] * len(out), "silent_us": out}).astype("int64")
+
+    e = events.withWatermark("at", "0 seconds").select("user_id", "at", F.unix_micros("at").alias("us"))
+    got = e.groupBy("user_id").applyInPandasWithState(watch, "user_id bigint, silent_us bigint", "last bigint, told boolean", "append", GroupStateTimeout.EventTimeTimeout)
+    at = F.timestamp_micros("silent_us")
+    return got.select("user_id", at.cast("timestamp_ntz").alias("silent_from"), (at + F.make_interval(secs=F.lit(quiet_s))).cast("timestamp_ntz").alias("suspected_at"))
+
+
 def replies(requests: DataFrame, answers: DataFrame, within: str, lateness: str) -> DataFrame:
     """(request, answer, user_id): a stream-stream join of each request with the answers of its peer in time."""
     r = requests.select(F.col("event_id").alias("request"), F.col("user_id"), F.col("at").alias("asked")).withWatermark("asked", lateness)

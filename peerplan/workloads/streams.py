@@ -72,6 +72,12 @@ def stream_suspect(spark, sf_dir):
     return S.suspects(_batch(spark, sf_dir), "12 HOURS")
 
 
+@query("SELECT user_id, ts AS silent_from, ts + INTERVAL 12 HOUR AS suspected_at FROM (SELECT user_id, ts, lead(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS u FROM events) WHERE coalesce(u, (SELECT max(ts) FROM events)) > ts + INTERVAL 12 HOUR")
+def stream_timeouts(spark, sf_dir):
+    """Suspicions by timers of a stateful stream; a peer that never comes back is among them."""
+    return S.run_to_table(S.timeouts(S.event_stream(spark, sf_dir), 12 * 3600))
+
+
 @query("SELECT a.event_id AS request, b.event_id AS answer, a.user_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'view' AND b.event_type = 'click'")
 def stream_join(spark, sf_dir):
     a, b = (S.event_stream(spark, sf_dir).filter(F.col("event_type") == t) for t in ("view", "click"))

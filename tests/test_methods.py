@@ -397,3 +397,15 @@ def test_filters_and_columns_reach_the_scan(spark):
 def test_no_python_and_no_products_on_the_way(spark, name):
     plan = plan_of(QUERIES[name](spark, SMALL))
     assert "Python" not in plan and "CartesianProduct" not in plan
+
+
+def test_peers_that_never_come_back_are_suspected(spark, tmp_path):
+    from peerplan.streaming import messages
+
+    hour = lambda *rows: spark.createDataFrame(rows, "event_id long, user_id long, h int").selectExpr("event_id", "user_id", "timestamp_ntz'2024-01-01 00:00:00' + make_dt_interval(0, h) AS ts").coalesce(1)
+    for i, rows in enumerate([[(1, 1, 0), (2, 2, 0), (3, 2, 5)], [(4, 2, 20), (5, 3, 21)], [(6, 3, 30), (7, 1, 31)]]):
+        hour(*rows).write.parquet(f"{tmp_path}/{i}-events.parquet")
+    stream = spark.readStream.schema("event_id long, user_id long, ts timestamp_ntz").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/*-events.parquet")
+    got = messages.run_to_table(messages.timeouts(messages.with_event_time(stream), 10 * 3600)).collect()
+    at = lambda t: (t.day - 1) * 24 + t.hour
+    assert sorted((r.user_id, at(r.silent_from), at(r.suspected_at)) for r in got) == [(1, 0, 10), (2, 5, 15), (2, 20, 30)]
