@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import random
 import re
 
 import numpy as np
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 
 from peerplan.llm import decontaminate, pii, sentencepiece_scan, wrapper_induction
 from peerplan.llm.queries import PIECES, QUERIES
-from tests.conftest import SMALL
+from tests.conftest import MIDDLE, SMALL
 from tests.llm.test_urls_shards_languages import EDGE_DOCS, edge  # noqa: F401
 
 BASE = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
@@ -151,18 +152,89 @@ def test_copies_of_a_page_are_no_template(spark):
 
 def test_roles_are_left_out():
     html = "<body><nav>n</nav><main><article><header><h1>H</h1></header><p>x&nbsp;y &lt;b&gt; &#233;</p><aside>a</aside><div class='share-buttons'>s</div><p hidden>h</p><div role=complementary>r</div><pre>a\n b</pre></article><article class=comment>c</article></main><footer>f</footer>"
-    assert wrapper_induction.page_text(html, ()) == ["H", "x y <b> é", "a b"]
-    assert wrapper_induction.page_text("<td>a<td>b<p>c < d & e</table>", ()) == ["a", "b", "c < d & e"]
-    assert wrapper_induction.page_text("<div " + 'a="' * 2000, ()) == [] and wrapper_induction.page_text("<" * 5000, ()) == ["<" * 5000]
-
-
-def test_alignment_keeps_order_and_tags():
-    leaf = lambda t, m: [t, m, []]
-    a = ["body", 0, [leaf("h1", 1), leaf("p", 2), leaf("p", 3), leaf("div", 4)]]
-    b = ["body", 9, [leaf("h1", 5), leaf("ul", 6), leaf("p", 3), leaf("div", 7)]]
-    pairs = wrapper_induction.align(a, b)
-    assert len(pairs) == 4 and ([x[1] for x, y in pairs if y[1] == 3] == [3] or [x[1] for x, y in pairs if y[1] == 3] == [2])
-    assert wrapper_induction.align(a, ["div", 0, []]) == []
+    assert wrapper_induction.page_text(html) == ["H", "x y <b> é", "a b"]
+    assert wrapper_induction.page_text("<td>a<td>b<p>c < d & e</table>") == ["a", "b", "c < d & e"]
+    assert wrapper_induction.page_text("<div " + 'a="' * 2000) == [] and wrapper_induction.page_text("<" * 5000) == ["<" * 5000]
+
+
+def test_names_inside_an_article_are_weak_evidence():
+    html = "<article><h1>T</h1><h2 id='related-work'>Related</h2><p id='consent'>We agree.</p><section id='navigation'>Stars</section><p>Let <math><mi>x</mi></math> be. End.</p><div id=comments><p>me too</p></div></article>"
+    assert wrapper_induction.page_text(html) == ["T", "Related", "We agree.", "Stars", "Let x be. End."]
+    text = "the text of it " * 9
+    assert wrapper_induction.page_text(f"<article><p>teaser</p></article><div id=content><p>{text}</div>") == ["teaser", text.strip()]
+
+
+def test_nesting_and_breadth_have_no_end():
+    assert wrapper_induction.page_text("<p>" + "<font>" * 5000 + "x") == ["x"]
+    assert wrapper_induction.page_text("<div>" * 5000 + "x<div>y") == ["x", "y"]
+    tree = lambda s: wrapper_induction.outline(wrapper_induction.parse("".join(f"<div><p>{i * s}</p>{'<b>x</b><div>y</div>' * (i % s)}</div>" for i in range(20_000)))).tree
+    assert len(wrapper_induction.align(tree(2), tree(3))) > 60_000
+
+def plain_matching(a, b):
+    """Simple tree matching without any shortcut: the size of a largest mapping, and the pairs that it takes last to first."""
+
+    def match(i, j):
+        if a.tags[i] != b.tags[j]:
+            return 0, []
+        x, y = a.kids[i], b.kids[j]
+        best = {(p, q): (0, []) for p in range(len(x) + 1) for q in range(len(y) + 1) if not p or not q}
+        for p in range(1, len(x) + 1):
+            for q in range(1, len(y) + 1):
+                n, pairs = match(x[p - 1], y[q - 1])
+                both = (best[p - 1, q - 1][0] + n, best[p - 1, q - 1][1] + pairs)
+                best[p, q] = max(best[p - 1, q], best[p, q - 1], both, key=lambda v: v[0])
+        n, pairs = best[len(x), len(y)]
+        return n + 1, [(i, j), *pairs]
+
+    return match(0, 0)
+
+
+def random_html(rng, depth=0):
+    return "".join(f"<{t}>{rng.choice(['', 'a', 'b c'])}{random_html(rng, depth + 1) if depth < 3 else ''}</{t}>" for t in rng.choices(["div", "p", "ul", "h2"], k=rng.randint(0, 3)))
+
+
+def test_alignment_by_brute_force():
+    rng = random.Random(5)
+    tree = lambda h: wrapper_induction.outline(wrapper_induction.parse(h)).tree
+    for _ in range(150):
+        a, b = tree(random_html(rng)), tree(random_html(rng))
+        pairs = wrapper_induction.align(a, b)
+        assert len(pairs) == plain_matching(a, b)[0] and len(wrapper_induction.align(a, b, cells=0)) <= len(pairs)
+        for got in (pairs, wrapper_induction.align(a, b, cells=0)):
+            assert all(a.tags[i] == b.tags[j] for i, j in got) and len({i for i, _ in got}) == len({j for _, j in got}) == len(got)
+            assert [j for _, j in sorted(got)] == sorted(j for _, j in got)
+            assert all((a.parent[i], b.parent[j]) in set(got) for i, j in got if i)
+        assert tree("<p>x").loaded(a.dumped()).shape == a.shape
+
+
+def test_wrappers_alone_give_the_articles_of_the_given_pages(spark):
+    """Role lists switched off: what the wrapper of each host leaves, by a plain aligner over the whole table, and the articles."""
+    rows = spark.read.parquet(f"{MIDDLE}/pages.parquet").collect()
+    df = spark.createDataFrame([(r.page_id, r.url, r.html) for r in rows], "page_id bigint, url string, html string")
+    by_host, want = {}, {}
+    for r in sorted(rows, key=lambda r: r.page_id):
+        by_host.setdefault(re.sub(r"(?s)^.*?://([^/?#]*).*", r"\1", r.url).lower(), []).append((r.page_id, wrapper_induction.outline(wrapper_induction.parse(r.html or ""))))
+    for pages in by_host.values():
+        reference, counts, others = pages[0][1].tree, {}, [p for _, p in pages if p.tree.dumped() != pages[0][1].tree.dumped()]
+        for p in others:
+            for i, j in plain_matching(p.tree, reference)[1]:
+                c = counts.setdefault(j, [0, 0, 0, 0])
+                c[:] = c[0] + 1, c[1] + (p.tree.mark[i] == reference.mark[j]), c[2] + p.tree.chars[i], c[3] + p.tree.links[i]
+        template, margin = map(set, wrapper_induction.learn(reference, counts, len(others), 0.9)) if len(others) >= 5 else (set(), set())
+        for page_id, p in pages:
+            gone = set()
+            for i, j in plain_matching(p.tree, reference)[1]:
+                if j in margin and 2 * p.tree.chars[i] <= p.tree.chars[0]:
+                    gone |= set(range(i, i + p.tree.size[i]))
+                elif j in template and p.tree.mark[i] == reference.mark[j]:
+                    gone.add(i)
+            want[page_id] = "\n\n".join([r[1] for r in p.runs if r[0] not in gone] or [r[1] for r in p.runs])
+    got = {r.id: r.text for r in wrapper_induction.extract_pages(df, roles=False).collect()}
+    assert got == want
+    articles = {r.page_id: "\n\n".join(wrapper_induction.page_text("<article>" + re.search("(?s)<article>(.*?)(</article>|$)", r.html)[1])) for r in rows}
+    known = {i for pages in by_host.values() if len(pages) > 5 for i, _ in pages}
+    assert len(known) > 100 and sum(got[i] == articles[i] for i in known) >= 0.98 * len(known)
+    assert {r.page_id: r.text for r in QUERIES["op5_html_extraction"](spark, MIDDLE).collect()} == articles
 
 
 def brute_hits(docs, items, window=10):
