@@ -4,28 +4,82 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: ``spark.checkpoint.dir``, or a local one where it is unset (tests)."""
+    """The folder all executors share: ``spark.checkpoint.dir``. Where it is unset, a local one, but only on a local master."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith(("local[", "local")) or spark.sparkContext.master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         found = tempfile.mkdtemp(prefix="peerplan-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
+_made: set[str] = set()
+
+
+def own_dir(spark: SparkSession) -> str:
+    """This application's folder in the shared one; it goes when the application ends."""
+    path = f"{shared_dir(spark)}/peerplan-{spark.sparkContext.applicationId}"
+    if path not in _made:
+        files, at = _files(spark, path)
+        files.mkdirs(at)
+        files.deleteOnExit(at)
+        _made.add(path)
+    return path
+
+
+def _files(spark: SparkSession, path: str):
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), at
+
+
+@contextmanager
+def small_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
+    """Within it, rows go to Python workers and back in batches of so many at most: rows here are whole texts."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(min(rows, int(before)) if int(before) > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 def stash(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back.
 
     Cuts the lineage with files that outlive any executor, so a lost executor never costs the work before it.
     """
-    path = f"{shared_dir(df.sparkSession)}/peerplan-{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    path = f"{own_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    with small_batches(df.sparkSession):
+        df.write.parquet(path)
+    kept = df.sparkSession.read.schema(df.schema).parquet(path)
+    kept._stashed = path
+    return kept
+
+
+def discard(*kept: DataFrame) -> None:
+    """Delete stashed tables that nothing reads any more; loops leave one behind, not one a round."""
+    for df in kept:
+        files, at = _files(df.sparkSession, df._stashed)
+        files.delete(at, True)
+
+
+def settled(df: DataFrame, name: str) -> DataFrame:
+    """``df`` with rows that come in the same order however often a task is run.
+
+    Rows read from files do; behind an exchange they come as they arrive, and are stored first.
+    """
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    return stash(df, name) if "Exchange" in plan else df
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -37,6 +91,7 @@ def ascii_lower(text: Column) -> Column:
     return F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 
 
-def join_small(left: DataFrame, right: DataFrame, on: Column, how: str, max_rows: int = 1_000_000) -> DataFrame:
-    """A join that sends ``right`` to all tasks if it is small when counted, else meets it by key (skew is left to AQE)."""
-    return left.join(F.broadcast(right) if right.count() <= max_rows else right, on, how)
+def join_small(left: DataFrame, right: DataFrame, on: Column, how: str, max_bytes: int = 32 << 20) -> DataFrame:
+    """A join that sends ``right`` to all tasks if its rows, written out, are few bytes; else it meets them by key (skew is left to AQE)."""
+    size = right.agg(F.sum(F.octet_length(F.to_json(F.struct(*right.columns))) + 16)).first()[0] or 0
+    return left.join(F.broadcast(right) if size <= max_bytes else right, on, how)

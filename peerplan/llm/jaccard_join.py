@@ -6,17 +6,20 @@ tokens. A document whose prefix meets long posting lists takes a longer prefix a
 estimate of its candidates' cost says; a pair is held to the smaller of its two numbers. What passes is verified on
 the whole sets.
 
-1. *Token stage.* Documents are read in batches; each sends its tokens, six bytes each, to the token's part of
-   the hash space. There the documents of each token are counted over the whole corpus; what occurs in one
-   document only is dropped, the rest goes back to its batch with its count. Lone tokens come first in the order,
+1. *Token stage.* Documents are read in batches; each sends its tokens, seven bytes each, to the token's part of
+   the hash space. A token of several documents of a batch is sent once, with their number, so a token that stands
+   everywhere is one entry a batch. There the documents of each token are counted over the whole corpus; what occurs in
+   one document only is dropped, the rest goes back to its batch with its count. Parts are sized by tokens: about a
+   million each, up to 131,072 parts (a corpus of about a terabyte; beyond that, parts grow). Lone tokens come first in the order,
    so a document with more of them than its prefix is long can have no partner and is done.
 2. *Hubs.* In every prefix token's list the document with the fewest lone tokens is the hub; each of the others is
    verified against the hub that it meets most often. Most members of a group of near copies are joined here, one pair each.
-3. *The rest.* Pairs that share prefix tokens but no component yet are formed (long lists are split in blocks
-   against blocks), filtered by size, by tokens that can be shared and by the number of matches, and verified. All
+3. *The rest.* Pairs that share prefix tokens but no component yet are formed (long lists are split by size, since partners differ
+   little in it, and in blocks against blocks), filtered by size, by tokens that can be shared and by the number of matches, and verified. All
    pairs between components are covered, so no link is lost.
 
-Exact copies are one node from the start. Token identity has 42 bits or more, growing with the corpus.
+Exact copies are one node from the start. Token identity has 50 bits or more, growing with the corpus. Rows that come
+from an exchange are stored first, so that a task run again makes the same batches.
 
 Defined cases: a text of fewer words than a shingle is one shingle; null, empty or wordless texts have an empty set
 and are linked with nothing; every row is answered, repeated ones too; a null id is never a component's
@@ -25,6 +28,7 @@ name unless there is no other; an empty table gives no rows.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import lru_cache
@@ -36,7 +40,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from peerplan.llm.common import join_small, stash
+from peerplan.llm.common import join_small, settled, stash
 from peerplan.llm.components import connected_components
 
 _LOWER = bytes(i + 32 if 65 <= i < 91 else i for i in range(256))
@@ -101,12 +105,37 @@ _WIRE_TYPES = [pa.int32(), pa.string(), pa.binary(), pa.binary(), pa.binary()]
 _WIRE_NAMES = ["part", "batch", "rows", "tokens", "counts"]
 
 
+_MANY, _WIDE = 65_535, np.uint64(40)
+
+
 def _wire(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), _WIRE_TYPES, strict=True)], names=_WIRE_NAMES)
 
 
+def _narrow(token: np.ndarray) -> bytes:
+    """Five bytes of each token."""
+    return token.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :5].tobytes()
+
+
+def _widen(raw: bytes) -> np.ndarray:
+    out = np.zeros((len(raw) // 5, 8), np.uint8)
+    out[:, :5] = np.frombuffer(raw, np.uint8).reshape(-1, 5)
+    return out.view("<u8").ravel()
+
+
+def _spans_of(start: np.ndarray, times: np.ndarray) -> np.ndarray:
+    """The numbers start, start + 1, ... of every run, in a row."""
+    ends = np.cumsum(times)
+    return np.arange(ends[-1] if len(ends) else 0) - np.repeat(ends - times - start, times)
+
+
 def _send(how: JaccardJoin, bits: int):
-    """Texts to (part, batch, local row numbers, tokens); and for each batch one row of its documents, part -1."""
+    """Texts to (part, batch, local row numbers, tokens); and for each batch one row of its documents, part -1.
+
+    A token of one document of the batch carries its row number, one of several a mark, with their number in
+    ``counts``; the batch's own row keeps which they are.
+    """
+    tokens_held = max(how.batch_tokens, 32 << bits)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -117,17 +146,22 @@ def _send(how: JaccardJoin, bits: int):
         def flush() -> Iterator[pa.RecordBatch]:
             name = f"{task}-{number}"
             sent = [s for s in sets if s is not None]
-            h = np.concatenate([*sent, np.zeros(0, np.uint64)])
+            key = np.concatenate([*sent, np.zeros(0, np.uint64)]) >> (np.uint64(64 - bits) - _WIDE)
             row = np.repeat(np.flatnonzero([s is not None for s in sets]), [len(s) for s in sent]).astype(np.uint16)
-            order = np.argsort(h)
-            h, row = h[order], row[order]
-            part, token = (h >> np.uint64(64 - bits)).astype(np.int64), (h >> np.uint64(32 - bits)).astype(np.uint32)
-            cuts = np.searchsorted(part, np.arange((1 << bits) + 1))
-            rows = [(int(p), name, row[a:b].tobytes(), token[a:b].tobytes(), None) for p, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if b > a]
+            order = np.argsort(key, kind="stable")
+            key, row = key[order], row[order]
+            start = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
+            times = np.diff(np.concatenate([start, [len(key)]]))
+            key, many = key[start], times > 1
+            first = np.where(many, _MANY, row[start]).astype(np.uint16)
+            shown = np.minimum(times, _MANY).astype(np.uint16)
+            cuts = np.searchsorted(key, np.arange((1 << bits) + 1, dtype=np.uint64) << _WIDE)
+            rows = [(int(p), name, first[a:b].tobytes(), _narrow(key[a:b]), shown[a:b][many[a:b]].tobytes()) for p, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if b > a]
             docs = np.array([uids, [x or 0 for x in ids], [x is None for x in ids], sizes], np.int64)
-            rows.append((-1, name, docs.tobytes(), b"".join(marks), None))
-            for i in range(0, len(rows), 4096):
-                yield _wire(rows[i : i + 4096])
+            held = np.concatenate([[many.sum()], key[many], times[many]]).astype(np.uint64).tobytes() + row[_spans_of(start[many], times[many])].tobytes()
+            rows.append((-1, name, docs.tobytes(), b"".join(marks), held))
+            for i in range(0, len(rows), 512):
+                yield _wire(rows[i : i + 512])
 
         tokens = 0
         for batch in batches:
@@ -143,7 +177,7 @@ def _send(how: JaccardJoin, bits: int):
                 if fresh:
                     local[mark] = True
                     tokens += len(s)
-                if tokens >= how.batch_tokens or len(uids) == 65_535:
+                if tokens >= tokens_held or len(uids) == _MANY:
                     yield from flush()
                     number, tokens = number + 1, 0
                     uids, ids, sizes, marks, sets, local = [], [], [], [], [], {}
@@ -157,21 +191,23 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows sorted by part: count each token's documents, send those of two or more back; document rows pass."""
 
     def finish(held: list[tuple]) -> Iterator[pa.RecordBatch]:
-        token = np.concatenate([np.frombuffer(r[3], np.uint32) for r in held])
-        source = np.repeat(np.arange(len(held)), [len(r[3]) // 4 for r in held])
-        row = np.concatenate([np.frombuffer(r[2], np.uint16) for r in held])
+        token = _widen(b"".join(r[3] for r in held))
+        source = np.repeat(np.arange(len(held), dtype=np.int32), [len(r[3]) // 5 for r in held])
+        row = np.frombuffer(b"".join(r[2] for r in held), np.uint16)
+        weight = np.ones(len(row), np.int64)
+        weight[row == _MANY] = np.frombuffer(b"".join(r[4] for r in held), np.uint16)
         order = np.argsort(token, kind="stable")
-        token, source, row = token[order], source[order], row[order]
+        token, source, row, weight = token[order], source[order], row[order], weight[order]
         start = np.flatnonzero(np.concatenate([[True], token[1:] != token[:-1]]))
-        count = np.diff(np.concatenate([start, [len(token)]]))
-        keep = np.repeat(count > 1, count)
-        code = np.repeat(_code(count), count)[keep]
+        entries, count = np.diff(np.concatenate([start, [len(token)]])), np.add.reduceat(weight, start)
+        keep = np.repeat(count > 1, entries)
+        code = np.repeat(_code(count), entries)[keep]
         token, source, row = token[keep], source[keep], row[keep]
         order = np.argsort(source, kind="stable")
         cuts = np.searchsorted(source[order], np.arange(len(held) + 1))
-        out = [(held[i][0], held[i][1], row[o].tobytes(), token[o].tobytes(), code[o].tobytes()) for i, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if b > a for o in [order[a:b]]]
-        for i in range(0, len(out), 4096):
-            yield _wire(out[i : i + 4096])
+        out = [(held[i][0], held[i][1], row[o].tobytes(), _narrow(token[o]), code[o].tobytes()) for i, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if b > a for o in [order[a:b]]]
+        for i in range(0, len(out), 512):
+            yield _wire(out[i : i + 512])
 
     held: list[tuple] = []
     for batch in batches:
@@ -198,9 +234,18 @@ def _collect(how: JaccardJoin):
             docs = next(r for r in held if r[0] < 0)
             uid, ids, null, n = np.frombuffer(docs[2], np.int64).reshape(4, -1)
             found = [r for r in held if r[0] >= 0]
-            row = np.concatenate([*(np.frombuffer(r[2], np.uint16) for r in found), np.zeros(0, np.uint16)])
-            token = np.concatenate([*(np.frombuffer(r[3], np.uint32).astype(np.int64) | (r[0] << 32) for r in found), np.zeros(0, np.int64)])
-            code = np.concatenate([*(np.frombuffer(r[4], np.uint8) for r in found), np.zeros(0, np.uint8)])
+            row = np.frombuffer(b"".join(r[2] for r in found), np.uint16)
+            token = _widen(b"".join(r[3] for r in found)) | (np.repeat(np.array([r[0] for r in found], np.uint64), [len(r[3]) // 5 for r in found]) << _WIDE)
+            code = np.frombuffer(b"".join(r[4] for r in found), np.uint8)
+            # Entries of several documents stand for all of them, which the batch's own row tells.
+            several = int(np.frombuffer(docs[4][:8], np.uint64)[0])
+            keys, times = np.frombuffer(docs[4][8 : 8 + 16 * several], np.uint64).reshape(2, -1)
+            times = times.astype(np.int64)
+            own, many = np.frombuffer(docs[4][8 + 16 * several :], np.uint16), row == _MANY
+            at = np.searchsorted(keys, token[many])
+            spread, begin = times[at], (np.cumsum(times) - times)[at]
+            row = np.concatenate([row[~many], own[_spans_of(begin, spread)]])
+            token, code = (np.concatenate([x[~many], np.repeat(x[many], spread)]) for x in (token.astype(np.int64), code))
             order = np.lexsort((token, code, row))
             row, token, code = row[order], token[order], code[order]
             cuts = np.searchsorted(row, np.arange(len(uid) + 1))
@@ -231,7 +276,8 @@ def shared_token_sets(rows: DataFrame, how: JaccardJoin) -> DataFrame:
     """(uid, doc_id, n, mark, shared, matches, tokens) of every row (uid, doc_id, text); tokens only where a partner is possible."""
     spark = rows.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    bits = max(10, (rows.count() >> 18).bit_length())
+    size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    bits = min(17, max(10, (size // 6 >> 20).bit_length()))  # a token for about six bytes
     sent = rows.mapInArrow(_send(how, bits), _WIRE)
     # Document rows travel along, spread by their batch.
     key = F.when(F.col("part") >= 0, F.col("part")).otherwise(F.hash("batch"))
@@ -274,31 +320,36 @@ def link_sets(sets: DataFrame, how: JaccardJoin) -> DataFrame:
     to_hub = times.groupBy("a").agg(F.max_by("b", F.struct("times", -F.col("b"))).alias("b"))
     first = stash(_verified(to_hub, sets, how), "links")
     label = connected_components(first).withColumnRenamed("node", "uid")
-    marked = stash(posted.drop("hub").join(label, "uid", "left").withColumn("label", F.coalesce("label", "uid")), "postings")
+    marked = posted.drop("hub").join(label, "uid", "left").withColumn("label", F.coalesce("label", "uid"))
     mixed = marked.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo < hi").select("token")
     mixed = stash(mixed, "mixed")
-    # Lists across components, in blocks against blocks: a row of a long list goes to one block and meets all. A pair
+    # Lists across components. Long ones are split by size, in steps that partners differ by one of at most, and in
+    # blocks against blocks: a row goes to one block of its step and meets all of its own step and the next ones. A pair
     # is formed at its first common token alone, where the whole prefixes tell the number of matches.
     prefix = sets.select("uid", F.slice("tokens", F.lit(1), free + F.col("matches") - 1).alias("prefix"))
-    rest = marked.join(mixed, "token", "left_semi").withColumn("blocks", F.ceil(F.col("length") / how.block).cast("int")).join(prefix, "uid")
+    blocks = F.ceil(F.col("length") / how.block).cast("int")
+    step = F.floor(F.log(F.col("n").cast("double")) / (math.log(how.den / how.num) * 1.0001)).cast("int") if how.num < how.den else F.col("n").cast("int")
+    rest = marked.join(mixed, "token", "left_semi").withColumn("blocks", blocks).withColumn("step", F.when(F.col("blocks") > 1, step).otherwise(0)).join(prefix, "uid")
     own = ("n", "m", "matches", "label", "at", "prefix")
-    left = rest.select("token", F.pmod(F.xxhash64("uid"), F.col("blocks")).cast("int").alias("block"), *[F.col(c).alias(f"{c}_a") for c in own], F.col("uid").alias("a"))
-    right = rest.select("token", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), *[F.col(c).alias(f"{c}_b") for c in own], F.col("uid").alias("b"))
+    left = rest.select("token", "step", F.pmod(F.xxhash64("uid"), F.col("blocks")).cast("int").alias("block"), *[F.col(c).alias(f"{c}_a") for c in own], F.col("uid").alias("a"))
+    steps = F.when(F.col("blocks") > 1, F.sequence(F.col("step") - 1, F.col("step") + 1)).otherwise(F.array(F.lit(0)))
+    right = rest.withColumn("step", F.explode(steps)).select("token", "step", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), *[F.col(c).alias(f"{c}_b") for c in own], F.col("uid").alias("b"))
     need = F.least("matches_a", "matches_b")
     held = lambda s: F.slice(f"prefix_{s}", F.lit(1), (F.col(f"m_{s}") - how.least_overlap(F.col(f"n_{s}")) + need).cast("int"))
     common = F.array_intersect(held("a"), held("b"))
     other = (F.col("a") < F.col("b")) & (F.col("label_a") != F.col("label_b")) & _may_link(how) & _room(how)
-    pairs = left.join(right, ["token", "block"]).filter(other & (F.size(common) >= need) & (F.get(common, F.lit(0)) == F.col("token"))).select("a", "b")
+    pairs = left.join(right, ["token", "step", "block"]).filter(other & (F.size(common) >= need) & (F.get(common, F.lit(0)) == F.col("token"))).select("a", "b")
     return first.unionByName(_verified(pairs, sets, how))
 
 
 def _place(docs: DataFrame, id_col: str, text_col: str, how: JaccardJoin) -> DataFrame:
-    """(uid, doc_id, mark, n, label, component_id) of every row, stored.
+    """(uid, doc_id, mark, n, label, component_id) of every row.
 
     Names of components are worked out over classes of equal sets; rows then meet their class's stored name, a join
     whose hot keys (a group of copies) Spark can split.
     """
-    rows = docs.select(F.monotonically_increasing_id().alias("uid"), F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))
+    given = settled(docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")), "given")
+    rows = given.select(F.monotonically_increasing_id().alias("uid"), "doc_id", "text")
     sets = stash(shared_token_sets(rows, how), "sets")
     classes = sets.filter("n > 0").groupBy("mark").agg(F.coalesce(F.min(F.when(F.col("shared") >= how.least_overlap(F.col("n")), F.col("uid"))), F.min("uid")).alias("node"), F.min("doc_id").alias("first"))
     classes = stash(classes, "classes")
@@ -307,11 +358,11 @@ def _place(docs: DataFrame, id_col: str, text_col: str, how: JaccardJoin) -> Dat
     again = stash(able.select("uid", "mark").join(classes.select("mark", "node"), "mark").filter("uid <> node").select(F.col("uid").alias("_again")), "again")
     candidates = join_small(able, again, F.col("uid") == F.col("_again"), "left_anti").select("uid", "n", F.col("shared").alias("m"), "matches", "tokens")
     label = connected_components(link_sets(stash(candidates, "candidates"), how))
-    labelled = stash(classes.select("mark", "node", "first").join(label, "node", "left").select("mark", "first", F.coalesce("label", "node").alias("label")), "labelled")
+    labelled = classes.select("mark", "node", "first").join(label, "node", "left").select("mark", "first", F.coalesce("label", "node").alias("label"))
     names = stash(labelled.groupBy("label").agg(F.min("first").alias("component_id")), "names")
     of_class = stash(labelled.select("mark", "label").join(names, "label"), "named")
     placed = sets.select("uid", "doc_id", "mark", "n").join(of_class, "mark", "left")
-    return stash(placed.select("uid", "doc_id", "mark", "n", F.coalesce("label", "uid").alias("label"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id")), "placed")
+    return placed.select("uid", "doc_id", "mark", "n", F.coalesce("label", "uid").alias("label"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
 def jaccard_components(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", how: JaccardJoin = JaccardJoin()) -> DataFrame:
