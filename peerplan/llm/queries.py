@@ -30,6 +30,7 @@ def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(
         "doc_id", *map(count, pii.KINDS), F.sha2(pii.span_list(F.col("base")), 256).alias("base_sha256"),
         pii.span_list(pii.by_place(F.concat("base", "added"))).alias("spans"), F.size("added").cast("bigint").alias("n_added"),
+        (F.size("base") + F.size("added")).cast("bigint").alias("n_spans"),
     )
 
 

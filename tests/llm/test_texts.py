@@ -7,6 +7,7 @@ import re
 
 import numpy as np
 import pytest
+import regex
 from pyspark.sql import functions as F
 
 from peerplan.llm import decontaminate, pii, sentencepiece_scan, wrapper_induction
@@ -56,6 +57,90 @@ def test_contexts_find_unseen_identifiers(spark):
     assert all(not v for k, v in got.items() if k != 100)
 
 
+MARKS = "\"'=:,;()[]{}<>"
+UNIT = regex.compile(rf"\+[0-9][ ().0-9-]*[0-9]|[0-9]++(?:[ -][0-9]++)+(?![\p{{L}}\p{{N}}_@])|[^ \t\n\x0b\f\r{re.escape(MARKS)}]++|[{re.escape(MARKS)}]")
+
+
+def bare_of(unit):
+    return regex.sub(r"^[^\p{L}\p{N}+]+|[^\p{L}\p{N}]+$", "", unit)
+
+
+def brute_bootstrap(texts, support=3, confidence=0.7, rounds=3):
+    """Added spans of every text, by dictionaries over all places of all texts."""
+    places, seeds, seeded = {}, set(), {}
+    kinds = ((r"[A-Z0-9]+", "upper"), (r"[a-z0-9]+", "lower"), (r"[A-Za-z0-9]+", "both"))
+
+    def patterns(left, right, value):
+        out = {("left", *(u.lower() for u in left[-k:])) for k in (1, 2, 3) if len(left) >= k}
+        out |= {("sides", left[-1].lower(), right.lower())} if left and right is not None else set()
+        if re.fullmatch("[A-Za-z0-9]{8,}", value) and re.search("[0-9]|^[A-Z]{16}", value) and re.search("[A-Za-z]", value[:4]):
+            out.add(("affix", value[:4], next(k for p, k in kinds if re.fullmatch(p, value)), len(value)))
+        return out
+
+    for n, t in enumerate(set(texts)):
+        units = list(UNIT.finditer(t))
+        for i, m in enumerate(units):
+            if regex.search(r"[\p{L}\p{N}]", m[0]):
+                own = patterns([u[0] for u in units[max(0, i - 3) : i]], units[i + 1][0] if i + 1 < len(units) else None, bare_of(m[0]))
+                places[n, i] = (bare_of(m[0]).lower(), own)
+        base = base_of(t)
+        runs = [(m.start(), m.end()) for m in re.finditer(r"(?<![A-Za-z0-9])[A-Za-z0-9]{16,}", t) if len(re.sub("[^0-9]", "", m[0])) >= 2 and len(re.sub("[0-9]", "", m[0])) >= 3]
+        for s, e in [(s, e) for s, e, _ in base] + [x for x in runs if not any(a < x[1] and x[0] < b for a, b, _ in base)]:
+            left = [u[0] for u in UNIT.finditer(re.sub(rf"[^ \t\n\x0b\f\r{re.escape(MARKS)}]+$", "", t[:s]))]
+            right = UNIT.search(re.sub(rf"^[^ \t\n\x0b\f\r{re.escape(MARKS)}]+", "", t[e:]))
+            seeds.add(t[s:e].lower())
+            for p in patterns(left[-3:], right and right[0], t[s:e]):
+                seeded.setdefault(p, set()).add(t[s:e].lower())
+    behind = {}
+    for value, own in places.values():
+        for p in own:
+            behind.setdefault(p, set()).add(value)
+    counted, good, sure, votes = set(), {}, {}, {p: set(v) for p, v in seeded.items()}
+    for _ in range(rounds):
+        fresh = {p for p, v in votes.items() if len(v) >= support} - counted
+        counted |= fresh
+        kept = set(sure) | {p for p in fresh if len(votes[p]) >= confidence * (len(behind.get(p, ())) + 1)}
+        if not kept - set(sure):
+            break
+        good = {v: 1.0 if v in seeds else 0.0 for p in kept for v in behind.get(p, ())}
+        for _ in range(rounds):
+            sure = {p: sum(good[v] for v in behind.get(p, ())) / (len(behind.get(p, ())) + 1) for p in kept}
+            for v in good:
+                miss = np.prod([1 - min(sure[p], 0.999999) for p in kept if v in behind.get(p, ()) and sure[p] >= confidence])
+                good[v] = 1.0 if v in seeds else 1 - miss
+        for value, own in places.values():
+            if good.get(value, 0) >= confidence:
+                for p in own:
+                    votes.setdefault(p, set()).add(value)
+    best = {p for p, c in sure.items() if c >= confidence}
+    out = []
+    for t in texts:
+        base, found, units = base_of(t), [], list(UNIT.finditer(t))
+        for i, m in enumerate(units):
+            value = bare_of(m[0])
+            start = m.start() + len(m[0]) - len(regex.sub(r"^[^\p{L}\p{N}+]+", "", m[0]))
+            own = patterns([u[0] for u in units[max(0, i - 3) : i]], units[i + 1][0] if i + 1 < len(units) else None, value)
+            if regex.search(r"[\p{L}\p{N}]", m[0]) and own & best and not any(s < start + len(value) and start < e for s, e, _ in base):
+                found.append((start, start + len(value), value))
+        out.append(found)
+    return out
+
+
+def test_added_spans_by_brute_force(spark):
+    """The given documents, and texts in which found instances seed a further pattern."""
+    texts = [r.text or "" for r in spark.read.parquet(f"{MIDDLE}/documents.parquet").select("text").collect()]
+    texts += [f"start of {w} my login is: user{w}@mail.example.com and more" for w in "abcdefghijklrstuvw"] + [f"so my login is: k{w}{w}99x{w} it" for w in "mnopqx"]
+    texts += [f"then {w} badge no; k{w}{w}99x{w} it" for w in "mnopqx"] + ["at last badge no; 77-51 done"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id int, text string")
+    got = {r.doc_id: [(s.start, s.end, s.value) for s in r.added] for r in pii.find_personal_data(df).collect()}
+    want = brute_bootstrap(texts)
+    for i, x in enumerate(want):
+        assert got[i] == x, (i, texts[i][:80])
+    assert got[len(texts) - 1] == [(18, 23, "77-51")]
+    tokens = [m for i, t in enumerate(texts) for m in re.finditer('token = "([0-9a-f]{40})"', t) if (m.start(1), m.end(1), m[1]) in got[i]]
+    assert len(tokens) >= 12 and sum(map(len, want[:1000])) == len(tokens)  # nothing but secrets is added
+
+
 def test_pii_edges_and_redaction(spark, edge):  # noqa: F811
     assert pii.find_personal_data(edge).count() == len(EDGE_DOCS) and pii.find_personal_data(edge.limit(0)).isEmpty()
     docs = spark.createDataFrame([(1, "mail a@b.cd or 1.2.3.4 ok", 25), (1, "mail a@b.cd or 1.2.3.4 ok", 25), (2, "clean 漢字", None), (None, None, 7), (4, "", 0)], "doc_id bigint, text string, n_chars bigint").withColumn("start", F.lit(1))
