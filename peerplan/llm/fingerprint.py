@@ -9,11 +9,17 @@ row; a text keeps the places of at least the level that leaves it between ``plac
 walk, so long and short texts alike are sampled evenly from end to end, and the coarser of two fingerprints is a
 sub-sample of the finer. Likeness is the agreement over the longer walk, corrected for chance agreement.
 
-The walk is run six characters at a time through a composed transition table; places are resolved in bulk.
+The walk is run six characters at a time through a composed transition table; places are resolved in bulk. The table
+is why characters have four classes and the bits repeat after 1,024 steps: it takes 8 MB. Two walks out of step meet again
+after some tens of steps, far below the period, and classes only decide when the walk stays, not what it emits.
+
+Near groups: the walk is cut into windows of fixed steps, the same for all texts, and the first few sampled places of a
+window are a band. Texts with a band in common are compared by likeness, and those alike enough are linked.
 
 Defined cases: null is the empty text, whose fingerprint is empty; two empty texts are alike (1), an empty one and
-another are not (0); equal texts have equal fingerprints; repeated ids are ordered by the hash of their text; a lone
-document is its own successor; an empty table gives no rows.
+another are not (0); equal texts have equal fingerprints and one group; texts of fewer steps than a band has places
+are grouped by equality alone; repeated ids are ordered by the hash of their text; a lone document is its own successor;
+a group without any id has none for a name; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -23,10 +29,10 @@ from functools import cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from peerplan.llm.common import stash
+from peerplan.llm.common import join_small, stash
 
 PLACES, PERIOD, JOINED, CLASSES = 128, 1024, 6, 4
 _LEVELS = 48
@@ -136,68 +142,112 @@ def likeness(x: str, y: str) -> float:
     return float(max(0.0, (same - m / 64) / (longest - m / 64)))
 
 
-def with_successor(docs: DataFrame, id_col: str, text_col: str, ranges: int) -> DataFrame:
-    """(part, doc_id, text, own): whole ranges of the id order, each with the first row of the next range added.
+_LOW = -(2**63)
 
-    The range boundaries come from the ids alone; each text crosses the network once, but for one row a range.
-    """
+
+def _boundaries(keys: list[int]) -> list[tuple[int, int]]:
+    """(key, hash) boundaries from keys at equal ranks; a key that spans several ranges is cut by the hash."""
+    out = []
+    for k in sorted(set(keys)):
+        n = keys.count(k)
+        out += [(k, _LOW + 2**64 * i // n) for i in range(1, n)] + [(k, 2**63 - 1)]
+    return out[:-1]
+
+
+def _by_order(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(doc_id, text, k, h): rows in the order of (k, h), the id (none first), then the text's hash."""
     rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    cuts = rows.agg(F.percentile_approx("doc_id", F.array(*[F.lit((i + 1) / ranges) for i in range(ranges)]), 10_000)).first()[0] or []
-    cuts = sorted(set(cuts))[:-1]
-    part = F.size(F.filter(F.array(*map(F.lit, cuts)), lambda c: c < F.col("doc_id"))) if cuts else F.lit(0)
-    part = F.when(F.col("doc_id").isNull(), 0).otherwise(part)
-    marked = rows.withColumn("part", part)
-    order = F.struct(F.coalesce("doc_id", F.lit(-(2**63))).alias("k"), F.xxhash64("text").alias("h"))
-    # The first key of each range, from ids: ranges are few, and a text is hashed only where ids repeat.
-    heads = {r.part: r.k for r in marked.groupBy("part").agg(F.min(F.coalesce("doc_id", F.lit(-(2**63)))).alias("k")).collect()}
+    return rows.withColumns({"k": F.coalesce("doc_id", F.lit(_LOW)), "h": F.xxhash64("text")})
+
+
+def _part(bounds: list[tuple[int, int]]) -> Column:
+    """Number of boundaries below the row's (k, h)."""
+    if not bounds:
+        return F.lit(0)
+    long = lambda x: "(-9223372036854775807L - 1L)" if x == _LOW else f"{x}L"
+    table = F.expr("array(" + ",".join(f"struct({long(a)} AS a,{long(b)} AS b)" for a, b in bounds) + ")")
+    return F.size(F.filter(table, lambda c: (c["a"] < F.col("k")) | ((c["a"] == F.col("k")) & (c["b"] < F.col("h")))))
+
+
+def with_successor(docs: DataFrame, id_col: str, text_col: str, ranges: int) -> tuple[DataFrame, list[tuple[int, int]]]:
+    """(part, doc_id, text, k, h, own, wraps): whole ranges of the order, each with the first row of the next range added.
+
+    The boundaries come from the ids alone; each text crosses the network once, but for one row a range. An id (or none)
+    that many rows share is spread over ranges by the hash of the text.
+    """
+    rows = _by_order(docs, id_col, text_col)
+    keys = rows.agg(F.percentile_approx("k", F.array(*[F.lit((i + 1) / ranges) for i in range(ranges)]), 10_000)).first()[0] or []
+    bounds = _boundaries(keys)
+    marked = rows.withColumn("part", _part(bounds))
+    heads = {r.part: (r.first.k, r.first.h) for r in marked.groupBy("part").agg(F.min(F.struct("k", "h")).alias("first")).collect()}
     used = sorted(heads)
     if not used:
-        return marked.select("part", "doc_id", "text", F.lit(True).alias("own"), order.alias("order"), F.lit(False).alias("wraps"))
+        return marked.select("part", "doc_id", "text", "k", "h", F.lit(True).alias("own"), F.lit(False).alias("wraps")), bounds
     before = {p: used[i - 1] for i, p in enumerate(used)}  # the range that a range's first row also goes to; the first's to the last
-    is_head = F.coalesce("doc_id", F.lit(-(2**63))).isin([heads[p] for p in used])
+    of_part = lambda i: F.create_map(*[F.lit(x) for p in used for x in (p, heads[p][i])])[F.col("part")]
+    is_head = (F.col("k") == of_part(0)) & (F.col("h") == of_part(1))
     target = F.create_map(*[F.lit(x) for p in used for x in (p, before[p])])[F.col("part")]
-    first = F.lit(used[0])
     copies = F.array(F.struct(F.col("part").alias("to"), F.lit(True).alias("own"), F.lit(False).alias("wraps")))
-    extra = F.array(F.struct(target.alias("to"), F.lit(False).alias("own"), (F.col("part") == first).alias("wraps")))
+    extra = F.array(F.struct(target.alias("to"), F.lit(False).alias("own"), (F.col("part") == used[0]).alias("wraps")))
     both = marked.withColumn("copy", F.explode(F.when(is_head, F.concat(copies, extra)).otherwise(copies)))
-    return both.select(F.col("copy.to").alias("part"), "doc_id", "text", F.col("copy.own").alias("own"), order.alias("order"), F.col("copy.wraps").alias("wraps"))
+    return both.select(F.col("copy.to").alias("part"), "doc_id", "text", "k", "h", F.col("copy.own").alias("own"), F.col("copy.wraps").alias("wraps")), bounds
 
 
-RESULT = "doc_id bigint, n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+RESULT = "doc_id bigint, n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, near_group bigint"
 
 
-def fingerprint_with_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", ranges: int | None = None) -> DataFrame:
-    """Fingerprint every text, and the text whose last quarter is replaced by the start of the next document."""
+def fingerprint_with_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", ranges: int | None = None, least: float = 0.8) -> DataFrame:
+    """Fingerprint every text, and the text whose last quarter is replaced by the start of the next document.
+
+    ``near_group`` is the least id of the documents that fingerprints link to this one at a likeness of ``least``. Group
+    names travel to their documents by the same exchange as the texts.
+    """
     spark = docs.sparkSession
     ranges = ranges or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    parts = with_successor(docs, id_col, text_col, ranges)
+    groups = near_groups(fingerprints(docs, id_col=id_col, text_col=text_col), least)
+    parts, bounds = with_successor(docs, id_col, text_col, ranges)
+    named = groups.filter("size > 1").select(F.coalesce("doc_id", F.lit(_LOW)).alias("k"), "mark", "near_group").distinct()
+    named = named.withColumn("h", F.lit(_LOW)) if not bounds else named.withColumn("h", F.explode(F.array(F.lit(_LOW), *[F.when(F.col("k") == k, F.lit(h + 1)) for k, h in bounds if h < 2**63 - 1])))
+    nothing = lambda kind: F.lit(None).cast(kind)
+    named = named.filter("h IS NOT NULL").select(_part(bounds).alias("part"), nothing("bigint").alias("doc_id"), nothing("string").alias("text"), "k", "h", F.lit(True).alias("own"), F.lit(False).alias("wraps"), "mark", "near_group")
+    rows = parts.select("*", nothing("binary").alias("mark"), nothing("bigint").alias("near_group")).unionByName(named)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import hashlib
 
-        rows, held = [], None
+        done, held, known, of = [], None, {}, None
 
-        def result(doc_id, text, walk, fp, after, after_fp):
+        def result(doc_id, text, walk, fp, group, after, after_fp):
             keep = len(text) - len(text) // 4
             edited = text[:keep] + after[: len(text) // 4]
             edited_fp = Walk(edited, walk, keep).fingerprint() if edited != text else fp
-            return (doc_id, len(text), hashlib.sha256(edited.encode("utf-8", "surrogatepass")).hexdigest(), fp, edited_fp, round(likeness(fp, edited_fp), 6), round(likeness(fp, after_fp), 6))
+            return (doc_id, len(text), hashlib.sha256(edited.encode("utf-8", "surrogatepass")).hexdigest(), fp, edited_fp, round(likeness(fp, edited_fp), 6), round(likeness(fp, after_fp), 6), group)
 
         for batch in batches:
-            for part, doc_id, text, own in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
+            cols = [batch.column(c) for c in ("part", "doc_id", "text", "k", "own", "mark", "near_group")]
+            for i in range(batch.num_rows):
+                part, doc_id, text, k, own, mark, group = (c[i].as_py() for c in cols)
+                if mark is not None:  # the groups of an id's texts come before them
+                    known = known if of == (part, k) else {}
+                    of = (part, k)
+                    known[mark] = group
+                    continue
                 walk = Walk(text)
                 fp = walk.fingerprint()
                 if held and held[0] == part:
-                    rows.append(result(*held[1:], text, fp))
-                held = (part, doc_id, text, walk, fp) if own else None
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), TYPES, strict=True)], names=NAMES)
-                rows = []
+                    done.append(result(*held[1:], text, fp))
+                name = known.get(hashlib.md5(fp.encode()).digest(), doc_id) if of == (part, k) and own else doc_id
+                held = (part, doc_id, text, walk, fp, name) if own else None
+                if len(done) >= 500:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done, strict=True), TYPES, strict=True)], names=NAMES)
+                    done = []
+        if done:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done, strict=True), TYPES, strict=True)], names=NAMES)
 
     NAMES = [x.split()[0] for x in RESULT.split(", ")]
     TYPES = [{"bigint": pa.int64(), "string": pa.string(), "double": pa.float64()}[x.split()[1]] for x in RESULT.split(", ")]
-    ordered = parts.repartition(ranges, "part").sortWithinPartitions("part", "wraps", "order", F.desc("own"))
-    return ordered.select("part", "doc_id", "text", "own").mapInArrow(run, RESULT)
+    ordered = rows.repartitionById(ranges, "part").sortWithinPartitions("part", "wraps", "k", "h", F.col("mark").isNull(), F.desc("own"))
+    return ordered.select("part", "doc_id", "text", "k", "own", "mark", "near_group").mapInArrow(run, RESULT)
 
 
 def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -212,69 +262,78 @@ def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), of(F.col(text_col)).alias("fingerprint"))
 
 
-def bands_of(fp: str, bands: int, width: int) -> list[int]:
-    """Hashes of ``width`` sampled places for each of ``bands`` bands.
+def bands_of(fp: str, bands: int, width: int) -> np.ndarray:
+    """A key for every window of the walk that holds ``width`` sampled places, from the first of them.
 
-    A band lies in one of equal stretches of the walk and samples the coarsest places there that two texts of about the
-    same length both keep, so texts one level apart still meet.
+    Windows are fixed steps of the shared walk, ``bands`` to twice as many in a text, whatever its length. They are taken
+    at the fingerprint's own level and the next one, so texts one level apart meet too.
     """
     if not fp:
-        return []
+        return np.zeros(0, np.int64)
     level, length, values = _parts(fp)
     out = []
     for coarse in (level, level + 1):
         places = _places(coarse, length)
         own = values if coarse == level else values[np.isin(_places(level, length), places, assume_unique=True)]
-        for b in range(bands):
-            lo = len(own) * b // bands
-            part = own[lo : lo + width]
-            if len(part):
-                h = 0
-                for x in (coarse, b, *part.tolist()):
-                    h = (h * 0x100000001B3 ^ x) & 0x7FFFFFFFFFFFFFFF
-                out.append(h)
-    return out
-
-
-def near_groups(prints: DataFrame, least: float, bands: int = 16, width: int = 4, block: int = 1024) -> DataFrame:
-    """(a, b): every document with the least id of its group; pairs are proposed by bands and verified by likeness.
-
-    Equal fingerprints are one node. In each band's bucket all members are compared with its least id first, which joins most
-    of a group by as many pairs as it has members. Then members of a bucket that are in different groups are compared
-    (long buckets in blocks against blocks), so no proposed link is lost.
+        window = places // ((PLACES // bands) << coarse)
+        start = np.flatnonzero(np.diff(window, prepend=-1))
+        start = start[np.diff(np.append(start, len(window))) >= width]
+        key = window[start].astype(np.uint64) * np.uint64(64) + np.uint64(coarse)
+        for i in range(width):
+            key = _mix(key * np.uint64(256) + own[start + i])
+        out.append((key >> np.uint64(1)).astype(np.int64))
+    return np.concatenate(out)
+
+
+def near_groups(prints: DataFrame, least: float, bands: int = 8, width: int = 4, block: int = 1024) -> DataFrame:
+    """(doc_id, mark, near_group, size): the least id of every document's group; ``mark`` is the MD5 of its fingerprint, ``size`` the group's number of documents.
+
+    Equal fingerprints are one node. In each band all nodes are compared with the least first, which joins most of a group
+    by as many pairs as it has members. Then members of a band that are in different groups are compared (long bands in blocks
+    against blocks), so no proposed link is lost.
     """
     from peerplan.llm.components import connected_components
 
-    nodes = stash(prints.groupBy("fingerprint").agg(F.min("doc_id").alias("node")), "nodes")
+    kept = prints.select(F.monotonically_increasing_id().alias("uid"), "doc_id", F.unhex(F.md5(F.col("fingerprint").cast("binary"))).alias("mark"), F.unhex("fingerprint").alias("fp"))
+    kept = stash(kept, "prints")
+    classes = stash(kept.groupBy("mark").agg(F.min("uid").alias("node"), F.min("doc_id").alias("first"), F.count("*").alias("size")), "classes")
+    nodes = join_small(kept.select("uid", "fp"), classes.select("node"), F.col("uid") == F.col("node"), "left_semi").withColumnRenamed("uid", "node")
 
     @F.pandas_udf("array<bigint>")
     def banded(fps):
         import pandas as pd
 
-        return pd.Series([bands_of(f, bands, width) for f in fps])
+        return pd.Series([bands_of(bytes(f).hex(), bands, width) for f in fps])
 
     @F.pandas_udf("double")
     def alike(x, y):
         import pandas as pd
 
-        return pd.Series([likeness(a, b) for a, b in zip(x, y, strict=True)])
+        return pd.Series([likeness(bytes(a).hex(), bytes(b).hex()) for a, b in zip(x, y, strict=True)])
 
     def verified(pairs: DataFrame) -> DataFrame:
-        fp = lambda c: nodes.select(F.col("node").alias(c), F.col("fingerprint").alias(f"fp_{c}"))
-        return pairs.join(fp("a"), "a").join(fp("b"), "b").filter(alike("fp_a", "fp_b") >= least).select("a", "b")
-
-    posted = nodes.select("node", F.explode(F.array_distinct(banded("fingerprint"))).alias("band"))
+        pairs = stash(pairs, "pairs")
+        ends = pairs.select(F.explode(F.array("a", "b")).alias("e")).distinct()
+        own = stash(join_small(nodes, ends, F.col("node") == F.col("e"), "left_semi"), "ends")
+        side = lambda c: own.select(F.col("node").alias(c), F.col("fp").alias(f"fp_{c}"))
+        return pairs.join(side("a"), "a").join(side("b"), "b").filter(alike("fp_a", "fp_b") >= least).select("a", "b")
+
+    # Bands of one node are most; what is left of the others is small.
+    posted = nodes.select("node", F.explode(F.array_distinct(banded("fp"))).alias("band"))
+    posted = stash(posted, "bands")
     heads = stash(posted.groupBy("band").agg(F.min("node").alias("head"), F.count("*").alias("n")).filter("n > 1"), "heads")
     posted = stash(posted.join(heads, "band"), "bands")
     first = stash(verified(posted.filter("node <> head").select(F.col("node").alias("a"), F.col("head").alias("b")).distinct()), "links")
     label = connected_components(first)
     marked = posted.join(label, "node", "left").select("band", "node", F.coalesce("label", "node").alias("label"), F.ceil(F.col("n") / block).cast("int").alias("blocks"))
-    marked = stash(marked, "bands")
+    marked = stash(marked, "marked")
     mixed = stash(marked.groupBy("band").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo < hi").select("band"), "mixed")
     rest = marked.join(mixed, "band", "left_semi")
     left = rest.select("band", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("block"), F.col("node").alias("a"), F.col("label").alias("label_a"))
     right = rest.select("band", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.col("node").alias("b"), F.col("label").alias("label_b"))
     across = left.join(right, ["band", "block"]).filter("a < b AND label_a <> label_b").select("a", "b").distinct()
-    label = connected_components(first.unionByName(verified(across)))
-    named = nodes.join(label, "node", "left").select("fingerprint", F.coalesce("label", "node").alias("b"))
-    return prints.join(named, "fingerprint").select(F.col("doc_id").alias("a"), "b")
+    label = stash(connected_components(first.unionByName(verified(across))), "labels")
+    labelled = stash(classes.join(label, "node", "left").select("mark", "first", "size", F.coalesce("label", "node").alias("label")), "labelled")
+    names = stash(labelled.groupBy("label").agg(F.min("first").alias("near_group"), F.sum("size").alias("size")), "names")
+    named = stash(labelled.select("mark", "label").join(names, "label").select(F.col("mark").alias("_mark"), "near_group", "size"), "named")
+    return join_small(kept.select("doc_id", "mark"), named, F.col("mark") == F.col("_mark"), "left").select("doc_id", "mark", "near_group", "size")

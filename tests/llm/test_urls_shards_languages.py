@@ -195,10 +195,53 @@ def test_near_pairs_of_fingerprints(spark):
     texts = base + [b[:400] + "?" + b[401:] for b in base[:10]] + [base[0]] * 5
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
     prints = fingerprint.fingerprints(df)
-    got = {(r.a, r.b) for r in fingerprint.near_groups(prints, 0.8).collect()}
-    labels = {}
-    for a, b in got:
-        labels[a] = b
+    rows = fingerprint.near_groups(prints, 0.8).collect()
+    labels = {r.doc_id: r.near_group for r in rows}
+    assert {r.doc_id: r["size"] for r in rows if r.doc_id in (0, 1, 29, 44)} == {0: 7, 1: 2, 29: 1, 44: 7}
     for i in range(10):
         assert labels[30 + i] == labels[i]
     assert all(labels[40 + i] == labels[0] for i in range(5)) and len({labels[i] for i in range(30)}) == 30
+
+
+def test_groups_of_edited_texts_by_brute_force(spark):
+    """Insertions, deletions and longer tails: the groups of all pairs that are alike enough, of which bands must find nearly all links."""
+    rng = random.Random(11)
+    words = ["".join(rng.choice("abcdefghijklm") for _ in range(rng.randint(2, 8))) for _ in range(300)]
+    texts = []
+    for n in (4, 12, 40, 150, 600):
+        for _ in range(8):
+            base = rng.choices(words, k=n)
+            texts.append(" ".join(base))
+            for _ in range(6):
+                t = list(base)
+                for _ in range(rng.randint(1, max(1, n // 40))):
+                    i = rng.randrange(len(t))
+                    t[i : i + rng.randint(0, 1)] = rng.choices(words, k=rng.randint(0, 1))
+                texts.append(" ".join(t + rng.choices(words, k=rng.randint(0, n // 12))))
+    prints = [fingerprint.Walk(t).fingerprint() for t in texts]
+    links = {(i, j) for i in range(len(texts)) for j in range(i) if fingerprint.likeness(prints[i], prints[j]) >= 0.8}
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = {r.doc_id: r.near_group for r in fingerprint.near_groups(fingerprint.fingerprints(df), 0.8).collect()}
+    assert len(links) > 150 and sum(got[i] == got[j] for i, j in links) >= 0.95 * len(links)
+    parent = list(range(len(texts)))
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for i, j in links:
+        parent[max(find(i), find(j))] = min(find(i), find(j))
+    assert all(find(i) == find(got[i]) for i in range(len(texts)))  # nothing is linked that is not alike
+
+
+def test_hot_ids_are_spread_over_ranges(spark):
+    rows = [(None, f"text {i} of none") for i in range(300)] + [(7, f"text {i} of seven") for i in range(300)] + [(100 + i, f"text {i}") for i in range(300)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    parts, _ = fingerprint.with_successor(df, "doc_id", "text", 9)
+    sizes = [r["count"] for r in parts.filter("own").groupBy("part").count().collect()]
+    assert sum(sizes) == 900 and max(sizes) < 200
+    got = fingerprint.fingerprint_with_edits(df, ranges=9).collect()
+    want = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0))
+    assert len(got) == 900 and sorted(r.doc_id or -1 for r in got) == sorted(r[0] or -1 for r in want)
+    assert {r.near_group for r in got if r.doc_id == 7} >= {7}
