@@ -65,9 +65,9 @@ def bare_of(unit):
     return regex.sub(r"^[^\p{L}\p{N}+]+|[^\p{L}\p{N}]+$", "", unit)
 
 
-def brute_bootstrap(texts, support=3, confidence=0.7, rounds=3):
+def brute_bootstrap(texts, support=3, confidence=0.7, rounds=3, cue=0.01):
     """Added spans of every text, by dictionaries over all places of all texts."""
-    places, seeds, seeded = {}, set(), {}
+    places, seeds, seeded, behind_cue, cued = {}, set(), {}, {}, {}
     kinds = ((r"[A-Z0-9]+", "upper"), (r"[a-z0-9]+", "lower"), (r"[A-Za-z0-9]+", "both"))
 
     def patterns(left, right, value):
@@ -77,12 +77,17 @@ def brute_bootstrap(texts, support=3, confidence=0.7, rounds=3):
             out.add(("affix", value[:4], next(k for p, k in kinds if re.fullmatch(p, value)), len(value)))
         return out
 
+    def last_of(p):
+        return p[-1] if p[0] == "left" else p[1]
+
     for n, t in enumerate(set(texts)):
         units = list(UNIT.finditer(t))
         for i, m in enumerate(units):
             if regex.search(r"[\p{L}\p{N}]", m[0]):
                 own = patterns([u[0] for u in units[max(0, i - 3) : i]], units[i + 1][0] if i + 1 < len(units) else None, bare_of(m[0]))
                 places[n, i] = (bare_of(m[0]).lower(), own)
+                if i and re.search(pii._LIKELY, t):
+                    behind_cue.setdefault(units[i - 1][0].lower(), set()).add(bare_of(m[0]).lower())
         base = base_of(t)
         runs = [(m.start(), m.end()) for m in re.finditer(r"(?<![A-Za-z0-9])[A-Za-z0-9]{16,}", t) if len(re.sub("[^0-9]", "", m[0])) >= 2 and len(re.sub("[0-9]", "", m[0])) >= 3]
         for s, e in [(s, e) for s, e, _ in base] + [x for x in runs if not any(a < x[1] and x[0] < b for a, b, _ in base)]:
@@ -97,7 +102,10 @@ def brute_bootstrap(texts, support=3, confidence=0.7, rounds=3):
             behind.setdefault(p, set()).add(value)
     counted, good, sure, votes = set(), {}, {}, {p: set(v) for p, v in seeded.items()}
     for _ in range(rounds):
-        fresh = {p for p, v in votes.items() if len(v) >= support} - counted
+        for p, v in votes.items():
+            if p[0] != "affix":
+                cued.setdefault(last_of(p), set()).update(v)
+        fresh = {p for p, v in votes.items() if len(v) >= support and (p[0] == "affix" or len(cued[last_of(p)]) >= cue * len(behind_cue.get(last_of(p), ())))} - counted
         counted |= fresh
         kept = set(sure) | {p for p in fresh if len(votes[p]) >= confidence * (len(behind.get(p, ())) + 1)}
         if not kept - set(sure):
@@ -348,7 +356,7 @@ def test_hits_by_brute_force(spark):
     b = spark.createDataFrame(items, "item_id bigint, text string")
     for words in (1_000_000, 3):
         phrases = decontaminate.phrases_of(b, "item_id", "text", 10)
-        found = decontaminate.search_index(decontaminate.build_index(d, "doc_id", "text", phrases.terms(), 10, words), phrases)
+        found = decontaminate.search_index(decontaminate.build_index(d, "doc_id", "text", 10, words), phrases)
         assert sorted((r.doc_id, r.n_words, r.n_hit, r["items"]) for r in found.collect()) == sorted((k, *brute_hits(docs, items)[k]) for k, _ in docs)
     assert decontaminate.find_contamination(d.limit(0), b).isEmpty()
     assert {r.n_hit for r in decontaminate.find_contamination(d, b.limit(0)).collect()} == {0}
@@ -375,3 +383,17 @@ def test_items_without_an_id_contaminate(spark):
     got = {r.doc_id: (r.n_hit, r["items"]) for r in decontaminate.find_contamination(docs, items).collect()}
     assert got == {1: (10, []), 2: (0, [])}
     assert [r.doc_id for r in decontaminate.drop_contaminated(docs, items).collect()] == [2]
+
+
+def test_a_stored_index_serves_any_test_set(spark):
+    from peerplan.llm.common import stash
+
+    docs = [(1, "alpha beta gamma delta"), (2, "beta gamma one two three"), (3, None), (4, "one two"), (None, "three alpha")]
+    index = stash(decontaminate.build_index(spark.createDataFrame(docs, "doc_id bigint, text string"), gap=10), "index")
+    for items in ([(1, "beta gamma")], [(7, "one two"), (8, "three"), (9, "zeta")]):
+        phrases = decontaminate.phrases_of(spark.createDataFrame(items, "item_id bigint, text string"), "item_id", "text", 10)
+        got = {r.doc_id: (r.n_words, r.n_hit, r["items"]) for r in decontaminate.search_index(index, phrases).collect()}
+        assert got == brute_hits(docs, items)
+    long = decontaminate.phrases_of(spark.createDataFrame([(1, "a b")], "item_id bigint, text string"), "item_id", "text", 11)
+    with pytest.raises(Exception, match="gap"):
+        decontaminate.search_index(index, long).collect()
