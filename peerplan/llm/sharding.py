@@ -66,10 +66,14 @@ def _long(x: int) -> str:
 
 
 def _histogram(rows: DataFrame, bounds: list[Key]) -> dict[int, tuple]:
-    """Exact bytes, rows, least and greatest key between neighbouring boundaries; at most one row per boundary."""
-    key = F.struct("k1", "k2")
-    got = rows.groupBy(_bucket(bounds).alias("bucket")).agg(F.sum("size").alias("b"), F.count("*").alias("n"), F.min(key).alias("lo"), F.max(key).alias("hi")).collect()
-    return {r.bucket: (r.b, r.n, tuple(r.lo), tuple(r.hi)) for r in got}
+    """Exact bytes, rows, and bounds of the keys between neighbouring boundaries; at most one row per boundary.
+
+    The two parts of the bounds are taken apart, as plain numbers in a hash aggregation: the second matters
+    only where the first is one and the same.
+    """
+    ends = [f(k).alias(f"{n}{k}") for n, f in (("lo", F.min), ("hi", F.max)) for k in ("k1", "k2")]
+    got = rows.groupBy(_bucket(bounds).alias("bucket")).agg(F.sum("size").alias("b"), F.count("*").alias("n"), *ends).collect()
+    return {r.bucket: (r.b, r.n, (r.lok1, r.lok2), (r.hik1, r.hik2)) for r in got}
 
 
 def _between(lo: Key, hi: Key, probes: int) -> list[Key]:
