@@ -1,11 +1,11 @@
 """Benchmark decontamination: a document-partitioned positional inverted index, searched rarest term first.
 
-The index is a table of *segments*. A segment holds some documents (their ids and word counts) and, for every indexed
-term, the ascending positions of that term in the segment's word sequence; documents are kept apart by a gap, so no
+The index is a table of *segments*. A segment holds some documents (their ids and word counts) and, for every term
+in them, the ascending positions of that term in the segment's word sequence; documents are kept apart by a gap, so no
 phrase runs from one into the next. Segments are built where the documents lie, without a shuffle, bounded by a number
 of words, and each is searched on its own, as search clusters do: the test items go to the segments, never the other
-way round. Posting lists are stored for the terms given; those that occur in no test item can take part in no
-intersection.
+way round. The index knows nothing of the test items, so one that is stored serves any number of test sets whose
+windows are no longer than the gap.
 
 Every phrase is filed under its rarest term, by counts over the whole index, so a segment looks only at the phrases whose
 rarest term it holds. An exact phrase is found by taking the shortest posting list of its terms, shifting it to the
@@ -24,6 +24,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -31,7 +32,9 @@ from peerplan.llm.common import join_small, stash
 
 #: Word bytes are 0-9, a-z (A-Z after lower-casing) and everything beyond ASCII; all others part words.
 _WORDS = bytes(i if 48 <= i < 58 or 97 <= i < 123 or i >= 128 else i + 32 if 65 <= i < 91 else 32 for i in range(256))
-SEGMENT_SCHEMA = "doc_ids array<bigint>, n_words array<int>, terms array<binary>, postings array<binary>"
+SEGMENT_SCHEMA = "gap int, doc_ids array<bigint>, n_words array<int>, terms array<binary>, counts array<int>, postings binary"
+_SEGMENT_TYPES = [pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.binary()), pa.list_(pa.int32()), pa.binary()]
+_SEGMENT_NAMES = ["gap", "doc_ids", "n_words", "terms", "counts", "postings"]
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -70,35 +73,26 @@ def phrases_of(benchmark: DataFrame, id_col: str, text_col: str, window: int, ma
     return found
 
 
-def build_index(docs: DataFrame, id_col: str, text_col: str, terms: set[bytes], gap: int, segment_words: int = 1_000_000) -> DataFrame:
-    """The segments over all documents, posting lists for ``terms``. Nothing is shuffled or collected."""
-    vocabulary = docs.sparkSession.sparkContext.broadcast({t: i for i, t in enumerate(sorted(terms))})
+def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", gap: int = 10, segment_words: int = 1_000_000) -> DataFrame:
+    """The segments over all documents, with the postings of all their terms. Nothing is shuffled or collected."""
 
     def segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids = vocabulary.value
-        names = list(ids)
-        doc_ids, counts, codes, starts, length = [], [], [], [], 0
+        doc_ids, counts, codes, starts, length, terms = [], [], [], [], 0, {}
 
         def flush() -> pa.RecordBatch:
             code, start = np.concatenate(codes), np.concatenate(starts)
-            order = np.argsort(code, kind="stable")
-            code, start = code[order], start[order]
-            cuts = np.flatnonzero(np.diff(code)) + 1
-            groups = np.split(start, cuts) if len(code) else []
-            own = [names[g] for g in code[np.concatenate([[0], cuts])]] if len(code) else []
-            row = [[doc_ids], [counts], [own], [[g.astype("<i4").tobytes() for g in groups]]]
-            return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(row, (pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.binary()), pa.list_(pa.binary())), strict=True)], names=["doc_ids", "n_words", "terms", "postings"])
+            postings = start[np.argsort(code, kind="stable")].astype("<i4").tobytes()
+            row = (gap, doc_ids, counts, list(terms), np.bincount(code, minlength=len(terms)).astype(np.int32), postings)
+            return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, _SEGMENT_TYPES, strict=True)], names=_SEGMENT_NAMES)
 
         for batch in batches:
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 words = words_of(text.as_py())
                 if length and length + len(words) > segment_words:
                     yield flush()
-                    doc_ids, counts, codes, starts, length = [], [], [], [], 0
-                code = np.fromiter((ids.get(w, -1) for w in words), np.int32, len(words))
-                at = np.flatnonzero(code >= 0)
-                codes.append(code[at])
-                starts.append(at + length)
+                    doc_ids, counts, codes, starts, length, terms = [], [], [], [], 0, {}
+                codes.append(np.fromiter((terms.setdefault(w, len(terms)) for w in words), np.int32, len(words)))
+                starts.append(np.arange(length, length + len(words), dtype=np.int32))
                 doc_ids.append(doc_id)
                 counts.append(len(words))
                 length += len(words) + gap
@@ -108,6 +102,14 @@ def build_index(docs: DataFrame, id_col: str, text_col: str, terms: set[bytes],
     return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(segments, SEGMENT_SCHEMA)
 
 
+def _lists(batch: pa.RecordBatch, i: int, terms: pa.Array) -> dict[bytes, np.ndarray]:
+    """Positions of those of the terms that the segment holds."""
+    at = pc.index_in(terms, value_set=batch.column("terms")[i].values)
+    counts = batch.column("counts")[i].values.to_numpy()
+    ends, postings = np.cumsum(counts, dtype=np.int64), np.frombuffer(batch.column("postings")[i].as_py(), "<i4")
+    return {terms[k].as_py(): postings[ends[x] - counts[x] : ends[x]].astype(np.int64) for k, x in enumerate(at.to_pylist()) if x is not None}
+
+
 def _phrase_starts(lists: list[tuple[np.ndarray, int]], distance: int) -> np.ndarray:
     """Starts of a phrase given (positions, offset) of each term, rarest first; ``distance`` 0 means exact."""
     lists = sorted(lists, key=lambda x: len(x[0]))
@@ -127,7 +129,20 @@ def _phrase_starts(lists: list[tuple[np.ndarray, int]], distance: int) -> np.nda
 
 def by_rarest_term(index: DataFrame, phrases: Phrases) -> dict[bytes, list[tuple[bytes, ...]]]:
     """Windows by the term of theirs with the fewest postings in the index; those with a term that has none are left out."""
-    lists = index.select(F.explode(F.arrays_zip("terms", "postings")).alias("x")).select(F.col("x.terms").alias("term"), F.octet_length("x.postings").alias("n"))
+    sent = index.sparkSession.sparkContext.broadcast(sorted(phrases.terms()))
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        terms = pa.array(sent.value, pa.binary())
+        total = np.zeros(len(terms), np.int64)
+        for batch in batches:
+            for i in range(batch.num_rows):
+                at = pc.index_in(terms, value_set=batch.column("terms")[i].values)
+                own = np.flatnonzero(at.is_valid().to_numpy(zero_copy_only=False))
+                total[own] += batch.column("counts")[i].values.to_numpy()[at.drop_null().to_numpy()]
+        own = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([terms.take(pa.array(own)), pa.array(total[own])], names=["term", "n"])
+
+    lists = index.select("terms", "counts").mapInArrow(counted, "term binary, n bigint")
     counts = {bytes(r.term): r.n for r in lists.groupBy("term").agg(F.sum("n").alias("n")).collect()}  # at most the test set's terms
     filed: dict[bytes, list[tuple[bytes, ...]]] = {}
     for w in phrases.windows:
@@ -140,21 +155,25 @@ def search_index(index: DataFrame, phrases: Phrases, distance: int = 0) -> DataF
     """Every indexed document: (doc_id, n_words, n_hit, items).
 
     With ``distance`` 0, words inside exact occurrences of a window are hit. Otherwise a window occurs where all its
-    terms lie within ``distance`` words of its rarest term, which is the word that counts as hit.
+    terms lie within ``distance`` words of its rarest term, which is the word that counts as hit. A window must be no
+    longer than the gap between the index's documents.
     """
     sent = index.sparkSession.sparkContext.broadcast((phrases, by_rarest_term(index, phrases)))
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         p, filed = sent.value
+        terms = pa.array(sorted(p.terms()), pa.binary())
         for batch in batches:
-            for row in batch.to_pylist():
-                lists = {t: np.frombuffer(x, "<i4").astype(np.int64) for t, x in zip(row["terms"], row["postings"], strict=True)}
-                n = np.array(row["n_words"], np.int64)
-                ends = np.cumsum(n + p.window)
-                firsts = ends - n - p.window
+            for i in range(batch.num_rows):
+                lists, gap = _lists(batch, i, terms), batch.column("gap")[i].as_py()
+                if p.window > gap:
+                    raise ValueError(f"windows of {p.window} words need an index with a gap of as many, not {gap}")
+                n = batch.column("n_words")[i].values.to_numpy().astype(np.int64)
+                ends = np.cumsum(n + gap)
+                firsts = ends - n - gap
                 hit = np.zeros(int(ends[-1]) + p.window + 1, bool)
                 items: dict[int, set[str]] = {}
-                for w in (w for t in row["terms"] for w in filed.get(t, ())):
+                for w in (w for t in lists for w in filed.get(t, ())):
                     if not all(t in lists for t in w):
                         continue
                     owners = p.windows[w]
@@ -162,18 +181,18 @@ def search_index(index: DataFrame, phrases: Phrases, distance: int = 0) -> DataF
                     if not len(at):
                         continue
                     if distance:
-                        rare = min(range(len(w)), key=lambda i: len(lists[w[i]]))
+                        rare = min(range(len(w)), key=lambda k: len(lists[w[k]]))
                         hit[at + rare] = True
                         at = at + rare
                     else:
-                        for i in range(len(w)):
-                            hit[at + i] = True
+                        for k in range(len(w)):
+                            hit[at + k] = True
                     for d in np.unique(np.searchsorted(ends, at, side="right")):
                         items.setdefault(int(d), set()).update(p.items[o] for o in owners)
                 sums = np.concatenate([[0], np.cumsum(hit)])
                 n_hit = sums[firsts + n] - sums[firsts]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(row["doc_ids"], pa.int64()), pa.array(n), pa.array(n_hit.astype(np.int64)), pa.array([sorted(items.get(i, ())) for i in range(len(n))], pa.list_(pa.string()))],
+                    [batch.column("doc_ids")[i].values, pa.array(n), pa.array(n_hit.astype(np.int64)), pa.array([sorted(items.get(d, ())) for d in range(len(n))], pa.list_(pa.string()))],
                     names=["doc_id", "n_words", "n_hit", "items"],
                 )
 
@@ -181,10 +200,9 @@ def search_index(index: DataFrame, phrases: Phrases, distance: int = 0) -> DataF
 
 
 def find_contamination(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", window: int = 10, distance: int = 0) -> DataFrame:
-    """Index the documents for the test set's terms, store the index, and search it."""
-    phrases = phrases_of(benchmark, item_col, item_text_col, window)
-    index = stash(build_index(docs, id_col, text_col, phrases.terms(), gap=window), "index")
-    return search_index(index, phrases, distance)
+    """Index the documents, store the index, and search it."""
+    index = stash(build_index(docs, id_col, text_col, gap=window), "index")
+    return search_index(index, phrases_of(benchmark, item_col, item_text_col, window), distance)
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", window: int = 10) -> DataFrame:
