@@ -156,7 +156,7 @@ def train_language_model(docs: DataFrame, trained_on: Column, *, text_col: str =
 
 
 def predict_languages(docs: DataFrame, model: LanguageModel, text_col: str, near: float = 0.2) -> DataFrame:
-    """``docs`` with lang_pred, score and ambiguous appended, computed from the text alone."""
+    """``docs`` with lang_pred, score and ambiguous appended, computed from the text alone; columns of these names are replaced."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     @F.arrow_udf("struct<lang_pred:string,score:double,ambiguous:boolean>")
@@ -165,8 +165,9 @@ def predict_languages(docs: DataFrame, model: LanguageModel, text_col: str, near
         return pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(np.round(score, 6)), pa.array(doubt)], names=["lang_pred", "score", "ambiguous"])
 
     # One generator, so that the model runs once per row however many fields are read.
-    tagged = docs.withColumn("_tag", predict(F.col(text_col)))
-    return tagged.select(*docs.columns, "_tag.lang_pred", "_tag.score", "_tag.ambiguous")
+    tag = "_" * (1 + max(map(len, docs.columns)))
+    kept = [c for c in docs.columns if c not in ("lang_pred", "score", "ambiguous")]
+    return docs.withColumn(tag, predict(F.col(text_col))).select(*kept, *[F.col(tag)[c].alias(c) for c in ("lang_pred", "score", "ambiguous")])
 
 
 def keep_known(docs: DataFrame, model: LanguageModel, text_col: str, least: float = 0.5) -> DataFrame:
