@@ -29,6 +29,7 @@ from functools import cache
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -169,8 +170,17 @@ def _part(bounds: list[tuple[int, int]]) -> Column:
     return F.size(F.filter(table, lambda c: (c["a"] < F.col("k")) | ((c["a"] == F.col("k")) & (c["b"] < F.col("h")))))
 
 
+def _packed(text: Column) -> Column:
+    @F.arrow_udf("binary")
+    def packed(texts: pa.Array) -> pa.Array:
+        pack = zstandard.ZstdCompressor(level=1).compress
+        return pa.array([pack(t.as_py().encode("utf-8", "surrogatepass")) for t in texts], pa.binary())
+
+    return packed(text)
+
+
 def with_successor(docs: DataFrame, id_col: str, text_col: str, ranges: int) -> tuple[DataFrame, list[tuple[int, int]]]:
-    """(part, doc_id, text, k, h, own, wraps): whole ranges of the order, each with the first row of the next range added.
+    """(part, doc_id, text, k, h, own, wraps): whole ranges of the order, each with the first row of the next range added, texts packed.
 
     The boundaries come from the ids alone; each text crosses the network once, but for one row a range. An id (or none)
     that many rows share is spread over ranges by the hash of the text.
@@ -182,13 +192,15 @@ def with_successor(docs: DataFrame, id_col: str, text_col: str, ranges: int) ->
     heads = {r.part: (r.first.k, r.first.h) for r in marked.groupBy("part").agg(F.min(F.struct("k", "h")).alias("first")).collect()}
     used = sorted(heads)
     if not used:
-        return marked.select("part", "doc_id", "text", "k", "h", F.lit(True).alias("own"), F.lit(False).alias("wraps")), bounds
+        return marked.select("part", "doc_id", _packed(F.col("text")).alias("text"), "k", "h", F.lit(True).alias("own"), F.lit(False).alias("wraps")), bounds
     before = {p: used[i - 1] for i, p in enumerate(used)}  # the range that a range's first row also goes to; the first's to the last
     of_part = lambda i: F.create_map(*[F.lit(x) for p in used for x in (p, heads[p][i])])[F.col("part")]
     is_head = (F.col("k") == of_part(0)) & (F.col("h") == of_part(1))
     target = F.create_map(*[F.lit(x) for p in used for x in (p, before[p])])[F.col("part")]
     copies = F.array(F.struct(F.col("part").alias("to"), F.lit(True).alias("own"), F.lit(False).alias("wraps")))
     extra = F.array(F.struct(target.alias("to"), F.lit(False).alias("own"), (F.col("part") == used[0]).alias("wraps")))
+    # Texts travel and are sorted packed.
+    marked = marked.withColumn("text", _packed(F.col("text")))
     both = marked.withColumn("copy", F.explode(F.when(is_head, F.concat(copies, extra)).otherwise(copies)))
     return both.select(F.col("copy.to").alias("part"), "doc_id", "text", "k", "h", F.col("copy.own").alias("own"), F.col("copy.wraps").alias("wraps")), bounds
 
@@ -209,13 +221,13 @@ def fingerprint_with_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col:
     named = groups.filter("size > 1").select(F.coalesce("doc_id", F.lit(_LOW)).alias("k"), "mark", "near_group").distinct()
     named = named.withColumn("h", F.lit(_LOW)) if not bounds else named.withColumn("h", F.explode(F.array(F.lit(_LOW), *[F.when(F.col("k") == k, F.lit(h + 1)) for k, h in bounds if h < 2**63 - 1])))
     nothing = lambda kind: F.lit(None).cast(kind)
-    named = named.filter("h IS NOT NULL").select(_part(bounds).alias("part"), nothing("bigint").alias("doc_id"), nothing("string").alias("text"), "k", "h", F.lit(True).alias("own"), F.lit(False).alias("wraps"), "mark", "near_group")
+    named = named.filter("h IS NOT NULL").select(_part(bounds).alias("part"), nothing("bigint").alias("doc_id"), nothing("binary").alias("text"), "k", "h", F.lit(True).alias("own"), F.lit(False).alias("wraps"), "mark", "near_group")
     rows = parts.select("*", nothing("binary").alias("mark"), nothing("bigint").alias("near_group")).unionByName(named)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import hashlib
 
-        done, held, known, of = [], None, {}, None
+        done, held, known, of, unpack = [], None, {}, None, zstandard.ZstdDecompressor().decompress
 
         def result(doc_id, text, walk, fp, group, after, after_fp):
             keep = len(text) - len(text) // 4
@@ -232,6 +244,7 @@ def fingerprint_with_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col:
                     of = (part, k)
                     known[mark] = group
                     continue
+                text = unpack(text).decode("utf-8", "surrogatepass")
                 walk = Walk(text)
                 fp = walk.fingerprint()
                 if held and held[0] == part:
@@ -263,29 +276,32 @@ def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
 
 
 def bands_of(fp: str, bands: int, width: int) -> np.ndarray:
-    """A key for every window of the walk that holds ``width`` sampled places, from the first of them.
+    """Keys of the walk's windows: two of ``width`` sampled places each, or one of both together at the finest level.
 
-    Windows are fixed steps of the shared walk, ``bands`` to twice as many in a text, whatever its length. They are taken
-    at the fingerprint's own level and the next one, so texts one level apart meet too.
+    Windows are fixed steps of the shared walk, ``bands`` to twice as many in a text, whatever its length, with twice
+    ``width`` places each on average. They are taken at the fingerprint's own level, and at the next one too if a text a quarter
+    longer would have that.
     """
     if not fp:
         return np.zeros(0, np.int64)
     level, length, values = _parts(fp)
     out = []
-    for coarse in (level, level + 1):
+    for coarse in (level, level + 1) if 5 * length >= 4 * (2 * PLACES << level) else (level,):
         places = _places(coarse, length)
         own = values if coarse == level else values[np.isin(_places(level, length), places, assume_unique=True)]
         window = places // ((PLACES // bands) << coarse)
         start = np.flatnonzero(np.diff(window, prepend=-1))
-        start = start[np.diff(np.append(start, len(window))) >= width]
-        key = window[start].astype(np.uint64) * np.uint64(64) + np.uint64(coarse)
-        for i in range(width):
-            key = _mix(key * np.uint64(256) + own[start + i])
-        out.append((key >> np.uint64(1)).astype(np.int64))
+        size = np.diff(np.append(start, len(window)))
+        for first, n in ((0, 2 * width),) if coarse == 0 else ((0, width), (width, width)):
+            at = start[size >= first + n] + first
+            key = (window[at].astype(np.uint64) * np.uint64(64) + np.uint64(coarse)) * np.uint64(2) + np.uint64(first > 0)
+            for i in range(n):
+                key = _mix(key * np.uint64(256) + own[at + i])
+            out.append((key >> np.uint64(1)).astype(np.int64))
     return np.concatenate(out)
 
 
-def near_groups(prints: DataFrame, least: float, bands: int = 8, width: int = 4, block: int = 1024) -> DataFrame:
+def near_groups(prints: DataFrame, least: float, bands: int = 8, width: int = 8, block: int = 1024) -> DataFrame:
     """(doc_id, mark, near_group, size): the least id of every document's group; ``mark`` is the MD5 of its fingerprint, ``size`` the group's number of documents.
 
     Equal fingerprints are one node. In each band all nodes are compared with the least first, which joins most of a group
@@ -318,11 +334,10 @@ def near_groups(prints: DataFrame, least: float, bands: int = 8, width: int = 4,
         side = lambda c: own.select(F.col("node").alias(c), F.col("fp").alias(f"fp_{c}"))
         return pairs.join(side("a"), "a").join(side("b"), "b").filter(alike("fp_a", "fp_b") >= least).select("a", "b")
 
-    # Bands of one node are most; what is left of the others is small.
+    # Most bands are one node's; they are worked out again rather than stored, and the few others kept.
     posted = nodes.select("node", F.explode(F.array_distinct(banded("fp"))).alias("band"))
-    posted = stash(posted, "bands")
-    heads = stash(posted.groupBy("band").agg(F.min("node").alias("head"), F.count("*").alias("n")).filter("n > 1"), "heads")
-    posted = stash(posted.join(heads, "band"), "bands")
+    heads = stash(posted.groupBy("band").agg(F.min("node").alias("head"), F.count("*").alias("n")).filter("n > 1").withColumnRenamed("band", "_band"), "heads")
+    posted = stash(join_small(posted, heads, F.col("band") == F.col("_band"), "inner").drop("_band"), "bands")
     first = stash(verified(posted.filter("node <> head").select(F.col("node").alias("a"), F.col("head").alias("b")).distinct()), "links")
     label = connected_components(first)
     marked = posted.join(label, "node", "left").select("band", "node", F.coalesce("label", "node").alias("label"), F.ceil(F.col("n") / block).cast("int").alias("blocks"))
