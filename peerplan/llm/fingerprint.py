@@ -179,7 +179,7 @@ def _packed(text: Column) -> Column:
     return packed(text)
 
 
-def with_successor(docs: DataFrame, id_col: str, text_col: str, ranges: int) -> tuple[DataFrame, list[tuple[int, int]]]:
+def with_successor(docs: DataFrame, id_col: str, text_col: str, ranges: int) -> DataFrame:
     """(part, doc_id, text, k, h, own, wraps): whole ranges of the order, each with the first row of the next range added, texts packed.
 
     The boundaries come from the ids alone; each text crosses the network once, but for one row a range. An id (or none)
@@ -192,7 +192,7 @@ def with_successor(docs: DataFrame, id_col: str, text_col: str, ranges: int) ->
     heads = {r.part: (r.first.k, r.first.h) for r in marked.groupBy("part").agg(F.min(F.struct("k", "h")).alias("first")).collect()}
     used = sorted(heads)
     if not used:
-        return marked.select("part", "doc_id", _packed(F.col("text")).alias("text"), "k", "h", F.lit(True).alias("own"), F.lit(False).alias("wraps")), bounds
+        return marked.select("part", "doc_id", _packed(F.col("text")).alias("text"), "k", "h", F.lit(True).alias("own"), F.lit(False).alias("wraps"))
     before = {p: used[i - 1] for i, p in enumerate(used)}  # the range that a range's first row also goes to; the first's to the last
     of_part = lambda i: F.create_map(*[F.lit(x) for p in used for x in (p, heads[p][i])])[F.col("part")]
     is_head = (F.col("k") == of_part(0)) & (F.col("h") == of_part(1))
@@ -202,55 +202,38 @@ def with_successor(docs: DataFrame, id_col: str, text_col: str, ranges: int) ->
     # Texts travel and are sorted packed.
     marked = marked.withColumn("text", _packed(F.col("text")))
     both = marked.withColumn("copy", F.explode(F.when(is_head, F.concat(copies, extra)).otherwise(copies)))
-    return both.select(F.col("copy.to").alias("part"), "doc_id", "text", "k", "h", F.col("copy.own").alias("own"), F.col("copy.wraps").alias("wraps")), bounds
+    return both.select(F.col("copy.to").alias("part"), "doc_id", "text", "k", "h", F.col("copy.own").alias("own"), F.col("copy.wraps").alias("wraps"))
 
 
-RESULT = "doc_id bigint, n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, near_group bigint"
+RESULT = "doc_id bigint, n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
 
 
-def fingerprint_with_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", ranges: int | None = None, least: float = 0.8) -> DataFrame:
-    """Fingerprint every text, and the text whose last quarter is replaced by the start of the next document.
-
-    ``near_group`` is the least id of the documents that fingerprints link to this one at a likeness of ``least``. Group
-    names travel to their documents by the same exchange as the texts.
-    """
-    spark = docs.sparkSession
-    ranges = ranges or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    groups = near_groups(fingerprints(docs, id_col=id_col, text_col=text_col), least)
-    parts, bounds = with_successor(docs, id_col, text_col, ranges)
-    named = groups.filter("size > 1").select(F.coalesce("doc_id", F.lit(_LOW)).alias("k"), "mark", "near_group").distinct()
-    named = named.withColumn("h", F.lit(_LOW)) if not bounds else named.withColumn("h", F.explode(F.array(F.lit(_LOW), *[F.when(F.col("k") == k, F.lit(h + 1)) for k, h in bounds if h < 2**63 - 1])))
-    nothing = lambda kind: F.lit(None).cast(kind)
-    named = named.filter("h IS NOT NULL").select(_part(bounds).alias("part"), nothing("bigint").alias("doc_id"), nothing("binary").alias("text"), "k", "h", F.lit(True).alias("own"), F.lit(False).alias("wraps"), "mark", "near_group")
-    rows = parts.select("*", nothing("binary").alias("mark"), nothing("bigint").alias("near_group")).unionByName(named)
+def fingerprint_with_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", ranges: int | None = None) -> DataFrame:
+    """Fingerprint every text, and the text whose last quarter is replaced by the start of the next document."""
+    ranges = ranges or max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    parts = with_successor(docs, id_col, text_col, ranges)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import hashlib
 
-        done, held, known, of, unpack = [], None, {}, None, zstandard.ZstdDecompressor().decompress
+        done, held, unpack = [], None, zstandard.ZstdDecompressor().decompress
 
-        def result(doc_id, text, walk, fp, group, after, after_fp):
+        def result(doc_id, text, walk, fp, after, after_fp):
             keep = len(text) - len(text) // 4
             edited = text[:keep] + after[: len(text) // 4]
             edited_fp = Walk(edited, walk, keep).fingerprint() if edited != text else fp
-            return (doc_id, len(text), hashlib.sha256(edited.encode("utf-8", "surrogatepass")).hexdigest(), fp, edited_fp, round(likeness(fp, edited_fp), 6), round(likeness(fp, after_fp), 6), group)
+            return (doc_id, len(text), hashlib.sha256(edited.encode("utf-8", "surrogatepass")).hexdigest(), fp, edited_fp, round(likeness(fp, edited_fp), 6), round(likeness(fp, after_fp), 6))
 
         for batch in batches:
-            cols = [batch.column(c) for c in ("part", "doc_id", "text", "k", "own", "mark", "near_group")]
+            cols = [batch.column(c) for c in ("part", "doc_id", "text", "own")]
             for i in range(batch.num_rows):
-                part, doc_id, text, k, own, mark, group = (c[i].as_py() for c in cols)
-                if mark is not None:  # the groups of an id's texts come before them
-                    known = known if of == (part, k) else {}
-                    of = (part, k)
-                    known[mark] = group
-                    continue
+                part, doc_id, text, own = (c[i].as_py() for c in cols)
                 text = unpack(text).decode("utf-8", "surrogatepass")
                 walk = Walk(text)
                 fp = walk.fingerprint()
                 if held and held[0] == part:
                     done.append(result(*held[1:], text, fp))
-                name = known.get(hashlib.md5(fp.encode()).digest(), doc_id) if of == (part, k) and own else doc_id
-                held = (part, doc_id, text, walk, fp, name) if own else None
+                held = (part, doc_id, text, walk, fp) if own else None
                 if len(done) >= 500:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done, strict=True), TYPES, strict=True)], names=NAMES)
                     done = []
@@ -259,8 +242,8 @@ def fingerprint_with_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col:
 
     NAMES = [x.split()[0] for x in RESULT.split(", ")]
     TYPES = [{"bigint": pa.int64(), "string": pa.string(), "double": pa.float64()}[x.split()[1]] for x in RESULT.split(", ")]
-    ordered = rows.repartitionById(ranges, "part").sortWithinPartitions("part", "wraps", "k", "h", F.col("mark").isNull(), F.desc("own"))
-    return ordered.select("part", "doc_id", "text", "k", "own", "mark", "near_group").mapInArrow(run, RESULT)
+    ordered = parts.repartitionById(ranges, "part").sortWithinPartitions("part", "wraps", "k", "h", F.desc("own"))
+    return ordered.select("part", "doc_id", "text", "own").mapInArrow(run, RESULT)
 
 
 def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
