@@ -67,7 +67,7 @@ def bare_of(unit):
 
 def brute_bootstrap(texts, support=3, confidence=0.7, rounds=3, cue=0.01):
     """Added spans of every text, by dictionaries over all places of all texts."""
-    places, seeds, seeded, behind_cue, cued = {}, set(), {}, {}, {}
+    places, seeds, behind_cue, evidence = {}, set(), {}, {}
     kinds = ((r"[A-Z0-9]+", "upper"), (r"[a-z0-9]+", "lower"), (r"[A-Za-z0-9]+", "both"))
 
     def patterns(left, right, value):
@@ -80,46 +80,53 @@ def brute_bootstrap(texts, support=3, confidence=0.7, rounds=3, cue=0.01):
     def last_of(p):
         return p[-1] if p[0] == "left" else p[1]
 
-    for n, t in enumerate(set(texts)):
+    own_texts = sorted(set(texts))
+    likely = {n for n, t in enumerate(own_texts) if re.search(pii._LIKELY, t)}
+    for n, t in enumerate(own_texts):
         units = list(UNIT.finditer(t))
         for i, m in enumerate(units):
             if regex.search(r"[\p{L}\p{N}]", m[0]):
                 own = patterns([u[0] for u in units[max(0, i - 3) : i]], units[i + 1][0] if i + 1 < len(units) else None, bare_of(m[0]))
                 places[n, i] = (bare_of(m[0]).lower(), own)
-                if i and re.search(pii._LIKELY, t):
-                    behind_cue.setdefault(units[i - 1][0].lower(), set()).add(bare_of(m[0]).lower())
+                if i and n in likely:
+                    behind_cue[units[i - 1][0].lower()] = behind_cue.get(units[i - 1][0].lower(), 0) + 1
         base = base_of(t)
         runs = [(m.start(), m.end()) for m in re.finditer(r"(?<![A-Za-z0-9])[A-Za-z0-9]{16,}", t) if len(re.sub("[^0-9]", "", m[0])) >= 2 and len(re.sub("[0-9]", "", m[0])) >= 3]
         for s, e in [(s, e) for s, e, _ in base] + [x for x in runs if not any(a < x[1] and x[0] < b for a, b, _ in base)]:
             left = [u[0] for u in UNIT.finditer(re.sub(rf"[^ \t\n\x0b\f\r{re.escape(MARKS)}]+$", "", t[:s]))]
             right = UNIT.search(re.sub(rf"^[^ \t\n\x0b\f\r{re.escape(MARKS)}]+", "", t[e:]))
             seeds.add(t[s:e].lower())
-            for p in patterns(left[-3:], right and right[0], t[s:e]):
-                seeded.setdefault(p, set()).add(t[s:e].lower())
+            evidence[n, "seed", s, e] = (t[s:e].lower(), patterns(left[-3:], right and right[0], t[s:e]))
     behind = {}
-    for value, own in places.values():
+    for at, (_, own) in places.items():
         for p in own:
-            behind.setdefault(p, set()).add(value)
-    counted, good, sure, votes = set(), {}, {}, {p: set(v) for p, v in seeded.items()}
+            behind.setdefault(p, []).append(at)
+    counted, sure, at_seeds = set(), {}, dict(evidence)
     for _ in range(rounds):
-        for p, v in votes.items():
-            if p[0] != "affix":
-                cued.setdefault(last_of(p), set()).update(v)
-        fresh = {p for p, v in votes.items() if len(v) >= support and (p[0] == "affix" or len(cued[last_of(p)]) >= cue * len(behind_cue.get(last_of(p), ())))} - counted
+        votes, cued, known = {}, {}, {v for v, _ in evidence.values()}
+        for at, (value, own) in evidence.items():
+            for p in own:
+                votes.setdefault(p, []).append(value)
+            for word in {last_of(p) for p in own if p[0] != "affix"}:
+                cued[word] = cued.get(word, 0) + 1
+        fresh = {p for p, v in votes.items() if len(set(v)) >= support and (p[0] == "affix" or cued[last_of(p)] >= cue * behind_cue.get(last_of(p), 0))} - counted
         counted |= fresh
-        kept = set(sure) | {p for p in fresh if len(votes[p]) >= confidence * (len(behind.get(p, ())) + 1)}
+        bad = {p: sum(at[0] in likely and places[at][0] not in known for at in behind.get(p, ())) for p in fresh}
+        kept = set(sure) | {p for p in fresh if len(votes[p]) >= confidence * (len(votes[p]) + bad[p] + 1)}
         if not kept - set(sure):
             break
-        good = {v: 1.0 if v in seeds else 0.0 for p in kept for v in behind.get(p, ())}
+        good = {places[at][0]: float(places[at][0] in seeds) for p in kept for at in behind.get(p, ())}
         for _ in range(rounds):
-            sure = {p: sum(good[v] for v in behind.get(p, ())) / (len(behind.get(p, ())) + 1) for p in kept}
-            for v in good:
-                miss = np.prod([1 - min(sure[p], 0.999999) for p in kept if v in behind.get(p, ()) and sure[p] >= confidence])
-                good[v] = 1.0 if v in seeds else 1 - miss
-        for value, own in places.values():
-            if good.get(value, 0) >= confidence:
-                for p in own:
-                    votes.setdefault(p, set()).add(value)
+            sure = {p: sum(good[places[at][0]] for at in behind.get(p, ())) / (len(behind.get(p, ())) + 1) for p in kept}
+            over = {}
+            for p in kept:
+                for v in {places[at][0] for at in behind.get(p, ())} if sure[p] >= confidence else ():
+                    over.setdefault(v, []).append(1 - min(sure[p], 0.999999))
+            good = {v: 1.0 if v in seeds else 1 - np.prod(over.get(v, [1.0])) for v in good}
+        found = {v for v, g in good.items() if g >= confidence and v not in seeds}
+        if not found:
+            break
+        evidence = at_seeds | {at: x for at, x in places.items() if x[0] in found}
     best = {p for p, c in sure.items() if c >= confidence}
     out = []
     for t in texts:
