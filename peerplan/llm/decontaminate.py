@@ -73,7 +73,7 @@ def phrases_of(benchmark: DataFrame, id_col: str, text_col: str, window: int, ma
     return found
 
 
-def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", gap: int = 10, segment_words: int = 1_000_000) -> DataFrame:
+def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", gap: int = 10, segment_words: int = 300_000) -> DataFrame:
     """The segments over all documents, with the postings of all their terms. Nothing is shuffled or collected."""
 
     def segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
