@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from peerplan.functions.hashing import h48
+from peerplan.sources.sinks import checkpointed
 
 
 def dimensions(points: DataFrame) -> list[str]:
@@ -19,6 +21,14 @@ def initial_centroids(points: DataFrame, k: int, seed: str = "init") -> DataFram
     return top.agg(F.array_sort(F.collect_list(F.struct("h", "point_id", *xs))).alias("c")).select(F.posexplode("c").alias("cluster", "p")).select("cluster", *[F.col(f"p.{x}").alias(x) for x in xs])
 
 
+def first_centroids(points: DataFrame, k: int, seeds: int) -> DataFrame:
+    """(seed, cluster, x0, x1, …): ``initial_centroids`` of the seeds init0, init1, …, in one scan."""
+    xs = dimensions(points)
+    drawn = points.withColumn("seed", F.explode(F.sequence(F.lit(0), F.lit(seeds - 1)))).withColumn("h", h48("init", F.concat(F.lit("init"), "seed"), F.col("point_id")))
+    rank = F.row_number().over(W.partitionBy("seed").orderBy("h", "point_id"))
+    return drawn.withColumn("cluster", rank - 1).filter(F.col("cluster") < k).select("seed", "cluster", *xs)
+
+
 def _packed(centroids: DataFrame, xs: list[str], keys: list[str]) -> DataFrame:
     """One row per key: its centroids in an array, k times d numbers."""
     return centroids.groupBy(*keys).agg(F.array_sort(F.collect_list(F.struct("cluster", *xs))).alias("_c"))
@@ -31,11 +41,33 @@ def _nearest(xs: list[str]) -> Column:
 
 
 def assign(points: DataFrame, centroids: DataFrame, keys: tuple[str, ...] = ("part_id",)) -> DataFrame:
-    """``points`` with (cluster, d2). Centroids are a few rows a part and are sent to the points."""
-    xs, keys = dimensions(points), list(keys)
-    packed = F.broadcast(_packed(centroids, xs, keys))
-    joined = points.join(packed, keys) if keys else points.join(packed)
-    return joined.withColumn("_n", _nearest(xs)).select(*points.columns, F.col("_n.cluster").alias("cluster"), F.col("_n.d").alias("d2"))
+    """``points`` with (cluster, d2). Centroids are a few rows a part and are sent to the points.
+
+    Keys that the points lack tell runs apart: every run's centroids meet all points.
+    """
+    xs, runs, on = dimensions(points), [k for k in keys if k not in points.columns], [k for k in keys if k in points.columns]
+    names = sorted({r.cluster for r in centroids._rows}) if hasattr(centroids, "_rows") else []
+    if not 0 < len(names) <= UNROLLED or centroids.count() % len(names):
+        packed = F.broadcast(_packed(centroids, xs, list(keys)))
+        joined = points.join(packed, on) if on else points.join(packed)
+        return joined.select("*", _nearest(xs).alias("_n")).select(*points.columns, *runs, F.col("_n.cluster").alias("cluster"), F.col("_n.d").alias("d2"))
+    # A few clusters known by number: their coordinates are columns, and the distances plain code.
+    wide = centroids.groupBy(*keys).agg(*[F.max(F.when(F.col("cluster") == c, F.col(x))).alias(f"_{c}{x}") for c in names for x in xs])
+    joined = points.join(F.broadcast(wide), on) if on else points.join(F.broadcast(wide))
+    far = joined.select(*points.columns, *runs, *[sum((_square(x, c) for x in xs[1:]), _square(xs[0], c)).alias(f"_d{c}") for c in names])
+    near = far.withColumn("d2", F.least(*[F.col(f"_d{c}") for c in names]) if len(names) > 1 else F.col(f"_d{names[0]}"))
+    which = F.lit(names[-1])
+    for c in reversed(names[:-1]):
+        which = F.when(F.col(f"_d{c}") == F.col("d2"), c).otherwise(which)
+    return near.select(*points.columns, *runs, which.cast("int").alias("cluster"), "d2")
+
+
+UNROLLED = 32
+
+
+def _square(x: str, cluster: int) -> Column:
+    gap = F.col(x) - F.col(f"_{cluster}{x}")
+    return gap * gap
 
 
 def local_step(points: DataFrame, centroids: DataFrame, keys: tuple[str, ...] = ("part_id",)) -> DataFrame:
@@ -45,20 +77,20 @@ def local_step(points: DataFrame, centroids: DataFrame, keys: tuple[str, ...] =
     return centroids.select(*k, "cluster", *xs).join(own, [*k, "cluster"], "left").select(*k, "cluster", *[F.round(F.coalesce(f"_{x}", x), 9).alias(x) for x in xs], F.coalesce("_w", F.lit(0).cast("bigint")).alias("weight"))
 
 
-def merge_centroids(knowledge: DataFrame, heard: DataFrame, weight: str = "uniform", own: str = "include") -> DataFrame:
-    """(part_id, cluster, x…, weight): per cluster the barycentre of a part's own centre and those heard of.
+def merge_centroids(knowledge: DataFrame, heard: DataFrame, weight: str = "uniform", own: str = "include", runs: tuple[str, ...] = ()) -> DataFrame:
+    """(runs, part_id, cluster, x…, weight): per cluster the barycentre of a part's own centre and those heard of.
 
-    ``heard`` is (src, dst). Weights are ``uniform`` or by ``size`` of the clusters; ``replace`` leaves a part's own centre
+    ``heard`` is (runs, src, dst). Weights are ``uniform`` or by ``size`` of the clusters; ``replace`` leaves a part's own centre
     out where it has heard any.
     """
     xs = [c for c in knowledge.columns if c[0] == "x" and c[1:].isdigit()]
-    links = heard.select("src", F.col("dst").alias("part_id"), F.lit(True).alias("other"))
-    self_links = knowledge.select(F.col("part_id").alias("src"), "part_id").distinct().withColumn("other", F.lit(False))
-    got = links.unionByName(self_links).join(knowledge.withColumnRenamed("part_id", "src"), "src")
+    links = heard.select(*runs, "src", F.col("dst").alias("part_id"), F.lit(True).alias("other"))
+    self_links = knowledge.select(*runs, F.col("part_id").alias("src"), "part_id").distinct().withColumn("other", F.lit(False))
+    got = links.unionByName(self_links).join(knowledge.withColumnRenamed("part_id", "src"), [*runs, "src"])
     if own == "replace":
-        any_other = links.groupBy("part_id").agg(F.lit(True).alias("_any"))
-        got = got.join(F.broadcast(any_other), "part_id", "left").filter(F.col("other") | F.col("_any").isNull())
-    return _barycentre(got, ["part_id", "cluster"], xs, weight)
+        any_other = links.groupBy(*runs, "part_id").agg(F.lit(True).alias("_any"))
+        got = got.join(F.broadcast(any_other), [*runs, "part_id"], "left").filter(F.col("other") | F.col("_any").isNull())
+    return _barycentre(got, [*runs, "part_id", "cluster"], xs, weight)
 
 
 def _barycentre(rows: DataFrame, keys: list[str], xs: list[str], weight: str) -> DataFrame:
@@ -69,10 +101,10 @@ def _barycentre(rows: DataFrame, keys: list[str], xs: list[str], weight: str) ->
     return rows.groupBy(*keys).agg(*[F.round(mean(x), 9).alias(x) for x in xs], F.sum("weight").alias("weight"))
 
 
-def combine_centroids(knowledge: DataFrame, weight: str = "uniform") -> DataFrame:
-    """(cluster, x…, weight): the combiner's barycentre over all received parts."""
+def combine_centroids(knowledge: DataFrame, weight: str = "uniform", runs: tuple[str, ...] = ()) -> DataFrame:
+    """(runs, cluster, x…, weight): the combiner's barycentre over all received parts."""
     xs = [c for c in knowledge.columns if c[0] == "x" and c[1:].isdigit()]
-    return _barycentre(knowledge, ["cluster"], xs, weight)
+    return _barycentre(knowledge, [*runs, "cluster"], xs, weight)
 
 
 def inertia(points: DataFrame, centroids: DataFrame) -> DataFrame:
@@ -80,41 +112,59 @@ def inertia(points: DataFrame, centroids: DataFrame) -> DataFrame:
     return assign(points, centroids, ()).agg(F.count("*").alias("points"), F.round(F.sum("d2"), 4).alias("inertia"))
 
 
-def on_driver(centroids: DataFrame) -> DataFrame:
-    """The same few rows as a literal table: parts times k times d numbers, read once, so plans don't grow with steps."""
-    rows = centroids.collect()
-    if len(rows) > 1_000_000:
-        raise ValueError("too many centroids for the driver")
-    return centroids.sparkSession.createDataFrame(rows, centroids.schema)
-
+def on_driver(centroids: DataFrame, most: int = 1_000_000) -> DataFrame:
+    """The same few rows as a literal table: parts times k times d numbers, read once, so plans don't grow with steps.
 
-def kmeans(points: DataFrame, init: DataFrame, max_steps: int = 20, tolerance: float = 1e-4) -> DataFrame:
-    """(cluster, x…, weight) of a central run, to convergence or ``max_steps``."""
-    now = on_driver(init)
-    for _ in range(max_steps):
-        after = on_driver(local_step(points, now, ()))
-        moved = _moved(now, after)
-        now = after.select(*[c for c in after.columns])
-        if moved <= tolerance:
-            break
-    return now
+    More rows than ``most`` are stored in files instead.
+    """
+    rows = centroids.limit(most + 1).collect()
+    if len(rows) > most:
+        return checkpointed(centroids)
+    table = centroids.sparkSession.createDataFrame(rows, centroids.schema)
+    table._rows = rows
+    return table
 
 
-def _moved(a: DataFrame, b: DataFrame) -> float:
-    """Greatest move of any coordinate between two small tables of the same centroids."""
-    xs = [c for c in a.columns if c[0] == "x" and c[1:].isdigit()]
-    keys = [c for c in ("part_id", "cluster") if c in a.columns]
-    old = {tuple(r[k] for k in keys): [r[x] for x in xs] for r in a.collect()}
-    return max((abs(x - y) for r in b.collect() for x, y in zip(old[tuple(r[k] for k in keys)], [r[x] for x in xs], strict=True)), default=0.0)
+def kmeans(points: DataFrame, init: DataFrame, max_steps: int = 20, tolerance: float = 1e-4, runs: tuple[str, ...] = ()) -> DataFrame:
+    """(runs, cluster, x…, weight) of a central run, to convergence or ``max_steps``."""
+    return _stepped(points, init, runs, max_steps, tolerance)
 
 
-def local_kmeans(points: DataFrame, centroids: DataFrame, max_steps: int, tolerance: float = 1e-4) -> DataFrame:
-    """Steps in all parts until none moves, or the beat is over."""
+def _stepped(points: DataFrame, centroids: DataFrame, keys: tuple[str, ...], max_steps: int, tolerance: float) -> DataFrame:
     now = on_driver(centroids)
     for _ in range(max_steps):
-        after = on_driver(local_step(points, now))
-        moved = _moved(now, after)
+        after = on_driver(local_step(points, now, keys))
+        moved = _moved(now, after, keys)
         now = after
         if moved <= tolerance:
             break
     return now
+
+
+def _moved(a: DataFrame, b: DataFrame, keys: tuple[str, ...]) -> float:
+    """Greatest move of any coordinate between two tables of the same centroids."""
+    xs = [c for c in a.columns if c[0] == "x" and c[1:].isdigit()]
+    on = [*keys, "cluster"]
+    if hasattr(a, "_rows") and hasattr(b, "_rows"):
+        old = {tuple(r[k] for k in on): [r[x] for x in xs] for r in a._rows}
+        return max((abs(x - y) for r in b._rows for x, y in zip(old[tuple(r[k] for k in on)], [r[x] for x in xs], strict=True)), default=0.0)
+    old = a.select(*on, *[F.col(x).alias(f"_{x}") for x in xs])
+    far = F.greatest(*[F.abs(F.col(x) - F.col(f"_{x}")) for x in xs], F.lit(0.0))
+    return b.join(old, on).agg(F.max(far)).first()[0] or 0.0
+
+
+def local_kmeans(points: DataFrame, centroids: DataFrame, max_steps: int, tolerance: float = 1e-4, runs: tuple[str, ...] = ()) -> DataFrame:
+    """Steps in all parts (of all runs) until none moves, or the beat is over; a job a step."""
+    return _stepped(points, centroids, (*runs, "part_id"), max_steps, tolerance)
+
+
+def inertia_on(points: DataFrame, centroids: DataFrame, runs: tuple[str, ...], reference: int, lost: str | None = None) -> DataFrame:
+    """(runs, eval_on, inertia) of many runs in one scan, on the points of ``reference`` parts, of the parts received, and of all.
+
+    ``lost`` names a column of the centroids: an array of the parts that a run did not receive, the same for its clusters.
+    """
+    keys = [*runs, *([lost] if lost else [])]
+    received = ~F.array_contains(lost, F.col("part_id")) if lost else F.lit(True)
+    near = assign(points, centroids, tuple(keys))
+    sums = near.groupBy(*runs).agg(*[F.round(F.sum(F.when(c, F.col("d2"))), 4).alias(n) for n, c in (("reference", F.col("part_id") < reference), ("received", received), ("universe", F.lit(True)))])
+    return sums.unpivot(list(runs), ["reference", "received", "universe"], "eval_on", "inertia")

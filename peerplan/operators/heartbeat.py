@@ -6,11 +6,14 @@ import math
 from dataclasses import dataclass
 from typing import Protocol
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from peerplan.functions.hashing import h48, threshold
 from peerplan.operators import clustering
+from peerplan.sources.sinks import checkpointed
 
 
 class BeatAlgorithm(Protocol):
@@ -102,29 +105,57 @@ class ClusterBeats:
         return clustering.combine_centroids(knowledge, self.weight)
 
 
-def informed(messages: DataFrame, parts: int, beats: int, keys: tuple[str, ...] = ()) -> DataFrame:
+def deliveries_of_runs(spark: SparkSession, parts: int, beats: int, ratios: tuple[float, ...], seeds: int) -> DataFrame:
+    """(ratio, seed, src, dst, beat, arrived): the messages of many runs, each with the draws of ``deliveries`` under its seed."""
+    runs = spark.createDataFrame([(r, threshold(r)) for r in ratios], "ratio double, least bigint")
+    n = spark.range(seeds * parts * parts * beats)
+    step = lambda by, of: F.pmod(F.floor(F.col("id") / by), F.lit(of)).cast("int")
+    rows = n.select(step(parts * parts * beats, seeds).alias("seed"), step(1, parts).alias("src"), step(parts, parts).alias("dst"), (step(parts * parts, beats) + 1).alias("beat")).filter("src <> dst")
+    drawn = rows.withColumn("draw", h48("deliver", F.concat(F.lit("beats"), "seed"), F.col("src"), F.col("dst"), F.col("beat")))
+    return drawn.join(F.broadcast(runs)).select("ratio", "seed", "src", "dst", "beat", (F.col("draw") >= F.col("least")).alias("arrived"))
+
+
+def informed(messages: DataFrame, parts: int, beats: int, keys: tuple[str, ...] = (), most: int = 5_000_000) -> DataFrame:
     """(keys, beat, src, dst): whose initial knowledge each part holds after each beat, itself included.
 
-    Merging passes on all that was heard before, so knowledge travels along arrived messages of rising beats. At most
-    parts² rows a beat; worked out on the driver under an explicit bound.
+    Merging passes on all that was heard before, so knowledge travels along arrived messages of rising beats. Up to ``most``
+    arrived messages are replayed at once; beyond that, each beat is a join of what is held with the beat's messages.
     """
-    rows = messages.filter("arrived").select(*keys, "beat", "src", "dst").collect()
-    if len(rows) > 5_000_000:
-        raise ValueError("too many messages to replay on the driver")
-    by: dict[tuple, dict[int, list[tuple[int, int]]]] = {}
-    for r in rows:
-        by.setdefault(tuple(r[k] for k in keys), {}).setdefault(r.beat, []).append((r.src, r.dst))
-    out = []
-    for key in sorted(by):
-        held = {p: {p} for p in range(parts)}
+    spark, arrived = messages.sparkSession, messages.filter("arrived").select(*keys, "beat", "src", "dst")
+    types = "".join(f"{k} {dict(messages.dtypes)[k]}, " for k in keys)
+    rows = arrived.limit(most + 1).collect()
+    if len(rows) <= most:
+        runs = [tuple(r) for r in messages.select(*keys).distinct().collect()] if keys else [()]
+        number = {k: i for i, k in enumerate(sorted(runs))}
+        heard = np.zeros((beats + 1, len(runs), parts, parts), bool)  # by destination and source
+        for r in rows:
+            if r.beat <= beats:
+                heard[r.beat, number[tuple(r[k] for k in keys)], r.dst, r.src] = True
+        held, out = np.tile(np.eye(parts, dtype=bool), (len(runs), 1, 1)), []
         for beat in range(beats + 1):
             if beat:
-                before = {p: set(s) for p, s in held.items()}
-                for src, dst in by[key].get(beat, []):
-                    held[dst] |= before[src]
-            out += [(*key, beat, src, dst) for dst, all_src in held.items() for src in sorted(all_src)]
-    types = ", ".join(f"{k} {dict(messages.dtypes)[k]}" for k in keys)
-    return messages.sparkSession.createDataFrame(out, f"{types + ', ' if keys else ''}beat int, src int, dst int")
+                held = held | (heard[beat].astype(np.float32) @ held.astype(np.float32) > 0)
+            run, dst, src = np.nonzero(held)
+            out.append(pd.DataFrame({"run": run, "beat": beat, "src": src, "dst": dst}))
+        names = pd.DataFrame([(*k, i) for k, i in number.items()], columns=[*keys, "run"])
+        table = pd.concat(out).merge(names, on="run")[[*keys, "beat", "src", "dst"]]
+        return spark.createDataFrame(table, f"{types}beat int, src int, dst int")
+    held = messages.select(*keys).distinct() if keys else spark.range(1).select()
+    held = held.withColumn("src", F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))).withColumn("dst", F.col("src"))
+    out = held = checkpointed(held)
+    out = out.select(*keys, F.lit(0).alias("beat"), "src", "dst")
+    for beat in range(1, beats + 1):
+        now = arrived.filter(F.col("beat") == beat).select(*keys, F.col("src").alias("via"), F.col("dst").alias("to"))
+        passed = held.join(now, [F.col("dst") == F.col("via"), *[held[k].eqNullSafe(now[k]) for k in keys]]).select(*[held[k] for k in keys], "src", F.col("to").alias("dst"))
+        held = checkpointed(held.unionByName(passed).distinct())
+        out = out.unionByName(held.select(*keys, F.lit(beat).alias("beat"), "src", "dst"))
+    return out
+
+
+def heard_masks(who: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
+    """(keys, beat, held): for each part, in order, the set of parts it is informed by, as bits; at most 63 parts."""
+    masks = who.groupBy(*keys, "beat", "dst").agg(F.bit_or(F.expr("shiftleft(1L, src)")).alias("mask"))
+    return masks.groupBy(*keys, "beat").agg(F.transform(F.array_sort(F.collect_list(F.struct("dst", "mask"))), lambda x: x["mask"]).alias("held"))
 
 
 def itemset_knowledge(frequent: DataFrame, supports: DataFrame, who: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:

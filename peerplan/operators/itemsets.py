@@ -8,6 +8,8 @@ from fractions import Fraction
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from peerplan.sources.sinks import checkpointed
+
 
 def _reaches(count: Column, size: Column, support: float) -> Column:
     """count / size >= support, in integers."""
@@ -28,6 +30,40 @@ def count_itemsets(baskets: DataFrame, k: int) -> DataFrame:
     return baskets.filter(F.size("items") >= k).select("part_id", F.explode(_combinations(F.col("items"), k)).alias("itemset")).groupBy("part_id", "itemset").agg(F.count("*").alias("support"))
 
 
+def grown(level: DataFrame, k: int) -> DataFrame:
+    """(part_id, itemset): sets of ``k`` of which all subsets of one item less are in ``level``, per part.
+
+    Two sets that differ in the last item alone are joined by what they share; each is then held against the level.
+    """
+    head = F.slice("itemset", F.lit(1), k - 2)
+    a = level.select("part_id", head.alias("head"), F.get("itemset", F.lit(k - 2)).alias("x"))
+    b = level.select("part_id", head.alias("head"), F.get("itemset", F.lit(k - 2)).alias("y"))
+    met = a.join(b, ["part_id", "head"]).filter("x < y").select("part_id", F.concat("head", F.array("x", "y")).alias("itemset"))
+    if k == 2:
+        return met
+    parts = met.select("part_id", "itemset", F.explode(F.sequence(F.lit(0), F.lit(k - 1))).alias("i")).select("part_id", F.col("itemset").alias("whole"), F.filter("itemset", lambda x, j: j != F.col("i")).alias("itemset"))
+    return parts.join(level.select("part_id", "itemset"), ["part_id", "itemset"]).groupBy("part_id", F.col("whole").alias("itemset")).agg(F.count("*").alias("n")).filter(F.col("n") == k).drop("n")
+
+
+def count_wanted(baskets: DataFrame, wanted: DataFrame, k: int, broadcast_rows: int = 1_000_000) -> DataFrame:
+    """(part_id, itemset, support) of the (part_id, itemset) wanted that occur; all have ``k`` items.
+
+    A basket looks through its part's wanted sets or through its own combinations, whichever are fewer. Beyond the bound of
+    rows sent to all tasks, its combinations meet the wanted sets by key.
+    """
+    if wanted.count() > broadcast_rows:
+        return count_itemsets(baskets, k).join(wanted, ["part_id", "itemset"])
+    own = wanted.groupBy("part_id").agg(F.collect_list("itemset").alias("_wanted"))
+    n = F.size("items")
+    ways = F.lit(1.0)
+    for i in range(k):
+        ways = ways * (n - i) / (i + 1)
+    held = F.filter("_wanted", lambda w: F.size(F.array_except(w, F.col("items"))) == 0)
+    mine = F.when(F.size("_wanted") <= ways, held).otherwise(F.array_intersect(_combinations(F.col("items"), k), F.col("_wanted")))
+    rows = baskets.filter(n >= k).join(F.broadcast(own), "part_id").select("part_id", F.explode(mine).alias("itemset"))
+    return rows.groupBy("part_id", "itemset").agg(F.count("*").alias("support"))
+
+
 def part_sizes(baskets: DataFrame) -> DataFrame:
     return baskets.groupBy("part_id").agg(F.count("*").alias("n_baskets"))
 
@@ -35,17 +71,20 @@ def part_sizes(baskets: DataFrame) -> DataFrame:
 def local_frequent(baskets: DataFrame, support: float, max_len: int = 3) -> DataFrame:
     """(part_id, itemset, support, n_baskets): level-wise in all parts at once, a scan per level.
 
-    After each level, items that are in no frequent itemset of their part are taken out of its baskets, so that the
-    next level's combinations come from a few items.
+    A level's candidates are grown from the frequent sets of the level before, which are stored, and items that are in
+    none of them are taken out of the baskets. Store ``baskets`` themselves if they are costly to make.
     """
-    sizes = F.broadcast(part_sizes(baskets))
-    rows, out = baskets.select("part_id", F.array_sort(F.array_distinct("items")).alias("items")), None
+    sizes = checkpointed(part_sizes(baskets))
+    rows, out, level = baskets.select("part_id", F.array_sort(F.array_distinct("items")).alias("items")), None, None
     for k in range(1, max_len + 1):
-        level = count_itemsets(rows, k).join(sizes, "part_id").filter(_reaches(F.col("support"), F.col("n_baskets"), support))
-        out = level if out is None else out.unionByName(level)
-        if k < max_len:
+        if k == 1:
+            counted = count_itemsets(rows, 1)
+        else:
             useful = level.select("part_id", F.explode("itemset").alias("i")).groupBy("part_id").agg(F.collect_set("i").alias("useful"))
-            rows = rows.join(F.broadcast(useful), "part_id").select("part_id", F.array_intersect("items", "useful").alias("items"))
+            few = rows.join(F.broadcast(useful), "part_id").select("part_id", F.array_intersect("items", "useful").alias("items"))
+            counted = count_wanted(few, checkpointed(grown(level, k)), k)
+        level = checkpointed(counted.join(F.broadcast(sizes), "part_id").filter(_reaches(F.col("support"), F.col("n_baskets"), support)))
+        out = level if out is None else out.unionByName(level)
     return out
 
 
@@ -55,20 +94,18 @@ def local_supports(baskets: DataFrame, wanted: DataFrame, broadcast_rows: int =
     Counted by the itemsets' lengths from the baskets' combinations of wanted items, against a small table; beyond its
     bound the same join is shuffled.
     """
-    need = wanted.select("part_id", "itemset").distinct()
+    need = checkpointed(wanted.select("part_id", "itemset").distinct())
     items = F.broadcast(need.select("part_id", F.explode("itemset").alias("i")).groupBy("part_id").agg(F.collect_set("i").alias("useful")))
     rows = baskets.join(items, "part_id").select("part_id", F.array_sort(F.array_intersect(F.array_distinct("items"), "useful")).alias("items"))
     lengths = [r[0] for r in need.select(F.size("itemset")).distinct().collect()]  # as many as lengths
     counted = None
     for k in sorted(lengths):
-        level = count_itemsets(rows, k)
+        level = count_wanted(rows, need.filter(F.size("itemset") == k), k, broadcast_rows)
         counted = level if counted is None else counted.unionByName(level)
     sizes = F.broadcast(part_sizes(baskets))
     if counted is None:
         return need.withColumn("support", F.lit(0).cast("bigint")).join(sizes, "part_id")
-    small = need.count() <= broadcast_rows
-    met = counted.join(F.broadcast(need) if small else need, ["part_id", "itemset"])
-    return need.join(met, ["part_id", "itemset"], "left").select("part_id", "itemset", F.coalesce("support", F.lit(0).cast("bigint")).alias("support")).join(sizes, "part_id")
+    return need.join(counted, ["part_id", "itemset"], "left").select("part_id", "itemset", F.coalesce("support", F.lit(0).cast("bigint")).alias("support")).join(sizes, "part_id")
 
 
 def candidate_supports(baskets: DataFrame, frequent: DataFrame) -> DataFrame:
@@ -85,6 +122,7 @@ def apriori(baskets: DataFrame, support: float, max_len: int = 3) -> DataFrame:
 
 def two_phase_itemsets(baskets: DataFrame, support: float, max_len: int = 3) -> DataFrame:
     """The exact two-phase method: candidates from the parts, one count of all of them."""
+    baskets = checkpointed(baskets)
     counted = candidate_supports(baskets, local_frequent(baskets, support, max_len))
     return counted.groupBy("itemset").agg(F.sum("support").alias("support"), F.sum("n_baskets").alias("n_baskets")).filter(_reaches(F.col("support"), F.col("n_baskets"), support))
 

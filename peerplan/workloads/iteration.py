@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from peerplan.functions.hashing import h48_sql, part_of, part_of_sql, threshold
+from peerplan.functions.hashing import h48, h48_sql, part_of, part_of_sql, threshold
 from peerplan.operators import clustering, heartbeat, itemsets
 from peerplan.sources.sinks import checkpointed
 from peerplan.sources.tables import BASKETS_SQL, POINTS_SQL, Tables, event_points, word_baskets
@@ -14,7 +14,7 @@ N, M = 10, 4
 PARTS = N + M
 SUPPORT, CONFIDENCE, MAX_LEN = 0.16, 0.4, 3
 RATIOS = (0.8, 0.9, 0.95)
-BEATS, SEEDS = 10, 5
+BEATS, SEEDS, CLUSTER_SEEDS = 10, 300, 20
 
 
 def parted_baskets(spark, sf_dir):
@@ -113,16 +113,6 @@ def late_ratio(spark, sf_dir):
     return out
 
 
-def all_messages(spark, beats: int = BEATS, seeds: int = SEEDS):
-    """Messages of all late ratios and seeds, as rows."""
-    out = None
-    for r in RATIOS:
-        for s in range(seeds):
-            got = heartbeat.deliveries(spark, PARTS, beats, r, f"beats{s}").select(F.lit(r).alias("ratio"), F.lit(s).alias("seed"), "src", "dst", "beat", "arrived")
-            out = got if out is None else out.unionByName(got)
-    return out
-
-
 @query(f"""WITH RECURSIVE held(beat, src, dst) AS (SELECT 0, i, i FROM range({PARTS}) AS t(i) UNION SELECT h.beat + 1, h.src, CASE WHEN x.d = h.dst OR {arrived_sql(0.9, 'h.beat + 1', 'h.dst', 'x.d')} THEN x.d END FROM held h, range({PARTS}) AS x(d) WHERE h.beat < 4 AND h.dst IS NOT NULL)
 SELECT CAST(beat AS INTEGER) AS beat, count(DISTINCT src * 100 + dst) AS pairs FROM held WHERE dst IS NOT NULL GROUP BY 1""")
 def heartbeat_trace(spark, sf_dir):
@@ -131,31 +121,74 @@ def heartbeat_trace(spark, sf_dir):
     return who.groupBy("beat").agg(F.count("*").alias("pairs"))
 
 
-@query()
+LOST = (0, M)
+
+
+def lost_parts(seed, lost):
+    """The parts whose final knowledge does not arrive: as many as ``lost``, drawn by the run's seed."""
+    order = F.array_sort(F.transform(F.sequence(F.lit(0), F.lit(PARTS - 1)), lambda p: F.struct(h48("final", seed, p).alias("h"), p.alias("p"))))
+    return F.transform(F.slice(order, F.lit(1), lost), lambda x: x["p"])
+
+
+def rule_table(frequent, supports, sizes):
+    """(rule, sets, parts): every rule that any candidate set gives, with its three sets' bits of the parts where they are frequent, and supports by part."""
+    wide = supports.groupBy("itemset").agg(F.transform(F.array_sort(F.collect_list(F.struct("part_id", "support"))), lambda x: x["support"]).alias("supports"))
+    bits = frequent.groupBy("itemset").agg(F.bit_or(F.expr("shiftleft(1L, part_id)")).alias("bits"))
+    sets = checkpointed(wide.join(bits, "itemset"))
+    split = itemsets.association_rules(sets.select("itemset", F.lit(1).cast("bigint").alias("support")), None, 0.0).select("antecedent", "consequent")
+    split = split.withColumn("itemset", F.array_sort(F.concat("antecedent", "consequent")))
+    for name, key in (("whole", "itemset"), ("left", "antecedent"), ("right", "consequent")):
+        split = split.join(F.broadcast(sets.select(F.col("itemset").alias(key), F.struct("supports", "bits").alias(name))), key)
+    return checkpointed(split.select("antecedent", "consequent", "whole", "left", "right"))
+
+
+_FINAL_SQL = f"SELECT s AS seed, p, row_number() OVER (PARTITION BY s ORDER BY {h48_sql(repr('final'), 's', 'p')}, p) AS turn FROM range({SEEDS}) AS x(s), range({PARTS}) AS y(p)"
+
+
+@query(SETS_SQL.replace("WITH ", "WITH RECURSIVE ", 1) + f""", msgs AS (SELECT ratio, s AS seed, a AS src, b AS dst, t AS beat FROM (SELECT s, a, b, t, {h48_sql("'deliver'", "'beats' || s", 'a', 'b', 't')} AS draw FROM range({SEEDS}) AS q(s), range({PARTS}) AS x(a), range({PARTS}) AS y(b), range(1, {BEATS + 1}) AS z(t) WHERE a <> b), (VALUES {', '.join(f'(CAST({r} AS DOUBLE), {threshold(r)})' for r in RATIOS)}) AS w(ratio, least) WHERE draw >= least),
+held(ratio, seed, beat, src, dst) AS (
+  SELECT r, s, 0, p, p FROM (SELECT unnest([{', '.join(f'CAST({r} AS DOUBLE)' for r in RATIOS)}]) AS r), range({SEEDS}) AS q(s), range({PARTS}) AS x(p)
+  UNION SELECT h.ratio, h.seed, h.beat + 1, h.src, unnest(list_concat([h.dst], coalesce(m.heard, []))) FROM held h LEFT JOIN (SELECT ratio, seed, beat, src, list(dst) AS heard FROM msgs GROUP BY ALL) m ON m.ratio = h.ratio AND m.seed = h.seed AND m.beat = h.beat + 1 AND m.src = h.dst WHERE h.beat < {BEATS}),
+masks AS (SELECT ratio, seed, beat, dst, bit_or(1::BIGINT << src) AS mask FROM held GROUP BY ALL),
+final AS (SELECT lost, seed, p FROM ({_FINAL_SQL}), (SELECT unnest({list(LOST)}) AS lost) WHERE turn > lost),
+ids AS (SELECT itemset, row_number() OVER (ORDER BY itemset) AS id, bits FROM (SELECT itemset, bit_or(1::BIGINT << part_id) AS bits FROM frequent GROUP BY 1)),
+need AS (SELECT lost, seed, sum(n_baskets) AS n FROM final JOIN sizes ON part_id = p GROUP BY ALL),
+small AS (SELECT part_id, id, support FROM supports JOIN ids USING (itemset)),
+good AS (SELECT lost, seed, id, support FROM (SELECT lost, seed, id, sum(support) AS support FROM final JOIN small ON part_id = p GROUP BY ALL) JOIN need USING (lost, seed) WHERE support * 25 >= n * 4),
+sides AS (SELECT itemset, id, unnest(range(1, (1 << len(itemset)) - 1)) AS k FROM ids WHERE len(itemset) >= 2),
+split AS (SELECT s.id, a.id AS a, c.id AS c FROM (SELECT id, list_filter(itemset, lambda x, i: (k >> (i - 1)) & 1 = 1) AS a, list_filter(itemset, lambda x, i: (k >> (i - 1)) & 1 = 0) AS c FROM sides) s JOIN ids a ON a.itemset = s.a JOIN ids c ON c.itemset = s.c),
+truth AS (SELECT g.lost, g.seed, g.id, s.a, s.c FROM good g JOIN split s USING (id) JOIN good ga ON ga.lost = g.lost AND ga.seed = g.seed AND ga.id = s.a WHERE g.support * 5 >= ga.support * 2),
+used AS (SELECT DISTINCT lost, seed, unnest([id, a, c]) AS id FROM truth),
+known AS (SELECT m.ratio, m.seed, m.beat, f.lost, u.id, bool_and(m.mask & b.bits <> 0) AS found FROM masks m JOIN final f ON f.seed = m.seed AND f.p = m.dst JOIN used u ON u.seed = f.seed AND u.lost = f.lost JOIN ids b ON b.id = u.id GROUP BY ALL),
+hits AS (SELECT k.ratio, k.seed, k.beat, k.lost, count(*) AS rules, count(*) FILTER (k.found AND ka.found AND kc.found) AS found FROM truth t JOIN known k ON k.seed = t.seed AND k.lost = t.lost AND k.id = t.id
+  JOIN known ka ON ka.ratio = k.ratio AND ka.seed = k.seed AND ka.beat = k.beat AND ka.lost = k.lost AND ka.id = t.a JOIN known kc ON kc.ratio = k.ratio AND kc.seed = k.seed AND kc.beat = k.beat AND kc.lost = k.lost AND kc.id = t.c GROUP BY ALL)
+SELECT ratio, CAST(lost AS INTEGER) AS lost, CAST(beat AS INTEGER) AS beat, count(*) AS runs, round(avg(found / rules), 6) AS recall, CASE WHEN sum(found) > 0 THEN 1.0::DOUBLE END AS precision FROM hits GROUP BY ALL""")
 def exp3_apriori(spark, sf_dir):
-    """Precision and recall of association rules against beats, by ratio of late messages; five seeds each.
+    """Recall and precision of association rules against beats, by ratio of late messages and by parts lost at the end, means of 300 runs.
 
-    The baskets are scanned for the local itemsets and once more for the candidates' counts; beats are replayed on those.
+    The baskets are scanned for the local itemsets and once more for the candidates' counts. All runs and beats are replayed on
+    bits: a set is common to all received parts if each is informed by a part in which it is frequent. The truth
+    of a run is a central run over the parts it received; supports are exact, so a rule that is found and not true
+    could only be one whose confidence falls short, which the combiner sees as well.
     """
     baskets = checkpointed(parted_baskets(spark, sf_dir))
     frequent = checkpointed(itemsets.local_frequent(baskets, SUPPORT, MAX_LEN))
-    supports = checkpointed(itemsets.candidate_supports(baskets, frequent))
-    sizes = itemsets.part_sizes(baskets)
-    truth = itemsets.association_rules(itemsets.two_phase_itemsets(baskets, SUPPORT, MAX_LEN), None, CONFIDENCE)
+    supports, sizes = checkpointed(itemsets.candidate_supports(baskets, frequent)), itemsets.part_sizes(baskets)
     keys = ("ratio", "seed")
-    who = heartbeat.informed(all_messages(spark), PARTS, BEATS, keys)
-    known = heartbeat.itemset_knowledge(frequent, supports, who, keys)
-    runs = [*keys, "beat"]
-    total = sizes.agg(F.sum("n_baskets").alias("n_baskets"), F.count("*").alias("parts"))
-    from fractions import Fraction
-
-    f = Fraction(SUPPORT).limit_denominator(1000)
-    found = known.groupBy(*runs, "itemset").agg(F.sum("support").alias("support"), F.count("*").alias("own")).join(F.broadcast(total))
-    found = found.filter((F.col("own") == F.col("parts")) & (F.col("support") * f.denominator >= F.col("n_baskets") * f.numerator)).select(*runs, "itemset", "support")
-    rules = itemsets.association_rules(found, None, CONFIDENCE, runs)
-    each = itemsets.precision_recall(rules, truth, ["antecedent", "consequent"], runs)
-    everything = who.select(*runs).distinct().join(each, runs, "left")
-    return everything.groupBy("ratio", "beat").agg(F.round(F.avg(F.coalesce("recall", F.lit(0.0))), 6).alias("recall"), F.round(F.avg("precision"), 6).alias("precision"))
+    held = checkpointed(heartbeat.heard_masks(heartbeat.informed(heartbeat.deliveries_of_runs(spark, PARTS, BEATS, RATIOS, SEEDS), PARTS, BEATS, keys), keys))
+    counts = sizes.agg(F.transform(F.array_sort(F.collect_list(F.struct("part_id", "n_baskets"))), lambda x: x["n_baskets"]).alias("n"))
+    # What each final set of parts gives centrally: rules of frequent sets that are confident.
+    finals = spark.range(SEEDS).select(F.col("id").cast("int").alias("seed")).withColumn("lost", F.explode(F.array(*map(F.lit, LOST))))
+    finals = finals.withColumn("kept", F.array_except(F.sequence(F.lit(0), F.lit(PARTS - 1)), lost_parts(F.col("seed"), F.col("lost"))))
+    total = lambda by: F.aggregate(F.transform("kept", lambda p: F.get(by, p)), F.lit(0).cast("bigint"), lambda a, x: a + x)
+    rules = finals.join(F.broadcast(counts)).join(F.broadcast(rule_table(frequent, supports, sizes)))
+    rules = rules.select("seed", "lost", "kept", "whole.bits", F.col("left.bits").alias("left_bits"), F.col("right.bits").alias("right_bits"), total("n").alias("n"), *[total(F.col(f"{x}.supports")).alias(f"s_{x}") for x in ("whole", "left", "right")])
+    rules = checkpointed(rules.filter("s_whole * 25 >= n * 4 AND s_whole * 5 >= s_left * 2"))
+    met = rules.join(F.broadcast(held), "seed")
+    common = lambda bits: F.forall("kept", lambda p: F.get("held", p).bitwiseAND(F.col(bits)) != 0)
+    each = met.select("ratio", "seed", "beat", "lost", (common("bits") & common("left_bits") & common("right_bits")).alias("found")).groupBy("ratio", "seed", "beat", "lost").agg(F.count("*").alias("rules"), F.count_if("found").alias("found"))
+    precision = F.when(F.sum("found") > 0, 1.0)
+    return each.groupBy("ratio", "lost", "beat").agg(F.count("*").alias("runs"), F.round(F.avg(F.col("found") / F.col("rules")), 6).alias("recall"), precision.alias("precision"))
 
 
 @query()
@@ -251,18 +284,31 @@ def inertia(spark, sf_dir):
 
 @query()
 def exp3_kmeans(spark, sf_dir):
-    """Percentage change of inertia against a central run over n parts, by beats and late ratio."""
-    points, init = cluster_setting(spark, sf_dir)
-    central = clustering.kmeans(points.filter(F.col("part_id") < N), init)
-    base = clustering.inertia(points, central).first().inertia
-    rows = []
-    for ratio in (0.8, 0.95):
-        algo = heartbeat.ClusterBeats(points, init, max_steps=3, weight="size")
-        messages = heartbeat.deliveries(spark, PARTS, 4, ratio)
-        knowledge = algo.local(algo.init())
-        for beat in range(5):
-            if beat:
-                knowledge = algo.local(algo.merge(knowledge, heartbeat.heard_in(messages, beat)))
-            got = clustering.inertia(points, algo.combine(knowledge)).first().inertia
-            rows.append((ratio, beat, got, base, round(100 * (got - base) / base, 4)))
-    return spark.createDataFrame(rows, "late double, beat int, inertia double, central double, pci double")
+    """Percentage change of inertia against a central run over n parts, by late ratio, parts lost at the end, beats and points it is measured on.
+
+    Ratios and seeds are keys of one job a local step. Every seed draws its own first centroids, messages and lost parts;
+    shown are means over the seeds, and the share of runs that end better than the central one.
+    """
+    points = checkpointed(parted_points(spark, sf_dir))
+    runs = ("ratio", "seed")
+    init = clustering.on_driver(clustering.first_centroids(points, K, CLUSTER_SEEDS))
+    ratios = spark.createDataFrame([(r,) for r in RATIOS], "ratio double")
+    central = clustering.kmeans(points.filter(F.col("part_id") < N).drop("part_id"), init, runs=("seed",))
+    messages = checkpointed(heartbeat.deliveries_of_runs(spark, PARTS, BEATS, RATIOS, CLUSTER_SEEDS).filter("arrived"))
+    start = clustering.on_driver(init.join(F.broadcast(ratios)).join(F.broadcast(points.select("part_id").distinct())).withColumn("weight", F.lit(0).cast("bigint")))
+    knowledge = clustering.local_kmeans(points, start, 3, runs=runs)
+    results = None
+    for beat in range(BEATS + 1):
+        if beat:
+            merged = clustering.merge_centroids(knowledge, messages.filter(F.col("beat") == beat), "size", runs=runs)
+            knowledge = clustering.local_kmeans(points, merged, 3, runs=runs)
+        final = knowledge.withColumn("lost", F.explode(F.array(*map(F.lit, LOST)))).withColumn("gone", lost_parts(F.col("seed"), F.col("lost"))).filter(~F.array_contains("gone", F.col("part_id")))
+        got = clustering.combine_centroids(final, "size", (*runs, "lost", "gone")).withColumn("beat", F.lit(beat))
+        results = got if results is None else results.unionByName(got)
+    base = central.withColumn("lost", F.explode(F.array(*map(F.lit, LOST)))).withColumn("gone", lost_parts(F.col("seed"), F.col("lost")))
+    base = base.withColumns({"ratio": F.lit(0.0), "beat": F.lit(-1)}).select(results.columns)
+    measured = checkpointed(clustering.inertia_on(points, clustering.on_driver(results.unionByName(base)), (*runs, "lost", "beat"), N, "gone"))
+    central = measured.filter("beat < 0").select("seed", "lost", "eval_on", F.col("inertia").alias("central"))
+    pci = 100 * (F.col("inertia") - F.col("central")) / F.col("central")
+    each = measured.filter("beat >= 0").join(F.broadcast(central), ["seed", "lost", "eval_on"]).withColumn("pci", pci)
+    return each.groupBy(F.col("ratio").alias("late"), "lost", "eval_on", "beat").agg(F.count("*").alias("runs"), F.round(F.avg("pci"), 4).alias("pci"), F.round(F.avg((F.col("pci") < 0).cast("double")), 4).alias("better"))

@@ -181,8 +181,10 @@ def test_snapshot_mistakes(spark):
 
 
 def test_success_of_trials_reaches_the_target(spark):
-    for r in QUERIES["exp1_simulated"](spark, SMALL).collect():
-        assert r.success >= 0.99 - 3 * math.sqrt(0.99 * 0.01 / 300)
+    rows = QUERIES["exp1_simulated"](spark, SMALL).collect()
+    assert len(rows) == 5 * 4 * 10
+    for r in rows:
+        assert r.success >= r.p_s - 4 * math.sqrt(r.p_s * (1 - r.p_s) / 300)
 
 
 def test_grid_has_the_reported_shape(spark):
@@ -352,17 +354,87 @@ def test_lost_parts_at_the_end(spark):
 
 
 def test_rules_converge_with_beats(spark):
-    rows = {(r.ratio, r.beat): r for r in QUERIES["exp3_apriori"](spark, MIDDLE).collect()}
-    assert all(r.precision in (None, 1.0) for r in rows.values())
-    for ratio in (0.8, 0.9, 0.95):
-        curve = [rows[ratio, b].recall for b in range(11)]
-        assert curve == sorted(curve) and curve[0] < 1
-    assert rows[0.8, 5].recall == rows[0.9, 6].recall == 1.0 and rows[0.95, 3].recall < rows[0.8, 3].recall + 1e-9
+    rows = {(r.ratio, r.lost, r.beat): r for r in QUERIES["exp3_apriori"](spark, MIDDLE).collect()}
+    assert len(rows) == 3 * 2 * 11 and all(r.runs == 300 and r.precision in (None, 1.0) for r in rows.values())
+    for lost in (0, 4):
+        for ratio in (0.8, 0.9, 0.95):
+            curve = [rows[ratio, lost, b].recall for b in range(11)]
+            assert curve == sorted(curve) and 0.4 < curve[0] < 0.65
+        assert rows[0.8, lost, 4].recall > 0.999 and rows[0.9, lost, 5].recall > 0.995 and rows[0.95, lost, 8].recall > 0.985 > 0.9 > rows[0.95, lost, 3].recall
+        assert rows[0.9, 4, 1].recall > rows[0.9, 0, 1].recall  # fewer parts have less to agree on
+
+
+def test_inertia_falls_below_the_central_run(spark):
+    """Means of 20 runs: no iteration is worst, more late messages are slower, and the parts beyond n make the difference."""
+    rows = {(r.late, r.lost, r.eval_on, r.beat): r for r in QUERIES["exp3_kmeans"](spark, MIDDLE).collect()}
+    assert len(rows) == 3 * 2 * 3 * 11
+    pci = lambda late, beat, on="universe", lost=0: rows[late, lost, on, beat].pci
+    for late in (0.8, 0.9, 0.95):
+        assert pci(late, 0) > 10 > pci(late, 5) > pci(late, 10) and rows[late, 0, "universe", 0].better == 0
+    assert pci(0.8, 8) < 0 and pci(0.8, 4) < pci(0.95, 4) and pci(0.8, 10) < pci(0.8, 10, "reference")
+
+
+def test_unrolled_distances_are_those_of_the_loop(spark):
+    points = spark.createDataFrame([(i, i % 3, float(i * 7 % 11), float(i % 5)) for i in range(60)], "point_id int, part_id int, x0 double, x1 double")
+    init = clustering.initial_centroids(points, 4).withColumn("run", F.explode(F.array(F.lit(1), F.lit(2))))
+    fast, slow = (sorted(map(tuple, clustering.assign(points, c, ("run",)).collect())) for c in (clustering.on_driver(init), init))
+    assert fast == slow and len(fast) == 120
+
+
+def test_messages_beyond_the_bound_are_replayed_by_joins(spark):
+    m = heartbeat.deliveries_of_runs(spark, 5, 3, (0.5, 0.8), 2)
+    a, b = (sorted(map(tuple, heartbeat.informed(m, 5, 3, ("ratio", "seed"), most).collect())) for most in (5_000_000, 3))
+    assert a == b and len(a) > 4 * 5 * 4
+    alone = sorted(map(tuple, heartbeat.informed(heartbeat.deliveries(spark, 5, 3, 0.5, "beats1"), 5, 3).collect()))
+    assert alone == sorted(r[2:] for r in a if r[:2] == (0.5, 1))
+
+
+def test_wanted_sets_are_counted_either_way(spark):
+    rows = [(i % 2, [w for w in "abcdef" if (i * 7 + ord(w)) % 3]) for i in range(40)]
+    df = spark.createDataFrame(rows, "part_id int, items array<string>")
+    all_pairs = itemsets.count_itemsets(df, 2)
+    want = sorted(map(tuple, all_pairs.filter("itemset[0] < 'c'").select("part_id", F.concat_ws("", "itemset"), "support").collect()))
+    wanted = all_pairs.select("part_id", "itemset").filter("itemset[0] < 'c'")
+    for most in (1_000_000, 1):
+        assert sorted(map(tuple, itemsets.count_wanted(df, wanted, 2, most).select("part_id", F.concat_ws("", "itemset"), "support").collect())) == want
+    level = spark.createDataFrame([(0, ["a", "b"]), (0, ["a", "c"]), (0, ["b", "c"]), (0, ["b", "d"])], "part_id int, itemset array<string>")
+    assert [r.itemset for r in itemsets.grown(level, 3).collect()] == [["a", "b", "c"]]
+
+
+def hours(spark, rows):
+    return spark.createDataFrame(rows, "event_id long, user_id long, event_type string, h int").selectExpr("event_id", "user_id", "event_type", "timestamp_ntz'2024-01-01 00:00:00' + make_dt_interval(0, h) AS ts").coalesce(1)
+
+
+def test_beats_go_on_after_a_restart(spark, tmp_path):
+    from peerplan.streaming import messages
+
+    schema, out = "event_id long, user_id long, event_type string, ts timestamp_ntz", f"{tmp_path}/beats"
+    for i, rows in enumerate([[(1, 1, "a", 0), (2, 2, "b", 0)], [(3, 1, "a", 1)], [(4, 1, "c", 2)]]):
+        hours(spark, rows).write.parquet(f"{tmp_path}/in/{i}-events.parquet")
+        stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in/*-events.parquet")
+        assert messages.beats_stream(stream, out) == 1  # each call is a new query from the same checkpoint
+    assert {r.event_type: r.n for r in messages.knowledge_after(spark, out).collect()} == {"a": 2, "b": 1, "c": 1}
+
+
+def test_timers_go_on_after_a_restart(spark, tmp_path):
+    from peerplan.streaming import messages
+
+    got = []
+    for i, rows in enumerate([[(1, 1, "a", 0), (2, 2, "a", 0)], [(3, 2, "a", 5)], [(4, 2, "a", 20), (5, 3, "a", 21)]]):
+        hours(spark, rows).write.parquet(f"{tmp_path}/in/{i}-events.parquet")
+        stream = spark.readStream.schema("event_id long, user_id long, event_type string, ts timestamp_ntz").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in/*-events.parquet")
+        told = messages.timeouts(messages.with_event_time(stream), 10 * 3600)
+        q = told.writeStream.foreachBatch(lambda batch, _: got.extend((r.user_id, (r.silent_from.day - 1) * 24 + r.silent_from.hour) for r in batch.collect())).option("checkpointLocation", f"{tmp_path}/state").trigger(availableNow=True).start()
+        q.awaitTermination()
+    assert sorted(got) == [(1, 0), (2, 5)]
 
 
-def test_inertia_falls_with_beats(spark):
-    rows = {(r.late, r.beat): r.pci for r in QUERIES["exp3_kmeans"](spark, SMALL).collect()}
-    assert rows[0.8, 4] < rows[0.8, 0] and rows[0.95, 0] == rows[0.8, 0]
+def test_open_silences_are_suspected(spark):
+    from peerplan.streaming import messages
+
+    events = messages.with_event_time(hours(spark, [(1, 1, "a", 0), (2, 2, "a", 0), (3, 2, "a", 30), (4, 3, "a", 25)]))
+    got = {(r.user_id, r.until is None) for r in messages.suspects(events, "10 HOURS").collect()}
+    assert got == {(1, True), (2, False)}
 
 
 def test_stop_rules_run_on_all_points(spark, monkeypatch):
