@@ -48,15 +48,15 @@ def collect_stream(events: DataFrame, parts: int, per_part: int) -> DataFrame:
 
     def first(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         have = list(state.get[0]) if state.exists else []
-        new = []
+        # A micro-batch may come in several frames, of which the first messages of each peer are enough.
+        known, firsts = set(have), pd.Series(dtype="datetime64[us]")
         for pdf in batches:
-            for peer in pdf.sort_values(["at", "user_id"]).user_id:
-                if len(have) >= per_part:
-                    break
-                if peer not in have:
-                    have.append(int(peer))
-                    new.append((int(key[0]), int(peer), len(have)))
-        state.update((have,))
+            if len(have) < per_part:
+                own = pdf[~pdf.user_id.isin(known)].groupby("user_id")["at"].min()
+                firsts = own if firsts.empty else pd.concat([firsts, own]).groupby(level=0).min()
+        came = firsts.rename("at").rename_axis("user_id").reset_index().sort_values(["at", "user_id"]).user_id[: per_part - len(have)]
+        new = [(int(key[0]), int(peer), len(have) + i) for i, peer in enumerate(came, 1)]
+        state.update(([*have, *map(int, came)],))
         yield pd.DataFrame(new, columns=["part_id", "peer_id", "turn"])
 
     keyed = events.select(part_of(F.col("user_id"), parts).alias("part_id"), "user_id", "at")
@@ -77,14 +77,18 @@ def first_copies(events: DataFrame, lateness: str) -> DataFrame:
 
 
 def beats_stream(events: DataFrame, out: str) -> int:
-    """Each micro-batch is a beat: its counts are merged into the knowledge table. Returns the number of beats."""
+    """Each micro-batch is a beat: its counts are merged into the knowledge table. Returns the number of beats.
+
+    The knowledge before a beat is the stored table of the beat before, by its number, so a stream that is started
+    again from its checkpoint goes on with what it knew, and a beat that is run twice gives the same table.
+    """
     spark, beats = events.sparkSession, []
 
     def beat(batch: DataFrame, i: int) -> None:
         new = batch.groupBy("event_type").agg(F.count("*").alias("n"))
-        if beats:
-            new = new.unionByName(spark.read.parquet(f"{out}/{beats[-1]:09d}")).groupBy("event_type").agg(F.sum("n").alias("n"))
-        new.write.mode("overwrite").parquet(f"{out}/{i:09d}")
+        if i:
+            new = new.unionByName(spark.read.schema(new.schema).parquet(f"{out}/beat={i - 1}")).groupBy("event_type").agg(F.sum("n").alias("n"))
+        new.write.mode("overwrite").parquet(f"{out}/beat={i}")
         beats.append(i)
 
     q = events.writeStream.foreachBatch(beat).option("checkpointLocation", f"{out}-state").trigger(availableNow=True).start()
@@ -92,14 +96,22 @@ def beats_stream(events: DataFrame, out: str) -> int:
     return len(beats)
 
 
+def knowledge_after(spark: SparkSession, out: str) -> DataFrame:
+    """The knowledge table of the last beat."""
+    known = spark.read.parquet(out)
+    return known.join(F.broadcast(known.agg(F.max("beat").alias("beat"))), "beat").drop("beat")
+
+
 def suspects(events: DataFrame, quiet: str) -> DataFrame:
-    """(user_id, silent_from, until): gaps between a peer's messages longer than ``quiet``, as a batch over the log, of
-    peers that came back; ``timeouts`` also has those that did not."""
+    """(user_id, silent_from, until): gaps between a peer's messages longer than ``quiet``, as a batch over the log.
+
+    A last silence that the end of the log leaves open has no ``until``.
+    """
     from pyspark.sql import Window as W
 
     w = W.partitionBy("user_id").orderBy("at", "event_id")
-    gap = events.select("user_id", "at", F.lead("at").over(w).alias("until"))
-    return gap.filter(F.col("until") > F.col("at") + F.expr(f"INTERVAL {quiet}")).select("user_id", F.col("at").cast("timestamp_ntz").alias("silent_from"), F.col("until").cast("timestamp_ntz").alias("until"))
+    gap = events.select("user_id", "at", F.lead("at").over(w).alias("until")).join(F.broadcast(events.agg(F.max("at").alias("end"))))
+    return gap.filter(F.coalesce("until", "end") > F.col("at") + F.expr(f"INTERVAL {quiet}")).select("user_id", F.col("at").cast("timestamp_ntz").alias("silent_from"), F.col("until").cast("timestamp_ntz").alias("until"))
 
 
 def timeouts(events: DataFrame, quiet_s: int) -> DataFrame:

@@ -54,9 +54,7 @@ def win_session(spark, sf_dir):
 def stream_beats(spark, sf_dir):
     out = f"{shared_folder(spark)}/beats-{uuid.uuid4().hex}"
     S.beats_stream(S.event_stream(spark, sf_dir), out)
-    last = spark.read.option("recursiveFileLookup", "true").parquet(out).inputFiles()
-    newest = max(p.rsplit("/", 2)[1] for p in last)
-    return spark.read.parquet(f"{out}/{newest}")
+    return S.knowledge_after(spark, out)
 
 
 @query("SELECT count(*) AS n FROM events")
@@ -67,7 +65,7 @@ def stream_dedup(spark, sf_dir):
     return S.run_to_table(S.first_copies(twice, "1 hour").select("event_id")).agg(F.count("*").alias("n"))
 
 
-@query("SELECT user_id, ts AS silent_from, u AS until FROM (SELECT user_id, ts, lead(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS u FROM events) WHERE u > ts + INTERVAL 12 HOUR")
+@query("SELECT user_id, ts AS silent_from, u AS until FROM (SELECT user_id, ts, lead(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS u FROM events) WHERE coalesce(u, (SELECT max(ts) FROM events)) > ts + INTERVAL 12 HOUR")
 def stream_suspect(spark, sf_dir):
     return S.suspects(_batch(spark, sf_dir), "12 HOURS")
 
