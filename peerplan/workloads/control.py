@@ -164,15 +164,15 @@ def latency_moments(spark, sf_dir):
 
 
 def _stats_sql(p: network.NetworkProfile) -> str:
-    return f"SELECT '{p.name}' AS profile, count(*) AS messages, round(avg(x), 2) AS mean_s, round(stddev_pop(x) / avg(x), 4) AS rsd FROM (SELECT {network.latency_sql(p, repr('stats'), 'c_custkey')} AS x FROM customer WHERE c_custkey < {p.peers})"
+    return f"SELECT '{p.name}' AS profile, count(*) AS messages, round(avg(x), 2) AS mean_s, round(stddev_pop(x) / avg(x), 4) AS rsd FROM (SELECT {network.latency_sql(p, repr('stats'), 'c_custkey')} AS x FROM customer)"
 
 
 @query(" UNION ALL ".join(map(_stats_sql, network.PROFILES)))
 def latency_stats(spark, sf_dir):
-    """One message from every peer of each setting."""
+    """One message from every customer in each setting."""
     out = None
     for p in network.PROFILES:
-        x = Tables(spark, sf_dir).customer.filter(F.col("c_custkey") < p.peers).select(network.latency(p, "stats", F.col("c_custkey")).alias("x"))
+        x = Tables(spark, sf_dir).customer.select(network.latency(p, "stats", F.col("c_custkey")).alias("x"))
         row = x.agg(F.count("*").alias("messages"), F.round(F.avg("x"), 2).alias("mean_s"), F.round(F.stddev_pop("x") / F.avg("x"), 4).alias("rsd")).select(F.lit(p.name).alias("profile"), "messages", "mean_s", "rsd")
         out = row if out is None else out.unionByName(row)
     return out

@@ -9,6 +9,7 @@ from peerplan.operators import network
 from peerplan.operators.snapshot import take_snapshot
 from peerplan.operators.statistics import central
 from peerplan.plans import calibrate, reshape
+from peerplan.sources.sinks import checkpointed
 from peerplan.sources.tables import EVENTS_SQL, Tables, crowd_events
 from peerplan.workloads.control import path_sql
 from peerplan.workloads.registry import query
@@ -73,26 +74,30 @@ def exp1_grid(spark, sf_dir):
     return b.join(m, ["p_f", "p_s", "n", "v"], "left").select("p_f", "p_s", "n", "v", "b", "m", F.round(F.col("m") / F.col("n"), 6).alias("m_over_n"))
 
 
-_SIM = [(0.05, 1), (0.05, 3), (0.10, 3), (0.15, 3), (0.15, 6)]
+def simulated_points() -> list[tuple[float, float, int, int]]:
+    """(p_f, p_s, v, m): the calibrated surplus at every point of the grid."""
+    return [(f, s, v, calibrate.calibrate_surplus(10, calibrate.part_loss(f, v), s)) for f in calibrate.GRID_P_F for s in calibrate.GRID_P_S for v in calibrate.GRID_V]
 
 
-def simulated_points() -> list[tuple[float, int, int]]:
-    return [(p, v, calibrate.calibrate_surplus(10, calibrate.part_loss(p, v), 0.99)) for p, v in _SIM]
+_POINTS_SQL = ", ".join(f"(CAST({f} AS DOUBLE), CAST({s} AS DOUBLE), {v}, {m}, {threshold(f)})" for f, s, v, m in simulated_points())
 
 
-_POINTS_SQL = ", ".join(f"(CAST({p} AS DOUBLE), {v}, {m}, {threshold(p)})" for p, v, m in simulated_points())
-
-
-@query(f"""WITH pts(p_f, v, m, thr) AS (VALUES {_POINTS_SQL}),
-ops AS (SELECT p_f, v, m, t, p, bool_or({h48_sql("'sim'", "p_f * 100", "v", "t", "p", "s")} < thr) AS gone FROM (SELECT CAST(round(p_f * 100) AS INTEGER) AS c, * FROM pts), range(300) AS a(t), range(110) AS b(p), range(8) AS d(s) WHERE p < 10 + m AND s <= v GROUP BY ALL)
-SELECT p_f, v, m, round(avg(CASE WHEN n >= 10 THEN 1.0 ELSE 0.0 END), 6) AS success FROM (SELECT p_f, v, m, t, count(*) FILTER (NOT gone) AS n FROM ops GROUP BY ALL) GROUP BY ALL""".replace("p_f * 100\"", "c").replace("p_f * 100,", "c,"))
+@query(f"""WITH pts(p_f, p_s, v, m, thr) AS (VALUES {_POINTS_SQL}),
+draws AS (SELECT c, p_f, v, t, p, bool_or({h48_sql("'sim'", "c", "v", "t", "p", "s")} < thr) AS gone FROM (SELECT CAST(round(p_f * 100) AS INTEGER) AS c, p_f, v, max(m) AS most, any_value(thr) AS thr FROM pts GROUP BY p_f, v), range(300) AS a(t), range(160) AS b(p), range(11) AS d(s) WHERE p < 10 + most AND s <= v GROUP BY ALL),
+trials AS (SELECT x.p_f, x.p_s, x.v, x.m, d.t, count(*) FILTER (NOT gone) AS n FROM pts x JOIN draws d ON d.p_f = x.p_f AND d.v = x.v AND d.p < 10 + x.m GROUP BY ALL)
+SELECT p_f, p_s, CAST(v AS INTEGER) AS v, CAST(m AS INTEGER) AS m, round(avg(CASE WHEN n >= 10 THEN 1.0 ELSE 0.0 END), 6) AS success FROM trials GROUP BY ALL""")
 def exp1_simulated(spark, sf_dir):
-    """300 hash-seeded trials at calibrated points; all trials of all points are one job."""
-    pts = spark.createDataFrame([(p, round(p * 100), v, m, threshold(p)) for p, v, m in simulated_points()], "p_f double, c int, v int, m int, thr bigint")
-    ops = pts.withColumn("t", F.explode(F.sequence(F.lit(0), F.lit(299)))).withColumn("p", F.explode(F.sequence(F.lit(0), 9 + F.col("m"))))
+    """300 hash-seeded trials at every point of the grid; all trials of all points are one job.
+
+    A point's parts are drawn once for the largest surplus that its targets ask for; a smaller one takes the first of them.
+    """
+    pts = spark.createDataFrame([(f, round(f * 100), s, v, m, threshold(f)) for f, s, v, m in simulated_points()], "p_f double, c int, p_s double, v int, m int, thr bigint")
+    largest = pts.groupBy("p_f", "c", "v", "thr").agg(F.max("m").alias("most"), F.collect_list(F.struct("p_s", "m")).alias("tried"))
+    ops = largest.withColumn("t", F.explode(F.sequence(F.lit(0), F.lit(299)))).repartition("p_f", "v", "t").withColumn("p", F.explode(F.sequence(F.lit(0), 9 + F.col("most"))))
     gone = F.exists(F.sequence(F.lit(0), F.col("v")), lambda s: h48("sim", F.col("c"), F.col("v"), F.col("t"), F.col("p"), s) < F.col("thr"))
-    alive = ops.groupBy("p_f", "v", "m", "t").agg(F.count_if(~gone).alias("n"))
-    return alive.groupBy("p_f", "v", "m").agg(F.round(F.avg((F.col("n") >= 10).cast("double")), 6).alias("success"))
+    each = ops.withColumn("alive", ~gone).withColumn("x", F.explode("tried")).filter(F.col("p") < 10 + F.col("x.m"))
+    alive = each.groupBy("p_f", "x.p_s", "v", "x.m", "t").agg(F.count_if("alive").alias("n"))
+    return alive.groupBy("p_f", "p_s", "v", "m").agg(F.round(F.avg((F.col("n") >= 10).cast("double")), 6).alias("success"))
 
 
 ALPHAS = (1, 2, 3, 4, 5, 6, 8, 12, 16)
@@ -121,16 +126,17 @@ def exp2_success(spark, sf_dir):
     return success(spark)
 
 
-@query()
+@query(f"WITH s AS ({' UNION ALL '.join(map(_success_sql, network.PROFILES))}), means(profile, mean) AS (VALUES {', '.join(f'({p.name!r}, CAST({p.mean_s} AS DOUBLE))' for p in network.PROFILES)}) SELECT profile, m, min(alpha) AS alpha, min(alpha) * any_value(mean) AS seconds FROM s JOIN means USING (profile) WHERE success >= 0.99 GROUP BY profile, m")
 def exp2_deadline(spark, sf_dir):
+    reached = checkpointed(success(spark))
     out = None
     for p in network.PROFILES:
-        got = network.recommend_deadline(success(spark).filter(F.col("profile") == p.name), 0.99, p)
+        got = network.recommend_deadline(reached.filter(F.col("profile") == p.name), 0.99, p)
         out = got if out is None else out.unionByName(got)
     return out
 
 
-@query("SELECT * FROM (VALUES ('home_care', 4, CAST(108452.0 AS DOUBLE), CAST(1.26 AS DOUBLE)), ('mall', 4, CAST(7744.0 AS DOUBLE), CAST(0.09 AS DOUBLE))) AS t(profile, hops, least_s, days)")
+@query(f"SELECT profile, 4 AS hops, 4 * mean AS least_s, round(4 * mean / 86400, 2) AS days FROM (VALUES {', '.join(f'({p.name!r}, CAST({p.mean_s} AS DOUBLE))' for p in network.PROFILES)}) AS t(profile, mean)")
 def deadline_rule(spark, sf_dir):
     """The rule of thumb: more than the mean latency times the hops."""
     return spark.createDataFrame([(p.name, 4, 4 * p.mean_s, round(4 * p.mean_s / 86400, 2)) for p in network.PROFILES], "profile string, hops int, least_s double, days double")

@@ -120,9 +120,9 @@ def join_left(spark, sf_dir):
     return t.customer.join(_busy(t), F.col("c_custkey") == F.col("o_custkey"), "left").select("c_custkey", F.coalesce("n", F.lit(0).cast("bigint")).alias("n"))
 
 
-@query("SELECT a.k AS a, b.k AS b FROM (SELECT c_custkey AS k FROM customer WHERE c_custkey < 60) a FULL JOIN (SELECT c_custkey + 30 AS k FROM customer WHERE c_custkey < 60) b ON a.k = b.k")
+@query("SELECT a.k AS a, b.k AS b FROM (SELECT c_custkey AS k FROM customer) a FULL JOIN (SELECT c_custkey + 30 AS k FROM customer) b ON a.k = b.k")
 def join_full(spark, sf_dir):
-    c = Tables(spark, sf_dir).customer.filter("c_custkey < 60")
+    c = Tables(spark, sf_dir).customer
     a, b = c.select(F.col("c_custkey").alias("a")), c.select((F.col("c_custkey") + 30).alias("b"))
     return a.join(b, F.col("a") == F.col("b"), "full")
 
@@ -189,11 +189,11 @@ def join_self(spark, sf_dir):
     return a.join(b, "s_nationkey").filter("a < b").select("a", "b")
 
 
-@query("SELECT o_custkey, o_orderkey FROM (SELECT o_custkey, o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS r FROM orders WHERE o_custkey IN (SELECT c_custkey FROM customer WHERE c_nationkey = 7)) WHERE r <= 2")
+@query("SELECT o_custkey, o_orderkey FROM (SELECT o_custkey, o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS r FROM orders WHERE o_custkey IN (SELECT c_custkey FROM customer)) WHERE r <= 2")
 def join_lateral(spark, sf_dir):
-    """Two dearest orders of each customer of a nation, through LATERAL over its own folder."""
+    """Two dearest orders of each customer, through LATERAL over its own folder."""
     t = Tables(spark, sf_dir)
-    t.customer.filter("c_nationkey = 7").join(t.orders, F.col("c_custkey") == F.col("o_custkey")).groupBy("c_custkey").agg(F.collect_list(F.struct("o_totalprice", "o_orderkey")).alias("own")).createOrReplaceTempView("peerplan_folders")
+    t.customer.join(t.orders, F.col("c_custkey") == F.col("o_custkey")).groupBy("c_custkey").agg(F.collect_list(F.struct("o_totalprice", "o_orderkey")).alias("own")).createOrReplaceTempView("peerplan_folders")
     return spark.sql("SELECT c_custkey AS o_custkey, x.o_orderkey FROM peerplan_folders, LATERAL (SELECT o.o_orderkey FROM (SELECT explode(own) AS o) ORDER BY o.o_totalprice DESC, o.o_orderkey LIMIT 2) AS x")
 
 

@@ -362,25 +362,59 @@ def exposure_run(spark, sf_dir):
     return exposure.measured_exposure(backup.choose_ranks(spark, N, V, 2, LOSS / 2, "run"), q.snapshot.cardinality // N, N, M)
 
 
-@query()
+_TEXT = "three statistics of the consenting cohort"
+#: duties (turn, peer_id): the peers of a query's chain of points, each where it stands first.
+DUTIES_SQL = f""", chain(step, point) AS (SELECT 0, sha256('{_TEXT}') UNION ALL SELECT step + 1, sha256(point) FROM chain WHERE step < 400),
+ring AS (SELECT peer_id, sha256(CAST(peer_id AS VARCHAR)) AS ring_key FROM persons),
+met AS (SELECT step, coalesce((SELECT arg_min(peer_id, ring_key) FROM ring WHERE ring_key > point), (SELECT arg_min(peer_id, ring_key) FROM ring)) AS peer_id FROM chain),
+duties AS (SELECT peer_id, row_number() OVER (ORDER BY min(step)) AS turn FROM met GROUP BY peer_id)"""
+
+
+def sights_sql(parts: int, b: int, share: float) -> str:
+    """(op_id, role, part_id, rank, bad) of a plan's collectors and workers on the ring."""
+    tag = "CASE WHEN r > 0 THEN '#' || r ELSE '' END"
+    ops = f"SELECT 'collector-' || p || {tag} AS op_id, 'collector' AS role, p AS part_id, r AS rank FROM range({parts}) AS a(p), range({b + 1}) AS c(r) UNION ALL SELECT 'worker-' || p || '-' || s || {tag}, 'worker', p, r FROM range({parts}) AS a(p), range({V}) AS b(s), range({b + 1}) AS c(r)"
+    return f"SELECT op_id, role, part_id, rank, {h48_sql(repr('compromised'), 'peer_id')} < {threshold(share)} AS bad FROM (SELECT *, row_number() OVER (ORDER BY op_id) AS turn FROM ({ops})) JOIN duties USING (turn)"
+
+
+def _row_sql(name: str, sights: str) -> str:
+    return f"SELECT '{name}' AS strategy, count(*) AS operators, CAST(count(*) FILTER (role = 'collector') * each AS BIGINT) AS tuples, (SELECT max(n) FROM (SELECT count(*) AS n FROM ({sights}) WHERE role = 'collector' GROUP BY part_id)) AS most_per_person, CAST(count(*) FILTER (bad) * each AS BIGINT) AS bad_tuples FROM ({sights}), (SELECT {CARDINALITY_SQL} // {N} AS each) GROUP BY each"
+
+
+def _compare_sql() -> str:
+    worked = f"SELECT s.* FROM ({sights_sql(N, 2, 0.01)}) s JOIN chosen c ON c.op = regexp_replace(s.op_id, '#.*$', '') WHERE s.rank < c.activated"
+    rows = [("none", sights_sql(N, 0, 0.01)), ("backup", worked), ("surplus", sights_sql(PARTS, 0, 0.01))]
+    return COHORT_SQL.replace("WITH ", "WITH RECURSIVE ", 1) + DUTIES_SQL + ranks_sql(2, "default", LOSS / 2) + " " + " UNION ALL ".join(_row_sql(*r) for r in rows)
+
+
+@query(_compare_sql())
 def exposure_compare(spark, sf_dir):
     """Strategies beside each other, with 1 % of the peers compromised."""
     return exposure.compare(spark, survey(spark, sf_dir), N, V, 2, M, LOSS / 2)
 
 
-@query()
+@query(COHORT_SQL.replace("WITH ", "WITH RECURSIVE ", 1) + DUTIES_SQL + parts_sql(PARTS) + f", seen AS ({sights_sql(PARTS, 0, 0.05)}) SELECT (SELECT count(*) FROM seen) AS operators, (SELECT count(*) FROM seen WHERE bad) AS bad_operators, CAST((SELECT count(*) FROM seen WHERE bad) * ({CARDINALITY_SQL} // {N}) AS BIGINT) AS leaked_tuples, (SELECT count(DISTINCT peer_id) FROM placed WHERE part_id IN (SELECT part_id FROM seen WHERE bad)) AS leaked_people")
 def leakage(spark, sf_dir):
     q = survey(spark, sf_dir)
     return exposure.leakage(spark, q, surplus.run_surplus(q, N, M, P_F, lost_parts=[]).collected, N, V, M)
 
 
-@query()
+@query(f"""WITH attrs(stat, attr) AS (VALUES ('by_segment', 'segment'), ('by_segment', 'balance'), ('by_priority', 'priority'), ('by_priority', 'total'), ('by_place', 'region'), ('by_place', 'status'), ('by_place', 'total')),
+slices(slicing, slice, stat) AS (SELECT 'one_worker', 0, stat FROM (SELECT DISTINCT stat FROM attrs) UNION ALL SELECT 'separated', CASE WHEN stat = 'by_segment' THEN 1 ELSE 0 END, stat FROM (SELECT DISTINCT stat FROM attrs)),
+forbidden(f, attr) AS (VALUES ('region,segment', 'region'), ('region,segment', 'segment'), ('balance,status', 'balance'), ('balance,status', 'status')),
+seen AS (SELECT DISTINCT slicing, slice, attr FROM slices JOIN attrs USING (stat)),
+hit AS (SELECT slicing, f, count(*) AS k FROM (SELECT slicing, slice, f FROM seen JOIN forbidden USING (attr) GROUP BY ALL HAVING count(*) = 2) GROUP BY ALL)
+SELECT slicing, f AS forbidden, CAST(n AS INTEGER) AS slices, CAST(coalesce(k, 0) * {CARDINALITY_SQL} AS BIGINT) AS exposed FROM (SELECT slicing, n, f FROM (SELECT slicing, count(DISTINCT slice) AS n FROM slices GROUP BY 1), (SELECT DISTINCT f FROM forbidden)) LEFT JOIN hit USING (slicing, f)""")
 def co_exposure(spark, sf_dir):
     q = survey(spark, sf_dir)
     return exposure.co_exposure(spark, {s.name: set(s.attributes) for s in q.stats}, [{"segment", "region"}, {"balance", "status"}], q.snapshot.cardinality)
 
 
-@query()
+@query("""WITH RECURSIVE chain(q, step, point) AS (SELECT q, 0, sha256('query ' || q) FROM range(50) AS t(q) UNION ALL SELECT q, step + 1, sha256(point) FROM chain WHERE step < 40),
+ring AS (SELECT c_custkey AS peer_id, sha256(CAST(c_custkey AS VARCHAR)) AS ring_key FROM customer),
+met AS (SELECT coalesce((SELECT arg_min(peer_id, ring_key) FROM ring WHERE ring_key > point), (SELECT arg_min(peer_id, ring_key) FROM ring)) AS peer_id FROM chain),
+busy AS (SELECT peer_id, count(*) AS n FROM met GROUP BY 1), all_peers AS (SELECT count(*) AS peers, 2050.0::DOUBLE / count(*) AS mean FROM customer)
+SELECT CAST(2050 AS INTEGER) AS assignments, peers, max(n) AS most, round((sum(pow(n - mean, 2)) + (peers - count(*)) * mean * mean) / mean / peers, 4) AS chi2_per_peer FROM busy, all_peers GROUP BY peers, mean""")
 def liability_balance(spark, sf_dir):
     return exposure.assignment_balance(Tables(spark, sf_dir).customer.select(F.col("c_custkey").alias("peer_id")), queries=50, operators=41)
 

@@ -8,7 +8,7 @@ from peerplan.workloads import QUERIES, SQL
 from tests.conftest import SMALL, canonical
 
 # Their values are checked in other tests; here they are only slow.
-LONG = {"exp3_kmeans", "exp3_apriori", "heartbeat_stop_rules", "exp2_deadline"}
+LONG = {"exp3_kmeans", "exp3_apriori", "heartbeat_stop_rules"}
 
 
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - LONG))
