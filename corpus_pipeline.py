@@ -22,24 +22,36 @@ from peerplan.llm.queries import PIECES, held_out
 NEAR = jaccard_join.JaccardJoin(num=80, den=100, width=5)
 
 
+def _whole_texts(spark: SparkSession, rows: int = 1000) -> None:
+    """Rows here are whole texts, and a stage's result is written by its caller: from now on, batches for Python are small in this session."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= rows:
+        spark.conf.set(name, str(rows))
+
+
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    _whole_texts(spark)
     model = language.train_language_model(docs.select("doc_id", "text", "lang"), F.coalesce(~held_out(F.col("doc_id")), F.lit(False)))
     return language.keep_known(docs, model, "text")
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    _whole_texts(spark)
     return jaccard_join.keep_one_of_each(docs, how=NEAR)
 
 
 def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    _whole_texts(spark)
     return decontaminate.drop_contaminated(docs, table(spark, sf_dir, "benchmark").select("item_id", "text"))
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    _whole_texts(spark)
     return pii.redact(docs)
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    _whole_texts(spark)
     model = sentencepiece_scan.PieceModel.from_file(PIECES)
     encoded = sentencepiece_scan.encode_documents(docs.select("doc_id", "text"), model)
     return encoded.select("doc_id", "chunk", F.size("ids").alias("n_tokens"), "ids")

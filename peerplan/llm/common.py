@@ -53,13 +53,13 @@ def small_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
         spark.conf.set(name, before)
 
 
-def stash(df: DataFrame, name: str) -> DataFrame:
+def stash(df: DataFrame, name: str, batch_rows: int = 1000) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back.
 
     Cuts the lineage with files that outlive any executor, so a lost executor never costs the work before it.
     """
     path = f"{own_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
-    with small_batches(df.sparkSession):
+    with small_batches(df.sparkSession, batch_rows):
         df.write.parquet(path)
     kept = df.sparkSession.read.schema(df.schema).parquet(path)
     kept._stashed = path

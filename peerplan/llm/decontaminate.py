@@ -1,7 +1,7 @@
 """Benchmark decontamination: a document-partitioned positional inverted index, searched rarest term first.
 
 The index is a table of *segments*. A segment holds some documents (their ids and word counts) and, for every term
-in them, the ascending positions of that term in the segment's word sequence; documents are kept apart by a gap, so no
+in them (packed into one value each: terms, counts, positions), the ascending positions of that term in the segment's word sequence; documents are kept apart by a gap, so no
 phrase runs from one into the next. Segments are built where the documents lie, without a shuffle, bounded by a number
 of words, and each is searched on its own, as search clusters do: the test items go to the segments, never the other
 way round. The index knows nothing of the test items, so one that is stored serves any number of test sets whose
@@ -28,12 +28,12 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from peerplan.llm.common import join_small, stash
+from peerplan.llm.common import join_small, small_batches, stash
 
 #: Word bytes are 0-9, a-z (A-Z after lower-casing) and everything beyond ASCII; all others part words.
 _WORDS = bytes(i if 48 <= i < 58 or 97 <= i < 123 or i >= 128 else i + 32 if 65 <= i < 91 else 32 for i in range(256))
-SEGMENT_SCHEMA = "gap int, doc_ids array<bigint>, n_words array<int>, terms array<binary>, counts array<int>, postings binary"
-_SEGMENT_TYPES = [pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.binary()), pa.list_(pa.int32()), pa.binary()]
+SEGMENT_SCHEMA = "gap int, doc_ids array<bigint>, n_words array<int>, terms binary, counts binary, postings binary"
+_SEGMENT_TYPES = [pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.binary(), pa.binary(), pa.binary()]
 _SEGMENT_NAMES = ["gap", "doc_ids", "n_words", "terms", "counts", "postings"]
 
 
@@ -82,7 +82,7 @@ def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         def flush() -> pa.RecordBatch:
             code, start = np.concatenate(codes), np.concatenate(starts)
             postings = start[np.argsort(code, kind="stable")].astype("<i4").tobytes()
-            row = (gap, doc_ids, counts, list(terms), np.bincount(code, minlength=len(terms)).astype(np.int32), postings)
+            row = (gap, doc_ids, counts, b" ".join(terms), np.bincount(code, minlength=len(terms)).astype("<i4").tobytes(), postings)
             return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, _SEGMENT_TYPES, strict=True)], names=_SEGMENT_NAMES)
 
         for batch in batches:
@@ -102,10 +102,18 @@ def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(segments, SEGMENT_SCHEMA)
 
 
+def _terms(batch: pa.RecordBatch, i: int) -> pa.Array:
+    raw = batch.column("terms")[i].as_py()
+    return pa.array(raw.split(b" ") if raw else [], pa.binary())
+
+
+def _counts(batch: pa.RecordBatch, i: int) -> np.ndarray:
+    return np.frombuffer(batch.column("counts")[i].as_py(), "<i4")
+
+
 def _lists(batch: pa.RecordBatch, i: int, terms: pa.Array) -> dict[bytes, np.ndarray]:
     """Positions of those of the terms that the segment holds."""
-    at = pc.index_in(terms, value_set=batch.column("terms")[i].values)
-    counts = batch.column("counts")[i].values.to_numpy()
+    at, counts = pc.index_in(terms, value_set=_terms(batch, i)), _counts(batch, i)
     ends, postings = np.cumsum(counts, dtype=np.int64), np.frombuffer(batch.column("postings")[i].as_py(), "<i4")
     return {terms[k].as_py(): postings[ends[x] - counts[x] : ends[x]].astype(np.int64) for k, x in enumerate(at.to_pylist()) if x is not None}
 
@@ -136,14 +144,15 @@ def by_rarest_term(index: DataFrame, phrases: Phrases) -> dict[bytes, list[tuple
         total = np.zeros(len(terms), np.int64)
         for batch in batches:
             for i in range(batch.num_rows):
-                at = pc.index_in(terms, value_set=batch.column("terms")[i].values)
+                at = pc.index_in(terms, value_set=_terms(batch, i))
                 own = np.flatnonzero(at.is_valid().to_numpy(zero_copy_only=False))
-                total[own] += batch.column("counts")[i].values.to_numpy()[at.drop_null().to_numpy()]
+                total[own] += _counts(batch, i)[at.drop_null().to_numpy()]
         own = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([terms.take(pa.array(own)), pa.array(total[own])], names=["term", "n"])
 
     lists = index.select("terms", "counts").mapInArrow(counted, "term binary, n bigint")
-    counts = {bytes(r.term): r.n for r in lists.groupBy("term").agg(F.sum("n").alias("n")).collect()}  # at most the test set's terms
+    with small_batches(index.sparkSession, 2):  # rows are segments
+        counts = {bytes(r.term): r.n for r in lists.groupBy("term").agg(F.sum("n").alias("n")).collect()}  # at most the test set's terms
     filed: dict[bytes, list[tuple[bytes, ...]]] = {}
     for w in phrases.windows:
         if all(t in counts for t in w):
@@ -209,5 +218,5 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, *, text_col: str =
     """``docs`` without the rows whose text holds a window of a test item. The verdict is the text's, so it is met by its hash."""
     keyed = docs.select(F.xxhash64(F.col(text_col)).alias("key"), F.col(text_col))
     found = find_contamination(keyed, benchmark, id_col="key", text_col=text_col, item_col=item_col, item_text_col=item_text_col, window=window)
-    bad = stash(found.filter("n_hit > 0").select(F.col("doc_id").alias("_bad")).distinct(), "contaminated")
+    bad = stash(found.filter("n_hit > 0").select(F.col("doc_id").alias("_bad")).distinct(), "contaminated", batch_rows=2)
     return join_small(docs, bad, F.xxhash64(F.col(text_col)) == F.col("_bad"), "left_anti")

@@ -220,3 +220,15 @@ def test_packed_slots_and_the_most_frequent_word():
     assert [r.tolist() for r in back.each(range(5))] == [r.tolist() for r in rows]
     few, many = (set(quality.content_features(f"a b c {x}")) for x in ("d e f g h i", "z z z z z z"))
     assert quality._level(4, 6 / 9) in many and quality._level(4, 1 / 9) in few
+
+
+def test_a_token_of_all_documents_is_one_entry_a_batch(spark):
+    """What the token stage sends and counts doesn't grow with the documents that share a token."""
+    from peerplan.llm.jaccard_join import _WIRE, _send
+
+    rows = spark.range(60_000).select(F.col("id").alias("uid"), F.col("id").alias("doc_id"), F.concat(F.lit("the same line "), "id").alias("text")).coalesce(2)
+    sent = rows.mapInArrow(_send(jaccard_join.JaccardJoin(batch_tokens=8_000), 10), _WIRE)
+    got = sent.agg(F.sum(F.when(F.col("part") >= 0, F.length("tokens") / 5)).alias("entries"), F.count_if(F.col("part") < 0).alias("batches")).first()
+    assert got.batches >= 4 and got.entries == 60_000 + got.batches  # one shingle of each document, and the common one
+    found = jaccard_join.jaccard_components(rows.select("doc_id", "text").limit(3000), how=jaccard_join.JaccardJoin(num=50, batch_tokens=700)).collect()
+    assert len(found) == 3000 and all(r.component_id == r.doc_id and r.n_shingles == 2 for r in found)
