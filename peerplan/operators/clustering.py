@@ -46,13 +46,19 @@ def assign(points: DataFrame, centroids: DataFrame, keys: tuple[str, ...] = ("pa
     Keys that the points lack tell runs apart: every run's centroids meet all points.
     """
     xs, runs, on = dimensions(points), [k for k in keys if k not in points.columns], [k for k in keys if k in points.columns]
-    names = sorted({r.cluster for r in centroids._rows}) if hasattr(centroids, "_rows") else []
-    if not 0 < len(names) <= UNROLLED or centroids.count() % len(names):
+    rows = getattr(centroids, "_rows", [])
+    names = sorted({r.cluster for r in rows})
+    if not 0 < len(names) <= UNROLLED or len(rows) % len(names):
         packed = F.broadcast(_packed(centroids, xs, list(keys)))
         joined = points.join(packed, on) if on else points.join(packed)
         return joined.select("*", _nearest(xs).alias("_n")).select(*points.columns, *runs, F.col("_n.cluster").alias("cluster"), F.col("_n.d").alias("d2"))
     # A few clusters known by number: their coordinates are columns, and the distances plain code.
-    wide = centroids.groupBy(*keys).agg(*[F.max(F.when(F.col("cluster") == c, F.col(x))).alias(f"_{c}{x}") for c in names for x in xs])
+    own: dict[tuple, dict] = {}
+    for r in rows:
+        own.setdefault(tuple(tuple(r[k]) if isinstance(r[k], list) else r[k] for k in keys), {}).update({(r.cluster, x): r[x] for x in xs})
+    kinds = dict(centroids.dtypes)
+    schema = ", ".join([f"`{k}` {kinds[k]}" for k in keys] + [f"`_{c}{x}` double" for c in names for x in xs])
+    wide = centroids.sparkSession.createDataFrame([(*map(_listed, key), *[float(at[c, x]) for c in names for x in xs]) for key, at in own.items()], schema)
     joined = points.join(F.broadcast(wide), on) if on else points.join(F.broadcast(wide))
     far = joined.select(*points.columns, *runs, *[sum((_square(x, c) for x in xs[1:]), _square(xs[0], c)).alias(f"_d{c}") for c in names])
     near = far.withColumn("d2", F.least(*[F.col(f"_d{c}") for c in names]) if len(names) > 1 else F.col(f"_d{names[0]}"))
@@ -65,6 +71,10 @@ def assign(points: DataFrame, centroids: DataFrame, keys: tuple[str, ...] = ("pa
 UNROLLED = 32
 
 
+def _listed(key):
+    return list(key) if isinstance(key, tuple) else key
+
+
 def _square(x: str, cluster: int) -> Column:
     gap = F.col(x) - F.col(f"_{cluster}{x}")
     return gap * gap
