@@ -88,8 +88,9 @@ def brute_bootstrap(texts, support=3, confidence=0.7, rounds=3, cue=0.01):
             if regex.search(r"[\p{L}\p{N}]", m[0]):
                 own = patterns([u[0] for u in units[max(0, i - 3) : i]], units[i + 1][0] if i + 1 < len(units) else None, bare_of(m[0]))
                 places[n, i] = (bare_of(m[0]).lower(), own)
-                if i and n in likely:
-                    behind_cue[units[i - 1][0].lower()] = behind_cue.get(units[i - 1][0].lower(), 0) + 1
+                if n in likely:
+                    word = units[i - 1][0].lower() if i else None
+                    behind_cue[word] = behind_cue.get(word, 0) + 1
         base = base_of(t)
         runs = [(m.start(), m.end()) for m in re.finditer(r"(?<![A-Za-z0-9])[A-Za-z0-9]{16,}", t) if len(re.sub("[^0-9]", "", m[0])) >= 2 and len(re.sub("[0-9]", "", m[0])) >= 3]
         for s, e in [(s, e) for s, e, _ in base] + [x for x in runs if not any(a < x[1] and x[0] < b for a, b, _ in base)]:
@@ -102,6 +103,7 @@ def brute_bootstrap(texts, support=3, confidence=0.7, rounds=3, cue=0.01):
         for p in own:
             behind.setdefault(p, []).append(at)
     counted, sure, at_seeds = set(), {}, dict(evidence)
+    cue = max(cue, 3 * len(evidence) / sum(behind_cue.values()))
     for _ in range(rounds):
         votes, cued, known = {}, {}, {v for v, _ in evidence.values()}
         for at, (value, own) in evidence.items():
