@@ -28,7 +28,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from peerplan.llm.common import join_small, small_batches, stash
+from peerplan.llm.common import give_back, join_small, small_batches, stash
 
 #: Word bytes are 0-9, a-z (A-Z after lower-casing) and everything beyond ASCII; all others part words.
 _WORDS = bytes(i if 48 <= i < 58 or 97 <= i < 123 or i >= 128 else i + 32 if 65 <= i < 91 else 32 for i in range(256))
@@ -98,6 +98,8 @@ def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 length += len(words) + gap
         if doc_ids:
             yield flush()
+        doc_ids, counts, codes, starts, terms = [], [], [], [], {}
+        give_back()
 
     return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(segments, SEGMENT_SCHEMA)
 

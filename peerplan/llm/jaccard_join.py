@@ -40,11 +40,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from peerplan.llm.common import join_small, settled, stash
+from peerplan.llm.common import give_back, join_small, settled, stash
 from peerplan.llm.components import connected_components
 
 _LOWER = bytes(i + 32 if 65 <= i < 91 else i for i in range(256))
-_word = lru_cache(1 << 17)(xxhash.xxh3_64_intdigest)
+_word = lru_cache(1 << 14)(xxhash.xxh3_64_intdigest)
 
 
 def shingles(text: str | None, width: int) -> np.ndarray:
@@ -183,6 +183,8 @@ def _send(how: JaccardJoin, bits: int):
                     uids, ids, sizes, marks, sets, local = [], [], [], [], [], {}
         if uids:
             yield from flush()
+        uids, ids, sizes, marks, sets, local = [], [], [], [], [], {}
+        give_back()
 
     return run
 
@@ -221,6 +223,8 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             held.append(r)
     if held:
         yield from finish(held)
+    held = []
+    give_back()
 
 
 _SETS = "uid bigint, doc_id bigint, n bigint, mark binary, shared int, matches int, tokens array<bigint>"
@@ -268,6 +272,8 @@ def _collect(how: JaccardJoin):
                 held.append(r)
         if held:
             yield finish(held)
+        held = []
+        give_back()
 
     return run
 
