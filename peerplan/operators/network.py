@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from peerplan.functions.hashing import uniform, uniform_sql
+from peerplan.sources.sinks import checkpointed
 
 
 @dataclass(frozen=True)
@@ -76,31 +78,71 @@ def recommend_deadline(success: DataFrame, p_s: float, profile: NetworkProfile)
     return success.filter(F.col("success") >= p_s).groupBy("profile", "m").agg(F.min("alpha").alias("alpha")).withColumn("seconds", F.col("alpha") * profile.mean_s)
 
 
+def presences_from_events(events: DataFrame, width: str = "1 hour") -> DataFrame:
+    """(peer_id, place, t), distinct: who was seen where in which window."""
+    return events.select("peer_id", "place", F.date_trunc("hour", "ts").cast("timestamp_ntz").alias("t") if width == "1 hour" else F.window(F.col("ts").cast("timestamp"), width).getField("start").alias("t")).distinct()
+
+
 def contacts_from_events(events: DataFrame, width: str = "1 hour") -> DataFrame:
-    """(a, b, t): peers seen at one place in one window. Distinct (peer, place, window) first, so a hot place is a set of peers."""
-    seen = events.select("peer_id", "place", F.date_trunc("hour", "ts").cast("timestamp_ntz").alias("t") if width == "1 hour" else F.window(F.col("ts").cast("timestamp"), width).getField("start").alias("t")).distinct()
-    return seen.alias("l").join(seen.alias("r"), ["place", "t"]).filter(F.col("l.peer_id") < F.col("r.peer_id")).select(F.col("l.peer_id").alias("a"), F.col("r.peer_id").alias("b"), "t").distinct()
+    """(a, b, t): peers seen at one place in one window. Distinct (peer, place, window) first, so a hot place is a set of peers.
+
+    Two that share several places in a window meet in the least of them, so pairs are distinct as they are made and none is
+    shuffled or stored.
+    """
+    seen = presences_from_events(events, width).filter("peer_id IS NOT NULL AND place IS NOT NULL AND t IS NOT NULL")
+    stays = seen.groupBy("peer_id", "t").agg(F.array_sort(F.collect_set("place")).alias("places"))
+    # The places before this one; for most peers there are none, and nothing is compared.
+    turns = stays.select("peer_id", "t", "places", F.posexplode("places").alias("turn", "place"))
+    stops = turns.select("peer_id", "t", "place", F.when(F.col("turn") > 0, F.slice("places", F.lit(1), F.col("turn"))).alias("before"))
+    first = F.col("l.before").isNull() | F.col("r.before").isNull() | ~F.arrays_overlap("l.before", "r.before")
+    met = stops.alias("l").join(stops.alias("r").hint("merge"), ["place", "t"])
+    return met.filter((F.col("l.peer_id") < F.col("r.peer_id")) & first).select(F.col("l.peer_id").alias("a"), F.col("r.peer_id").alias("b"), "t")
 
 
-def epidemic_arrival(contacts: DataFrame, source: int, rounds: int = 8) -> DataFrame:
+def epidemic_arrival(contacts: DataFrame, source: int, rounds: int | None = None) -> DataFrame:
     """(peer_id, t_arrival): earliest time a message from ``source`` reaches each peer, carried from contact to contact.
 
-    Each round hands every carrier's copy to whoever it meets from then on; stops when no arrival gets earlier.
+    Each round hands every carrier's copy to whoever it meets from then on; stops when no arrival gets earlier, or after ``rounds``.
     """
-    from peerplan.sources.sinks import checkpointed
+    both = contacts.select(F.col("a").alias("src"), F.col("b").alias("dst"), "t").unionByName(contacts.select(F.col("b").alias("src"), F.col("a").alias("dst"), "t"))
+    both = checkpointed(both)
+
+    def meet(known: DataFrame) -> DataFrame:
+        met = known.join(both, known.peer_id == both.src).filter(F.col("t") >= F.col("t_arrival"))
+        return met.select(F.col("dst").alias("peer_id"), F.col("t").alias("t_arrival"))
+
+    return _arrivals(both, source, rounds, meet)
+
+
+def epidemic_arrival_at(presences: DataFrame, source: int, rounds: int | None = None) -> DataFrame:
+    """``epidemic_arrival`` of the contacts of all who share a (place, t): through the places, so no pair of peers is formed.
+
+    A copy that is at a place when a window's meeting takes place is with all who are there. Work a round is in proportion to
+    the presences, not to the contacts.
+    """
+    seen = presences.filter("peer_id IS NOT NULL AND place IS NOT NULL AND t IS NOT NULL").select("peer_id", "place", "t").distinct()
+    crowd = seen.groupBy("place", "t").agg(F.count("*").alias("n")).filter("n > 1").select("place", "t")
+    seen = checkpointed(seen.join(crowd, ["place", "t"]))
+
+    def meet(known: DataFrame) -> DataFrame:
+        held = known.join(seen, "peer_id").filter(F.col("t") >= F.col("t_arrival")).select("place", "t").distinct()
+        return seen.join(held, ["place", "t"]).select("peer_id", F.col("t").alias("t_arrival"))
+
+    return _arrivals(seen, source, rounds, meet)
+
 
-    spark = contacts.sparkSession
-    both = checkpointed(contacts.select(F.col("a").alias("src"), F.col("b").alias("dst"), "t").unionByName(contacts.select(F.col("b").alias("src"), F.col("a").alias("dst"), "t")))
-    first = contacts.agg(F.min("t").alias("t_arrival")).first().t_arrival
+def _arrivals(timed: DataFrame, source: int, rounds: int | None, meet: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """The arrivals that ``meet`` hands on, round by round, from the first time of ``timed``."""
+    spark, kind = timed.sparkSession, dict(timed.dtypes)["t"]
+    first = timed.agg(F.min("t").alias("t_arrival")).first().t_arrival
     if first is None:
-        return spark.createDataFrame([], f"peer_id bigint, t_arrival {dict(contacts.dtypes)['t']}")
-    known = spark.createDataFrame([(source,)], "peer_id bigint").withColumn("t_arrival", F.lit(first).cast(dict(contacts.dtypes)["t"]))
-    mark = None
-    for _ in range(rounds):
-        met = known.join(both, known.peer_id == both.src).filter(F.col("t") >= F.col("t_arrival")).select(F.col("dst").alias("peer_id"), F.col("t").alias("t_arrival"))
-        known = checkpointed(known.unionByName(met).groupBy("peer_id").agg(F.min("t_arrival").alias("t_arrival")))
+        return spark.createDataFrame([], f"peer_id bigint, t_arrival {kind}")
+    known = spark.createDataFrame([(source,)], "peer_id bigint").withColumn("t_arrival", F.lit(first).cast(kind))
+    mark, turn = None, 0
+    while rounds is None or turn < rounds:
+        known = checkpointed(known.unionByName(meet(known)).groupBy("peer_id").agg(F.min("t_arrival").alias("t_arrival")))
         now = known.agg(F.count("*"), F.sum(F.xxhash64("peer_id", "t_arrival").cast("decimal(38,0)"))).first()
         if now == mark:
             break
-        mark = now
+        mark, turn = now, turn + 1
     return known
