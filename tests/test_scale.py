@@ -22,3 +22,21 @@ def test_contacts_are_distinct_as_they_are_made(spark):
     assert sorted((r.a, r.b, r.t.hour) for r in got.collect()) == pairs(CROWD)
     plan = got._jdf.queryExecution().optimizedPlan().toString()
     assert "Aggregate" not in plan[: plan.index("Join")]
+
+
+def test_diffusion_forms_no_pairs_and_has_no_last_round(spark, monkeypatch):
+    chain = [(i, i, 9) for i in range(12)] + [(i + 1, i, 9) for i in range(12)]
+    rows, stored = CROWD + chain + [(p, 50, 10) for p in range(40)], []
+    keep = network.checkpointed
+    monkeypatch.setattr(network, "checkpointed", lambda df: stored.append(df.count()) or keep(df))
+    got = {r.peer_id: r.t_arrival.hour for r in network.epidemic_arrival_at(network.presences_from_events(presences(spark, rows)), 0).collect()}
+    met, best = pairs(rows), {0: 7}
+    for _ in rows:
+        for a, b, t in met:
+            for x, y in ((a, b), (b, a)):
+                if t >= best.get(x, 99):
+                    best[y] = min(best.get(y, 99), t)
+    assert got == best and best[12] == 9
+    assert max(stored) <= len(rows)
+    met = spark.createDataFrame(met, "a bigint, b bigint, t int")
+    assert {r.peer_id: r.t_arrival for r in network.epidemic_arrival(met, 0).collect()} == best
