@@ -33,10 +33,13 @@ def band_join(left: DataFrame, right: DataFrame, left_at: str, right_from: str,
 
 
 def salted_join(big: DataFrame, small: DataFrame, key: str, salts: int = 16) -> DataFrame:
-    """An inner join whose hot keys on the big side are spread over ``salts`` tasks, the small side repeated for each."""
+    """An inner join whose hot keys on the big side are spread over ``salts`` tasks, the small side repeated for each.
+
+    Both sides are shuffled: the repeated side is ``salts`` times what Spark takes it to be, so it is never sent to all tasks.
+    """
     b = big.withColumn("_s", F.pmod(F.xxhash64(*big.columns), F.lit(salts)))
     s = small.withColumn("_s", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(salts - 1).cast("bigint"))))
-    return b.join(s, [key, "_s"]).drop("_s")
+    return b.join(s.hint("merge"), [key, "_s"]).drop("_s")
 
 
 def sample_hash(df: DataFrame, share: float, *names: Column | str) -> DataFrame:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from peerplan.operators import network
+from peerplan.operators.relational import salted_join
 
 CROWD = [(1, 0, 7), (2, 0, 7), (3, 0, 7), (1, 1, 7), (2, 1, 7), (4, 1, 7), (1, 2, 7), (2, 2, 7), (4, 2, 7), (1, 0, 8), (4, 0, 8), (5, 3, 8), (None, 0, 7), (6, None, 7)]
 
@@ -40,3 +41,11 @@ def test_diffusion_forms_no_pairs_and_has_no_last_round(spark, monkeypatch):
     assert max(stored) <= len(rows)
     met = spark.createDataFrame(met, "a bigint, b bigint, t int")
     assert {r.peer_id: r.t_arrival for r in network.epidemic_arrival(met, 0).collect()} == best
+
+
+def test_salted_join_is_never_sent_to_all_tasks(spark):
+    big = spark.range(2000).select((F.col("id") % 7).alias("k"), F.col("id").alias("v"))
+    small = spark.range(7).select(F.col("id").alias("k"), (F.col("id") * 10).alias("w"))
+    got = salted_join(big, small, "k")
+    assert "Broadcast" not in got._jdf.queryExecution().executedPlan().toString()
+    assert sorted((r.k, r.v, r.w) for r in got.collect()) == [(k, v, 10 * k) for k in range(7) for v in range(k, 2000, 7)]
