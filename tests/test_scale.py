@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from peerplan.operators import network
 from peerplan.operators.relational import salted_join
+from peerplan.workloads import QUERIES
 
 CROWD = [(1, 0, 7), (2, 0, 7), (3, 0, 7), (1, 1, 7), (2, 1, 7), (4, 1, 7), (1, 2, 7), (2, 2, 7), (4, 2, 7), (1, 0, 8), (4, 0, 8), (5, 3, 8), (None, 0, 7), (6, None, 7)]
 
@@ -49,3 +50,9 @@ def test_salted_join_is_never_sent_to_all_tasks(spark):
     got = salted_join(big, small, "k")
     assert "Broadcast" not in got._jdf.queryExecution().executedPlan().toString()
     assert sorted((r.k, r.v, r.w) for r in got.collect()) == [(k, v, 10 * k) for k in range(7) for v in range(k, 2000, 7)]
+
+
+def test_equal_balances_give_the_least_key(spark, tmp_path):
+    rows = [(40, 1, 5.0), (41, 1, 5.0), (3, 1, 5.0), (2, 1, None), (9, 1, -1.0), (8, 1, -1.0), (70, 2, None)]
+    spark.createDataFrame(rows, "c_custkey bigint, c_nationkey int, c_acctbal double").repartition(3).write.parquet(f"{tmp_path}/customer.parquet")
+    assert sorted(tuple(r) for r in QUERIES["agg_argmax"](spark, str(tmp_path)).collect()) == [(1, 3, 8), (2, None, None)]
