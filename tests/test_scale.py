@@ -56,3 +56,12 @@ def test_equal_balances_give_the_least_key(spark, tmp_path):
     rows = [(40, 1, 5.0), (41, 1, 5.0), (3, 1, 5.0), (2, 1, None), (9, 1, -1.0), (8, 1, -1.0), (70, 2, None)]
     spark.createDataFrame(rows, "c_custkey bigint, c_nationkey int, c_acctbal double").repartition(3).write.parquet(f"{tmp_path}/customer.parquet")
     assert sorted(tuple(r) for r in QUERIES["agg_argmax"](spark, str(tmp_path)).collect()) == [(1, 3, 8), (2, None, None)]
+
+
+def test_lateral_meets_by_key_and_once_a_customer(spark, tmp_path):
+    spark.createDataFrame([(1,), (1,), (2,), (3,)], "c_custkey bigint").write.parquet(f"{tmp_path}/customer.parquet")
+    orders = [(10, 1, 5.0), (11, 1, 7.0), (12, 1, 7.0), (13, 2, None), (14, 2, 1.0), (15, 2, None), (16, 4, 9.0)]
+    spark.createDataFrame(orders, "o_orderkey bigint, o_custkey bigint, o_totalprice double").repartition(3).write.parquet(f"{tmp_path}/orders.parquet")
+    got = QUERIES["join_lateral"](spark, str(tmp_path))
+    assert sorted(tuple(r) for r in got.collect()) == [(1, 11), (1, 12), (2, 13), (2, 14)]
+    assert "collect_list" not in got._jdf.queryExecution().optimizedPlan().toString()
