@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -68,6 +72,85 @@ def assign(points: DataFrame, centroids: DataFrame, keys: tuple[str, ...] = ("pa
     return near.select(*points.columns, *runs, which.cast("int").alias("cluster"), "d2")
 
 
+def _sums(points: DataFrame, centroids: DataFrame, keys: tuple[str, ...], by: tuple[str, ...]) -> DataFrame | None:
+    """(keys, by, cluster, _x…, _w, _d): sums of the coordinates, counts and squared distances of the points nearest to each centroid.
+
+    Centroids known on the driver meet the points of a batch as arrays, with the distances and ties of ``assign``; each task
+    gives its sums once. Points that lack a coordinate have no nearest centroid. None where centroids are not known on the
+    driver, or their keys differ in clusters.
+    """
+    xs, on = dimensions(points), [k for k in keys if k in points.columns]
+    rows = getattr(centroids, "_rows", [])
+    names = sorted({r.cluster for r in rows})
+    groups: dict[tuple, dict] = {}
+    for r in rows:
+        groups.setdefault(tuple(_frozen(r[k]) for k in keys), {})[r.cluster] = [r[x] for x in xs]
+    if not rows or any(len(g) < len(names) for g in groups.values()) or len(on) > 1:
+        return None
+    # By the key that points have, if any: the numbers of its groups and their centroids.
+    at: dict = {}
+    for n, key in enumerate(groups):
+        at.setdefault(key[keys.index(on[0])] if on else None, []).append(n)
+    centres = np.array([[g[c] for c in names] for g in groups.values()], float)
+    k, d = len(names), len(xs)
+
+    def add_nearest(total: np.ndarray, x: np.ndarray, centres: np.ndarray) -> None:
+        """Adds (x…, 1, squared distance) of every point to its nearest centroid's row of ``total`` (groups times clusters), in every group."""
+        shape = (len(centres), x.shape[1])
+        best, which, far, gap = np.empty(shape), np.zeros(shape, np.intp), np.empty(shape), np.empty(shape)
+        for c in range(k):
+            out = far if c else best
+            for i in range(d):
+                to = gap if i else out
+                np.subtract(x[i], centres[:, c, i, None], out=to)
+                np.multiply(to, to, out=to)
+                if i:
+                    np.add(out, gap, out=out)
+            if c:
+                np.copyto(which, c, where=far < best)
+                np.minimum(best, far, out=best)
+        which += np.arange(len(centres))[:, None] * k
+        which = which.ravel()
+        for i in range(d):
+            total[:, i] += np.bincount(which, np.broadcast_to(x[i], shape).ravel(), len(total))
+        total[:, d] += np.bincount(which, minlength=len(total))
+        total[:, d + 1] += np.bincount(which, best.ravel(), len(total))
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict = {}
+        for batch in batches:
+            cols = {c: batch.column(c).to_numpy(zero_copy_only=False) for c in batch.schema.names}
+            x = np.stack([cols[c] for c in xs]).astype(float)
+            cell = np.stack([cols[c] for c in (*on, *by)]) if on or by else np.zeros((1, x.shape[1]), int)
+            kept = ~np.isnan(x).any(axis=0)
+            kinds, own = np.unique(cell[:, kept], axis=1, return_inverse=True)
+            own, x = own.ravel(), x[:, kept]
+            for i, kind in enumerate(kinds.T.tolist()):
+                mine = at.get(kind[0] if on else None, [])
+                if not mine:
+                    continue
+                total = sums.setdefault(tuple(kind), np.zeros((len(mine) * k, d + 2)))
+                here = x[:, own == i]
+                size = max(1, 60_000 // len(mine))
+                for start in range(0, here.shape[1], size):
+                    add_nearest(total, here[:, start : start + size], centres[mine])
+        out = [(n * k + j, *kind[len(on) : len(on) + len(by)], *total[m * k + j].tolist()) for kind, total in sums.items() for m, n in enumerate(at[kind[0] if on else None]) for j in range(k) if total[m * k + j, d]]
+        if out:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), [pa.int64()] * (1 + len(by)) + [pa.float64()] * (d + 2), strict=True)], names=["_n", *by, *[f"_{x}" for x in xs], "_w", "_d"])
+
+    fields = ", ".join(["_n bigint", *[f"`{b}` bigint" for b in by], *[f"`_{x}` double" for x in xs], "_w double", "_d double"])
+    got = points.select(*dict.fromkeys((*on, *by)), *xs).mapInArrow(task, fields)
+    got = got.groupBy("_n", *by).agg(*[F.sum(c).alias(c) for c in (*[f"_{x}" for x in xs], "_w", "_d")])
+    kinds = dict(centroids.dtypes)
+    schema = ", ".join(["_n bigint", *[f"`{c}` {kinds[c]}" for c in keys], "cluster int"])
+    named = centroids.sparkSession.createDataFrame([(n * k + j, *map(_listed, key), c) for n, key in enumerate(groups) for j, c in enumerate(names)], schema)
+    return got.join(F.broadcast(named), "_n").select(*keys, *[F.col(b).cast(dict(points.dtypes)[b]) for b in by], F.col("cluster").cast(kinds["cluster"]), *[f"_{x}" for x in xs], F.col("_w").cast("bigint").alias("_w"), "_d")
+
+
+def _frozen(value):
+    return tuple(value) if isinstance(value, list) else value
+
+
 UNROLLED = 32
 
 
@@ -83,7 +166,11 @@ def _square(x: str, cluster: int) -> Column:
 def local_step(points: DataFrame, centroids: DataFrame, keys: tuple[str, ...] = ("part_id",)) -> DataFrame:
     """(keys, cluster, x…, weight) after one step in every part; an empty cluster keeps its centre with weight 0."""
     xs, k = dimensions(points), list(keys)
-    own = assign(points, centroids, keys).groupBy(*k, "cluster").agg(*[F.avg(x).alias(f"_{x}") for x in xs], F.count("*").alias("_w"))
+    own = _sums(points, centroids, keys, ())
+    if own is None:
+        own = assign(points, centroids, keys).groupBy(*k, "cluster").agg(*[F.avg(x).alias(f"_{x}") for x in xs], F.count("*").alias("_w"))
+    else:
+        own = own.select(*k, "cluster", *[(F.col(f"_{x}") / F.col("_w")).alias(f"_{x}") for x in xs], "_w")
     return centroids.select(*k, "cluster", *xs).join(own, [*k, "cluster"], "left").select(*k, "cluster", *[F.round(F.coalesce(f"_{x}", x), 9).alias(x) for x in xs], F.coalesce("_w", F.lit(0).cast("bigint")).alias("weight"))
 
 
@@ -175,6 +262,7 @@ def inertia_on(points: DataFrame, centroids: DataFrame, runs: tuple[str, ...], r
     """
     keys = [*runs, *([lost] if lost else [])]
     received = ~F.array_contains(lost, F.col("part_id")) if lost else F.lit(True)
-    near = assign(points, centroids, tuple(keys))
+    near = _sums(points, centroids, tuple(keys), ("part_id",))
+    near = assign(points, centroids, tuple(keys)) if near is None else near.withColumnRenamed("_d", "d2")
     sums = near.groupBy(*runs).agg(*[F.round(F.sum(F.when(c, F.col("d2"))), 4).alias(n) for n, c in (("reference", F.col("part_id") < reference), ("received", received), ("universe", F.lit(True)))])
     return sums.unpivot(list(runs), ["reference", "received", "universe"], "eval_on", "inertia")

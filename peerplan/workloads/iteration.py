@@ -289,7 +289,8 @@ def exp3_kmeans(spark, sf_dir):
     Ratios and seeds are keys of one job a local step. Every seed draws its own first centroids, messages and lost parts;
     shown are means over the seeds, and the share of runs that end better than the central one.
     """
-    points = checkpointed(parted_points(spark, sf_dir))
+    # Work a point is large: spread over all cores, however few files the points come from.
+    points = checkpointed(parted_points(spark, sf_dir).repartition(2 * spark.sparkContext.defaultParallelism))
     runs = ("ratio", "seed")
     init = clustering.on_driver(clustering.first_centroids(points, K, CLUSTER_SEEDS))
     ratios = spark.createDataFrame([(r,) for r in RATIOS], "ratio double")

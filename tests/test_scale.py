@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from peerplan.operators import network
+from peerplan.operators import clustering, network
 from peerplan.operators.relational import salted_join
 from peerplan.workloads import QUERIES
 
@@ -65,3 +65,16 @@ def test_lateral_meets_by_key_and_once_a_customer(spark, tmp_path):
     got = QUERIES["join_lateral"](spark, str(tmp_path))
     assert sorted(tuple(r) for r in got.collect()) == [(1, 11), (1, 12), (2, 13), (2, 14)]
     assert "collect_list" not in got._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_array_sums_are_those_of_the_plain_join(spark):
+    """Runs, parts and ties alike; a part without points keeps its centres."""
+    points = spark.createDataFrame([(i, i % 3, float(i % 7), float(i * 5 % 11)) for i in range(200)] + [(200, 0, None, 1.0)], "point_id int, part_id int, x0 double, x1 double")
+    rows = [(r, p, c, float(2 * c + r), float(5 - c)) for r in range(2) for p in range(4) for c in range(3)]
+    table = spark.createDataFrame(rows, "run int, part_id int, cluster int, x0 double, x1 double")
+    known, shown = clustering.on_driver(table), lambda df: sorted(map(tuple, df.collect()))
+    stepped = clustering.local_step(points, known, ("run", "part_id"))
+    assert "MapInArrow" in stepped._jdf.queryExecution().executedPlan().toString()
+    assert shown(stepped) == shown(clustering.local_step(points.na.drop(), table, ("run", "part_id")))
+    once = table.filter("part_id = 0").drop("part_id").withColumn("gone", F.array(F.lit(2)))
+    assert shown(clustering.inertia_on(points, clustering.on_driver(once), ("run",), 2, "gone")) == shown(clustering.inertia_on(points.na.drop(), once, ("run",), 2, "gone"))
