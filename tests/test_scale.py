@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import pytest
 from pyspark.sql import functions as F
 
 from peerplan.operators import clustering, network
 from peerplan.operators.relational import salted_join
 from peerplan.workloads import QUERIES
+from tests.conftest import SMALL
 
 CROWD = [(1, 0, 7), (2, 0, 7), (3, 0, 7), (1, 1, 7), (2, 1, 7), (4, 1, 7), (1, 2, 7), (2, 2, 7), (4, 2, 7), (1, 0, 8), (4, 0, 8), (5, 3, 8), (None, 0, 7), (6, None, 7)]
 
@@ -78,3 +80,8 @@ def test_array_sums_are_those_of_the_plain_join(spark):
     assert shown(stepped) == shown(clustering.local_step(points.na.drop(), table, ("run", "part_id")))
     once = table.filter("part_id = 0").drop("part_id").withColumn("gone", F.array(F.lit(2)))
     assert shown(clustering.inertia_on(points, clustering.on_driver(once), ("run",), 2, "gone")) == shown(clustering.inertia_on(points.na.drop(), once, ("run",), 2, "gone"))
+
+
+@pytest.mark.parametrize("name", ["backup_passive", "backup_active", "backup_default", "backup_conflict"])
+def test_replicas_are_held_by_given_customers(spark, name):
+    assert any("customer.parquet" in f for f in QUERIES[name](spark, SMALL).inputFiles())
