@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from peerplan.operators import clustering, network
 from peerplan.operators.relational import salted_join
 from peerplan.workloads import QUERIES
-from tests.conftest import SMALL
+from tests.conftest import MIDDLE, SMALL
 
 CROWD = [(1, 0, 7), (2, 0, 7), (3, 0, 7), (1, 1, 7), (2, 1, 7), (4, 1, 7), (1, 2, 7), (2, 2, 7), (4, 2, 7), (1, 0, 8), (4, 0, 8), (5, 3, 8), (None, 0, 7), (6, None, 7)]
 
@@ -82,6 +82,16 @@ def test_array_sums_are_those_of_the_plain_join(spark):
     assert shown(clustering.inertia_on(points, clustering.on_driver(once), ("run",), 2, "gone")) == shown(clustering.inertia_on(points.na.drop(), once, ("run",), 2, "gone"))
 
 
-@pytest.mark.parametrize("name", ["backup_passive", "backup_active", "backup_default", "backup_conflict"])
+@pytest.mark.parametrize("name", ["backup_passive", "backup_active", "backup_default", "backup_conflict", "backup_abort"])
 def test_replicas_are_held_by_given_customers(spark, name):
     assert any("customer.parquet" in f for f in QUERIES[name](spark, SMALL).inputFiles())
+
+
+@pytest.mark.parametrize("name", ["backup_timeouts", "beats_for"])
+def test_deadlines_are_those_of_the_given_events(spark, name):
+    assert any("events.parquet" in f for f in QUERIES[name](spark, SMALL).inputFiles())
+
+
+def test_backups_are_fitted_to_the_latencies_of_the_given_customers(spark):
+    rows = [QUERIES["backup_feedback"](spark, f).collect() for f in (SMALL, MIDDLE)]
+    assert [len(r) for r in rows] == [12, 12] and rows[0] != rows[1]
