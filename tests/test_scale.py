@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from peerplan.operators import clustering, network
 from peerplan.operators.relational import salted_join
+from peerplan.plans import advisor
 from peerplan.workloads import QUERIES
 from tests.conftest import MIDDLE, SMALL
 
@@ -82,7 +83,7 @@ def test_array_sums_are_those_of_the_plain_join(spark):
     assert shown(clustering.inertia_on(points, clustering.on_driver(once), ("run",), 2, "gone")) == shown(clustering.inertia_on(points.na.drop(), once, ("run",), 2, "gone"))
 
 
-@pytest.mark.parametrize("name", ["backup_passive", "backup_active", "backup_default", "backup_conflict", "backup_abort"])
+@pytest.mark.parametrize("name", ["backup_passive", "backup_active", "backup_default", "backup_conflict", "backup_abort", "attestation"])
 def test_replicas_are_held_by_given_customers(spark, name):
     assert any("customer.parquet" in f for f in QUERIES[name](spark, SMALL).inputFiles())
 
@@ -95,3 +96,11 @@ def test_deadlines_are_those_of_the_given_events(spark, name):
 def test_backups_are_fitted_to_the_latencies_of_the_given_customers(spark):
     rows = [QUERIES["backup_feedback"](spark, f).collect() for f in (SMALL, MIDDLE)]
     assert [len(r) for r in rows] == [12, 12] and rows[0] != rows[1]
+
+
+def test_advice_follows_the_given_customers(spark, monkeypatch):
+    seen = []
+    monkeypatch.setattr(advisor, "advisor_table", lambda spark, p_f: seen.append(p_f))
+    for folder in (SMALL, MIDDLE):
+        QUERIES["advisor_table"](spark, folder)
+    assert len(set(seen)) == 2 and all(0 < p < 0.5 for p in seen)
