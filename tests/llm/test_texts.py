@@ -158,6 +158,20 @@ def test_added_spans_by_brute_force(spark):
     assert len(tokens) >= 12 and sum(map(len, want[:1000])) == len(tokens)  # nothing but secrets is added
 
 
+def test_cues_are_counted_over_all_texts(spark, monkeypatch):
+    """What stands behind a unit is counted in all texts, each once, also in those that can hold no seed."""
+    some = "abcdefghijklmnopqrst"
+    texts = [f"Note: call. Reach me: user{w}@mail.example.com" for w in some] + [f"ask for one{w}@mail.example.com" for w in some] + [f"write to any{w}@mail.example.com" for w in some]
+    texts += ["Hello there. Reach me: 555-0199-77, thanks", "please write to 555-0200-88 then", "please ask for 555-0300-99 then"]
+    texts += [f"{w} and " + "for all of it " * 1000 for w in "uvw"] + ["go to it " * 800] * 3
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id int, text string").repartition(3)
+    got = {r.doc_id: [(s.start, s.end, s.value) for s in r.added] for r in pii.find_personal_data(df).collect()}
+    # Seeds are rare among all units, if not among those beside them: the colon is a cue. So is "to", which copies alone would make common; "for" is common.
+    assert {i: x for i, x in got.items() if x} == {60: [(23, 34, "555-0199-77")], 61: [(16, 27, "555-0200-88")]}
+    monkeypatch.setattr(pii, "_LIKELY", "")
+    assert [got[i] for i in range(len(texts))] == brute_bootstrap(texts)
+
+
 def test_pii_edges_and_redaction(spark, edge):  # noqa: F811
     assert pii.find_personal_data(edge).count() == len(EDGE_DOCS) and pii.find_personal_data(edge.limit(0)).isEmpty()
     docs = spark.createDataFrame([(1, "mail a@b.cd or 1.2.3.4 ok", 25), (1, "mail a@b.cd or 1.2.3.4 ok", 25), (2, "clean 漢字", None), (None, None, 7), (4, "", 0)], "doc_id bigint, text string, n_chars bigint").withColumn("start", F.lit(1))
