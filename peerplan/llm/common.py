@@ -24,6 +24,10 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+#: Parquet looks at a page's size at its hundredth row first. Rows here can be megabytes, and the compression's buffers, which are
+#: outside the heap and stay with the executor, grow to the largest page.
+_PAGES = {"parquet.page.size.row.check.min": "1", "parquet.page.size.row.check.max": "100"}
+
 _made: set[str] = set()
 
 
@@ -62,7 +66,7 @@ def stash(df: DataFrame, name: str, batch_rows: int = 1000) -> DataFrame:
     """
     path = f"{own_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     with small_batches(df.sparkSession, batch_rows):
-        df.write.parquet(path)
+        df.write.options(**_PAGES).parquet(path)
     kept = df.sparkSession.read.schema(df.schema).parquet(path)
     kept._stashed = path
     return kept

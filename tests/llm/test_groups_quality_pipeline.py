@@ -232,3 +232,23 @@ def test_a_token_of_all_documents_is_one_entry_a_batch(spark):
     assert got.batches >= 4 and got.entries == 60_000 + got.batches  # one shingle of each document, and the common one
     found = jaccard_join.jaccard_components(rows.select("doc_id", "text").limit(3000), how=jaccard_join.JaccardJoin(num=50, batch_tokens=700)).collect()
     assert len(found) == 3000 and all(r.component_id == r.doc_id and r.n_shingles == 2 for r in found)
+
+
+def test_stored_pages_are_as_small_as_their_rows_allow(spark):
+    """The buffers of compression grow to the largest page: rows of megabytes, as segments are, don't share one."""
+    import os
+
+    from peerplan.llm.common import stash
+
+    rows = [(i, os.urandom(700_000)) for i in range(8)]
+    kept = stash(spark.createDataFrame(rows, "id int, raw binary").coalesce(1), "large_rows")
+    jvm, conf, pages = spark._jvm, spark.sparkContext._jsc.hadoopConfiguration(), []
+    for name in kept.inputFiles():
+        file = jvm.org.apache.parquet.hadoop.util.HadoopInputFile.fromPath(jvm.org.apache.hadoop.fs.Path(name), conf)
+        reader = jvm.org.apache.parquet.hadoop.ParquetFileReader.open(file)
+        for block in reader.getRowGroups():
+            index = reader.readOffsetIndex(block.getColumns()[1])
+            pages += [index.getCompressedPageSize(k) for k in range(index.getPageCount())]
+        reader.close()
+    assert sum(pages) > 5_000_000 and max(pages) < 2_500_000
+    assert sorted((r.id, bytes(r.raw)) for r in kept.collect()) == rows
