@@ -212,6 +212,43 @@ def test_rare_classes_are_kept_among_many_labels(spark):
     assert sum(r.toxic == 1 for r in got) == 10 and len(got) < 600 and shares[0, 1] == 1
 
 
+def test_fitting_needs_little_of_the_drivers_memory(spark):
+    """The labelled rows stay packed: 5 MB of slots here, of which half take part."""
+    import tracemalloc
+
+    import numpy as np
+    import pyarrow as pa
+
+    def rows(batches):
+        for batch in batches:
+            ids = batch.column("id").to_pylist()
+            slots = [np.unique(np.random.default_rng(i).integers(300, size=220) + 9000 * (np.arange(220) % 2) * (1 + i % 2)) for i in ids]
+            content, page = (pa.array([quality.pack(x[:n]) for x in slots], pa.binary()) for n in (None, 2))
+            yield pa.RecordBatch.from_arrays([batch.column("id"), content, page, pa.array([float(i % 2) for i in ids]), pa.nulls(len(ids), pa.float64())], names=["doc_id", "content", "page", *quality.TARGETS])
+
+    features = spark.range(16_000).mapInArrow(rows, "doc_id bigint, content binary, page binary, quality double, toxic double").localCheckpoint()
+    tracemalloc.start()
+    try:
+        model = quality.train_on(features, rounds=0)["quality"]
+        most = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    content = quality.unpack([bytes(r.content) for r in features.filter("doc_id < 100").sort("doc_id").collect()])
+    assert ((content.margin(model.content[0]) + model.content[1] > 0) == np.arange(100) % 2).all()
+    assert most < 45e6, most
+
+
+def test_fit_of_rows_without_features():
+    import numpy as np
+
+    x, y = quality.Rows.of([np.arange(n) for n in (0, 0, 0, 3, 3, 3)]), np.array([0.0] * 3 + [1.0] * 3)
+    fit = lambda least: quality.fit_logistic(lambda: quality.blocks(x, np.arange(6), []), y, np.ones(6), least=least)
+    w, b = fit(1.0)
+    assert (w[:3] > 0).all() and not w[3:].any() and ((x.margin(w) + b > 0) == y).all()
+    w, b = fit(100.0)
+    assert not w.any() and abs(b) < 1e-9
+
+
 def test_packed_slots_and_the_most_frequent_word():
     import numpy as np
 
