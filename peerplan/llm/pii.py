@@ -24,7 +24,9 @@ rows.
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -44,11 +46,15 @@ _PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 _OPAQUE = r"(?<![A-Za-z0-9])[A-Za-z0-9]{16,}+"
 #: A text without it holds no seed. Only tests use it: the search counts over all texts.
 _LIKELY = r"@[A-Za-z0-9-]|\+[0-9]|[0-9]\.[0-9]+\.[0-9]|[0-9](?:[\x20-]?[0-9]){13}|[A-Za-z][0-9]|[0-9][A-Za-z]"
-_MARKS = r"\s\"'=:,;()\[\]{}<>"
+#: White space is spelled out, and words that begin with neither digit nor plus come first: the same units, sooner.
+_SPACE = r"\x20\t\n\x0b\f\r"
+_MARKS = rf"{_SPACE}\"'=:,;()\[\]{{}}<>"
 #: A unit: a telephone-like run, groups of digits, a word, a mark.
-_UNIT = rf"(?:\+[0-9][\x20().0-9-]*[0-9]|[0-9]++(?:[\x20-][0-9]++)+(?![\p{{L}}\p{{N}}_@])|[^{_MARKS}]++|[{_MARKS.removeprefix(chr(92) + 's')}])"
+_UNIT = rf"(?:[^{_MARKS}0-9+][^{_MARKS}]*+|\+[0-9][\x20().0-9-]*[0-9]|[0-9]++(?:[\x20-][0-9]++)+(?![\p{{L}}\p{{N}}_@])|[^{_MARKS}]++|[{_MARKS.removeprefix(_SPACE)}])"
 _RICH = "[0-9]|^[A-Z]{16}"
 _BLOCK = 256
+#: Up to so many words are sought in the texts one by one.
+_FEW = 64
 
 
 def _spans(text: Column, pattern: str) -> Column:
@@ -89,13 +95,14 @@ def base_spans(text: Column) -> Column:
         found = F.when(can[kind], F.filter(_spans(text, pattern), lambda s: _valid(kind, s["value"]))).otherwise(empty)
         return F.transform(found, lambda s: F.struct(s["start"].alias("start"), F.lit(i).alias("order"), s["end"].alias("end"), F.lit(kind).alias("kind"), s["value"].alias("value")))
 
-    return F.array_sort(F.concat(*[of_kind(i, k, p) for i, (k, p) in enumerate(zip(KINDS, (_EMAIL, _IP, _CARD, _PHONE), strict=True))]))
+    found = F.array_sort(F.concat(*[of_kind(i, k, p) for i, (k, p) in enumerate(zip(KINDS, (_EMAIL, _IP, _CARD, _PHONE), strict=True))]))
+    return F.when(can["email"] | text.rlike("[0-9]"), found).otherwise(F.array().cast("array<struct<start:bigint,order:int,end:bigint,kind:string,value:string>>"))
 
 
 def _opaque_runs(text: Column, base: Column) -> Column:
     """Runs of letters and digits that may be seeds, beside the base spans."""
     empty = F.array().cast("array<struct<start:bigint,end:bigint,value:string>>")
-    found = F.when(text.rlike(r"[A-Za-z][0-9]|[0-9][A-Za-z]"), _spans(text, _OPAQUE)).otherwise(empty)
+    found = F.when(text.rlike("[0-9]") & text.rlike(r"[A-Za-z][0-9]|[0-9][A-Za-z]"), _spans(text, _OPAQUE)).otherwise(empty)
 
     def is_seed(s: Column) -> Column:
         digits = F.length(_digits(s["value"]))
@@ -138,15 +145,25 @@ def _word(unit: Column) -> Column:
     return F.xxhash64(F.lit("word"), F.lower(unit))
 
 
+def _start(unit: Column) -> Column:
+    """What a text must hold, in any case, to hold the unit."""
+    return F.substring(F.lower(unit), 1, 32)
+
+
+def _can_be_instance(unit: Column) -> Column:
+    return F.ascii(unit).between(97, 122) | unit.rlike(r"[\p{L}\p{N}]")
+
+
 def _patterns(left: Column, right: Column, value: Column) -> Column:
-    """(pattern, anchor) of a place: hashes of the pattern and of the one unit by which its places are sought.
+    """(pattern, anchor, cue) of a place: hashes of the pattern and of the one unit by which its places are sought, and how that begins; no cue for an affix.
 
     ``left`` holds up to three units before the place, ``right`` the unit behind it or null.
     """
     last = F.get(left, F.size(left) - 1)
     run = lambda k: F.when(F.size(left) >= k, F.xxhash64(F.lit(f"left {k}"), *[F.lower(F.get(left, F.size(left) - i)) for i in range(1, k + 1)]))
     sides = F.when((F.size(left) > 0) & right.isNotNull(), F.xxhash64(F.lit("sides"), F.lower(last), F.lower(right)))
-    found = [*[F.struct(p.alias("pattern"), _word(last).alias("anchor")) for p in (run(1), run(2), run(3), sides)], F.struct(_affix(value).alias("pattern"), _affix(value).alias("anchor"))]
+    found = [*[F.struct(p.alias("pattern"), _word(last).alias("anchor"), _start(last).alias("cue")) for p in (run(1), run(2), run(3), sides)]]
+    found.append(F.struct(_affix(value).alias("pattern"), _affix(value).alias("anchor"), F.lit(None).cast("string").alias("cue")))
     return F.filter(F.array(*found), lambda x: x["pattern"].isNotNull() & x["anchor"].isNotNull())
 
 
@@ -194,6 +211,29 @@ def _met(rows: DataFrame, small: DataFrame, on, broadcast_rows: int) -> DataFram
     return rows.join(F.broadcast(small) if small.count() <= broadcast_rows else small, on)
 
 
+def _holding(docs: DataFrame, text_col: str, words: DataFrame) -> DataFrame:
+    """The rows of ``docs`` whose text can hold one of the words, given by how they begin in lower case; null is a unit with an affix.
+
+    The other rows hold none of them. A few words are sought one by one; of more, those with a digit only by whether the
+    text has one. Where many are without, all rows stay.
+    """
+    begins = words.toDF("word").distinct()
+    got = [r.word for r in begins.limit(_FEW + 1).collect()]
+    classes = [r"[0-9]|[A-Z]{16}"] if len(got) > _FEW or None in got else []
+    if len(got) > _FEW:
+        got = [r.word for r in begins.filter("word IS NOT NULL AND NOT word RLIKE '[0-9]'").limit(_FEW + 1).collect()]
+    # How a sigma is lowered depends on what follows it: the longest piece without one is sought.
+    pieces = {max(re.split("[σς]", w), key=len) for w in got if w is not None}
+    if len(got) > _FEW or "" in pieces:
+        return docs
+    can = [F.col(text_col).rlike(c) for c in classes]
+    if pieces:
+        # Shorter words first: they are the likelier ones.
+        among = F.array(*[F.lit(p) for p in sorted(pieces, key=lambda p: (len(p), p))])
+        can.append(_once(F.lower(F.col(text_col)), lambda low: F.exists(among, lambda w: F.contains(low, w))))
+    return docs.filter(reduce(Column.__or__, can)) if can else docs.filter(F.lit(False))
+
+
 def _each_unit(docs: DataFrame, text_col: str) -> DataFrame:
     """(key, at, unit, left1, left2, left3, behind) of every unit of every text."""
     # Exploding one array is how a column is worked out once and not again wherever it is used.
@@ -216,35 +256,35 @@ def _units_behind(texts: DataFrame) -> DataFrame:
     """(anchor, units): how many units of (text) that may be instances stand behind each unit, or behind none."""
     units = texts.select(F.explode(F.array(_units(F.col("text")))).alias("unit"))
     units = units.select(F.explode(F.arrays_zip("unit", F.concat(F.array(F.lit(None).cast("string")), "unit").alias("left1"))).alias("x")).select("x.*")
-    return units.filter(F.col("unit").rlike(r"[\p{L}\p{N}]")).groupBy(_word(F.col("left1")).alias("anchor")).agg(F.count("*").alias("units"))
+    return units.filter(_can_be_instance(F.col("unit"))).groupBy(_word(F.col("left1")).alias("anchor")).agg(F.count("*").alias("units"))
 
 
 def _of_place(rows: DataFrame, *columns: str) -> DataFrame:
-    """``columns`` of units that may be instances, with their instance and patterns."""
+    """``columns`` of units that may be instances, with their instance, how it begins, and their patterns."""
     own = F.struct(F.filter(F.array("left3", "left2", "left1"), lambda u: u.isNotNull()).alias("left"), F.col("behind").alias("right"), _bare(F.col("unit")).alias("value"))
-    place = F.struct(_instance(own["value"]).alias("instance"), _once(own, lambda x: _patterns(x["left"], x["right"], x["value"])).alias("patterns"))
-    return rows.filter(F.col("unit").rlike(r"[\p{L}\p{N}]")).select(*columns, F.explode(F.array(place)).alias("x")).select(*columns, "x.*")
+    place = F.struct(_instance(own["value"]).alias("instance"), _start(own["value"]).alias("word"), _once(own, lambda x: _patterns(x["left"], x["right"], x["value"])).alias("patterns"))
+    return rows.filter(_can_be_instance(F.col("unit"))).select(*columns, F.explode(F.array(place)).alias("x")).select(*columns, "x.*")
 
 
 def find_places(docs: DataFrame, text_col: str, wanted: DataFrame, broadcast_rows: int) -> DataFrame:
-    """(key, at, instance, pattern): where the patterns (pattern, anchor) stand in the texts; ``at`` counts units.
+    """(key, at, instance, word, pattern): where the patterns (pattern, anchor, cue) stand in the texts; ``at`` counts units, ``word`` is how the instance begins.
 
     Every unit is sought by its affix if it has one, and by the unit to its left; the patterns themselves are worked out
     in the places found.
     """
-    each = _each_unit(docs, text_col)
+    each = _each_unit(_holding(docs, text_col, wanted.select("cue")), text_col)
     affix = F.when((F.length("unit") >= 8) & _bare(F.col("unit")).rlike(_RICH), _affix(_bare(F.col("unit"))))
     each = each.select("*", _word(F.col("left1")).alias("word"), affix.alias("affix"))
     each = each.select("*", F.explode(F.when(F.col("affix").isNull(), F.array("word")).otherwise(F.array("word", "affix"))).alias("anchor"))
     found = _of_place(_met(each, wanted.select("anchor").distinct(), "anchor", broadcast_rows), "key", "at", "anchor")
-    hit = found.select("key", "at", "anchor", "instance", F.explode("patterns").alias("x")).filter("x.anchor = anchor").select("key", "at", "instance", "x.pattern")
+    hit = found.select("key", "at", "anchor", "instance", "word", F.explode("patterns").alias("x")).filter("x.anchor = anchor").select("key", "at", "instance", "word", "x.pattern")
     return _met(hit, wanted.select("pattern").distinct(), "pattern", broadcast_rows)
 
 
 def places_of(docs: DataFrame, text_col: str, found: DataFrame, broadcast_rows: int) -> DataFrame:
-    """(key, at, instance, patterns): all places in which the instances stand."""
-    units = _met(_each_unit(docs, text_col).withColumn("own", _instance(_bare(F.col("unit")))), found.select(F.col("instance").alias("own")), "own", broadcast_rows)
-    return _of_place(units, "key", "at").dropDuplicates(["key", "at"])
+    """(key, at, instance, patterns): all places in which the instances (instance, word) stand."""
+    units = _met(_each_unit(_holding(docs, text_col, found.select("word")), text_col).withColumn("own", _instance(_bare(F.col("unit")))), found.select(F.col("instance").alias("own")), "own", broadcast_rows)
+    return _of_place(units, "key", "at").drop("word").dropDuplicates(["key", "at"])
 
 
 def locate(docs: DataFrame, text_col: str, places: DataFrame, broadcast_rows: int) -> DataFrame:
@@ -268,22 +308,23 @@ def locate(docs: DataFrame, text_col: str, places: DataFrame, broadcast_rows: in
 
 
 def _supported(evidence: DataFrame, behind: DataFrame, how: Bootstrap, cue: float) -> DataFrame:
-    """(pattern, anchor, good) of the patterns with enough distinct good instances and a left unit that is a cue, by their places (key, at, instance, patterns)."""
-    each = evidence.select("key", "at", "instance", F.explode("patterns").alias("x")).select("key", "at", "instance", "x.pattern", "x.anchor")
+    """(pattern, anchor, cue, good) of the patterns with enough distinct good instances and a left unit that is a cue, by their places (key, at, instance, patterns)."""
+    each = evidence.select("key", "at", "instance", F.explode("patterns").alias("x")).select("key", "at", "instance", "x.pattern", "x.anchor", "x.cue")
     cued = each.select("key", "at", "anchor").distinct().groupBy("anchor").agg(F.count("*").alias("cued"))
     cues = cued.join(behind, "anchor", "left").filter(F.col("cued") >= cue * F.coalesce("units", F.lit(0))).select("anchor")
-    kinds = each.groupBy("pattern", "anchor", "instance").agg(F.count("*").alias("n")).groupBy("pattern", "anchor").agg(F.count("*").alias("kinds"), F.sum("n").alias("good"))
-    return kinds.filter(F.col("kinds") >= how.support).join(cues, "anchor").select("pattern", "anchor", "good")
+    kinds = each.groupBy("pattern", "anchor", "cue", "instance").agg(F.count("*").alias("n")).groupBy("pattern", "anchor", "cue").agg(F.count("*").alias("kinds"), F.sum("n").alias("good"))
+    return kinds.filter(F.col("kinds") >= how.support).join(cues, "anchor").select("pattern", "anchor", "cue", "good")
 
 
 def bootstrap(instances: DataFrame, docs: DataFrame, text_col: str, how: Bootstrap) -> tuple[DataFrame, DataFrame] | None:
     """(places, (pattern, confidence)) of all patterns that were counted; None where no pattern has support."""
-    at_seeds = instances.filter("seeds IS NOT NULL").dropDuplicates(["key"]).select("key", F.posexplode("seeds").alias("i", "s"))
-    evidence = stash(at_seeds.select("key", (-F.col("i") - 1).alias("at"), "s.instance", "s.patterns"), "seeds")
+    seeded = instances.filter("seeds IS NOT NULL").dropDuplicates(["key"]).select("key", F.posexplode("seeds").alias("i", "s"))
+    evidence = stash(seeded.select("key", (-F.col("i") - 1).alias("at"), "s.instance", "s.patterns"), "seeds")
     seeds = stash(evidence.select("instance").distinct(), "instances")
     behind = stash(_units_behind(_each_once(docs, text_col, instances)), "behind")
     cue = max(how.cue, how.lift * evidence.count() / max(1, behind.agg(F.sum("units")).first()[0] or 0))
     fresh, places, confidence = stash(_supported(evidence, behind, how, cue), "fresh"), None, None
+    at_seeds, stood, sought = evidence, None, None
     counted = fresh.select("pattern").filter(F.lit(False))
     for _ in range(how.rounds):
         if fresh.isEmpty():
@@ -308,10 +349,17 @@ def bootstrap(instances: DataFrame, docs: DataFrame, text_col: str, how: Bootstr
             good = edges.join(confidence, "pattern").groupBy("instance").agg(F.when(F.max("seed") == 1, 1.0).otherwise(1 - F.exp(miss)).alias("good"))
         confidence = stash(confidence, "confidence")
         # What was found seeds patterns of its own, wherever it stands.
-        found = stash(good.filter(F.col("good") >= how.confidence).join(seeds, "instance", "left_anti").select("instance"), "found")
+        found = good.filter(F.col("good") >= how.confidence).join(seeds, "instance", "left_anti").select("instance")
+        found = stash(found.join(places.groupBy("instance").agg(F.min("word").alias("word")), "instance"), "found")
         if found.isEmpty():
             break
-        evidence = stash(places_of(docs, text_col, found, how.broadcast_rows).unionByName(evidence.filter("at < 0")), "evidence")
+        # The texts are read only for what no round before has sought.
+        new = found if sought is None else stash(found.join(sought, "instance", "left_anti"), "new")
+        if not new.isEmpty():
+            more = stash(places_of(docs, text_col, new, how.broadcast_rows), "stood")
+            stood = more if stood is None else stood.unionByName(more)
+            sought = new.select("instance") if sought is None else sought.unionByName(new.select("instance"))
+        evidence = stash(stood.join(found.select("instance"), "instance", "left_semi").select(*at_seeds.columns).unionByName(at_seeds), "evidence")
         fresh = stash(_supported(evidence, behind, how, cue).join(counted, "pattern", "left_anti"), "fresh")
     return None if places is None else (places, confidence)
 

@@ -180,6 +180,33 @@ def test_pii_edges_and_redaction(spark, edge):  # noqa: F811
     assert sorted(map(repr, (tuple(r)[:3] for r in got.collect()))) == sorted(map(repr, [(1, "mail <email> or <ip> ok", 23)] * 2 + [(2, "clean 漢字", None), (None, None, None), (4, "", 0)]))
 
 
+def test_texts_are_parted_only_where_a_search_can_find(spark, monkeypatch):
+    """Texts without any wanted cue, affix or instance are not parted into units, and an instance is sought in one round only."""
+    some = "abcdefghijklrstuvw"
+    texts = [f"start of {w} my login is: user{w}@mail.example.com and more" for w in some] + [f"so my login is: k{w}{w}99x{w} it" for w in "mnopqx"]
+    texts += [f"then {w} badge no; k{w}{w}99x{w} it" for w in "mnopqx"] + ["at last badge no; 77-51 done"] + [f"{w} and nothing else but words" for w in some * 5]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id int, text string")
+    read, sought, each, places = [], [], pii._each_unit, pii.places_of
+    monkeypatch.setattr(pii, "_each_unit", lambda docs, c: (read.append(docs.count()), each(docs, c))[1])
+    monkeypatch.setattr(pii, "places_of", lambda docs, c, found, n: (sought.append({r.instance for r in found.collect()}), places(docs, c, found, n))[1])
+    got = {r.doc_id: [(s.start, s.end, s.value) for s in r.added] for r in pii.find_personal_data(df).collect()}
+    assert [got[i] for i in range(len(texts))] == brute_bootstrap(texts) and got[30] == [(18, 23, "77-51")]
+    assert read and max(read) <= 31 < len(texts)
+    assert len(sought) >= 2 and sum(map(len, sought)) == len(set().union(*sought)) == 7
+
+
+@pytest.mark.parametrize("more", [0, 100, 200])
+def test_texts_that_can_hold_words(spark, more):
+    texts = ["ΟΔΟΣ'Α", "οδος", "\u212aelvin", "İstanbul", "say:", "Say 5", "WORD77", "ABCDEFGHIJKLMNOPQRST", "no", "", None, "w99", "n99 w199"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id int, text string")
+    words = ["οδος", "οδοσ'α", "kelvin", "i\u0307stanbul", ":"] + [f"w{i}" for i in range(more)] + [f"{'n' * i}x" for i in range(1, more - 99)]
+    sought = spark.createDataFrame([(w,) for w in words], "word string")
+    got = {r.doc_id for r in pii._holding(df, "text", sought).collect()}
+    assert got == [{0, 1, 2, 3, 4}, {0, 1, 2, 3, 4, 5, 6, 7, 11, 12}, set(range(len(texts)))][more // 100]
+    assert {r.doc_id for r in pii._holding(df, "text", sought.select(F.lit(None).cast("string"))).collect()} == {5, 6, 7, 11, 12}
+    assert pii._holding(df, "text", sought.limit(0)).isEmpty()
+
+
 @pytest.fixture(scope="module")
 def model():
     return sentencepiece_scan.PieceModel.from_file(PIECES)
