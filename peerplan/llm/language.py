@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from peerplan.llm.common import give_back
+
 UNKNOWN = "und"
 
 
@@ -54,9 +56,14 @@ def ngram_counts(text: str, size: int) -> np.ndarray:
     return out
 
 
-def _unit(counts: np.ndarray) -> np.ndarray:
-    x = np.sqrt(counts.astype(np.float32))
-    return x / np.maximum(np.linalg.norm(x, axis=-1, keepdims=True), 1e-9)
+def _unit(counts: np.ndarray, rows: int = 256) -> np.ndarray:
+    """Roots of the counts, every row of length one; worked out in blocks, since the fitting's rows lie on the driver."""
+    x = counts.astype(np.float32)
+    for lo in range(0, len(x), rows):
+        part = x[lo : lo + rows]
+        np.sqrt(part, out=part)
+        part /= np.maximum(np.linalg.norm(part, axis=-1, keepdims=True), 1e-9)
+    return x
 
 
 @dataclass
@@ -152,7 +159,9 @@ def sample_counts(rows: DataFrame, sample_rows: int, size: int) -> tuple[np.ndar
 def train_language_model(docs: DataFrame, trained_on: Column, *, text_col: str = "text", lang_col: str = "lang", key_col: str = "doc_id", sample_rows: int = 4000, size: int = 4096) -> LanguageModel:
     """Fit on a sample of the rows where ``trained_on`` holds and text and label are given."""
     rows = docs.filter(trained_on & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(text_col).alias("text"), F.col(lang_col).alias("lang"), F.col(key_col).alias("key"))
-    return fit(*sample_counts(rows, sample_rows, size))
+    model = fit(*sample_counts(rows, sample_rows, size))
+    give_back()
+    return model
 
 
 def predict_languages(docs: DataFrame, model: LanguageModel, text_col: str, near: float = 0.2) -> DataFrame:

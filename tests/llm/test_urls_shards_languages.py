@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import random
+import tracemalloc
 
 import numpy as np
 import pytest
@@ -110,6 +111,18 @@ def test_codewords_differ():
         assert apart >= max(1, c.shape[1] // 4) and c.shape[0] == n
 
 
+def test_unit_rows_need_little_memory_beside_themselves():
+    counts = np.random.default_rng(1).integers(0, 9, (2000, 512)).astype(np.uint16)
+    counts[7] = 0
+    tracemalloc.start()
+    got = language._unit(counts)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    x = np.sqrt(counts.astype(np.float32))
+    assert (got == x / np.maximum(np.linalg.norm(x, axis=-1, keepdims=True), 1e-9)).all()
+    assert peak < 1.5 * got.nbytes
+
+
 def test_languages_on_held_out_rows(spark):
     docs = spark.read.parquet(f"{MIDDLE}/documents.parquet")
     got = QUERIES["op9_language_id"](spark, MIDDLE).join(docs.select("doc_id", "lang"), "doc_id").filter("held_out")
